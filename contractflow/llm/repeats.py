@@ -1,0 +1,425 @@
+"""Exact long repeats over a corpus too large for one suffix array.
+
+A sequence of symbols (bytes or words) is cut where a rolling hash of k symbols is
+the least among the k-grams of a window of L symbols: such triggers depend on
+content alone, and every window of L symbols holds one. The windows that share a
+trigger form a *phrase*. Equal phrases are found by hash wherever they stand; only
+where one trigger is followed or preceded by different text are the symbols
+themselves gathered, ordered by what stands right and left of the trigger, and
+compared window by window.
+
+Steps, all keyed by hashes, none by a document or passage that may be hot:
+
+1. phrases of each task, copies within the task settled at once, sent by trigger;
+2. phrases of a trigger from all tasks: equal ones settled, differing ones asked for;
+3. asked phrases fetched from the texts, sent by trigger;
+4. differing phrases of a trigger ordered and settled window by window;
+5. the settled windows of a document brought to its text.
+
+A trigger gets at most one row per task and distinct phrase, however many copies there are.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+
+from contractflow.llm import common
+
+PACKED = "bucket long, kind int, payload binary"
+_PACKED = pa.schema([("bucket", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
+SPANS, PHRASES, ASKED, CONTEXTS = 0, 1, 2, 3
+
+_KEY = [("doc", "i8"), ("dh", "u4")]
+_SPAN = np.dtype([*_KEY, ("start", "u4"), ("end", "u4")])
+_PHRASE = np.dtype([*_KEY, ("start", "u4"), ("count", "u2"), ("left", "u2"), ("many", "u1"), ("trigger", "u8"), ("hash", "u8")])
+_ASK = np.dtype([*_KEY, ("start", "u4"), ("count", "u2"), ("left", "u2"), ("trigger", "u8")])
+
+
+@dataclass(frozen=True)
+class Rule:
+    """length: symbols of a window. gram: symbols of a trigger. later_only: settle only windows that stand earlier too; else all that stand twice. words: symbols are words, not bytes."""
+
+    length: int
+    gram: int
+    later_only: bool
+    words: bool
+
+
+def symbols_of(rule: Rule, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    if not rule.words:
+        return common.byte_symbols(data), offsets
+    starts, ends, woffsets = common.word_bounds(data, offsets)
+    return common.word_hashes(data, starts, ends), woffsets
+
+
+def pack(columns: np.ndarray) -> bytes:
+    """Column by column, as the shuffle's compression then finds more."""
+    return b"".join(np.ascontiguousarray(columns[name]).tobytes() for name in columns.dtype.names)
+
+
+def unpack(payloads: list[bytes], kind: np.dtype) -> np.ndarray:
+    out = np.empty(sum(map(len, payloads)) // kind.itemsize, kind)
+    at = 0
+    for p in payloads:
+        n, byte = len(p) // kind.itemsize, 0
+        for name in kind.names:
+            column = np.frombuffer(p, kind[name], n, byte)
+            out[name][at : at + n] = column
+            byte += column.nbytes
+        at += n
+    return out
+
+
+def dealt(rows: np.ndarray, by: np.ndarray, buckets: int, kind: int) -> Iterator[pa.RecordBatch]:
+    """Rows as one packed row per bucket."""
+    if not len(rows):
+        return
+    bucket = (by % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    rows, bucket = rows[order], bucket[order]
+    cut = np.flatnonzero(np.diff(bucket)) + 1
+    firsts = np.concatenate([[0], cut])
+    parts = np.split(rows, cut)
+    for i in range(0, len(parts), 2000):
+        some = parts[i : i + 2000]
+        yield pa.record_batch([pa.array(bucket[firsts[i : i + 2000]]), pa.array([kind] * len(some), pa.int32()), pa.array([pack(p) for p in some], pa.binary())], schema=_PACKED)
+
+
+def key_hash(rows: np.ndarray) -> np.ndarray:
+    return common.splitmix(rows["doc"].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) ^ rows["dh"].astype(np.uint64))
+
+
+def phrases(rule: Rule, symbols: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Of each phrase: document row, first window, number of windows, symbols left of the trigger, trigger hash, phrase hash."""
+    length, gram = rule.length, rule.gram
+    n, lengths = len(symbols), np.diff(offsets)
+    none = tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.int64, np.uint64, np.uint64))
+    if n < length or lengths.max() < length:
+        return none
+    sums = common.prefix_sums(symbols)
+    at = np.arange(n - gram + 1)
+    hashes = common.range_hash(sums, at, at + gram)
+    bits = np.uint64(max(20, n.bit_length()))
+    least = (hashes >> bits << bits) | at.astype(np.uint64)
+    wide, width = length - gram + 1, 1
+    while 2 * width <= wide:
+        least = np.minimum(least[:-width], least[width:])
+        width *= 2
+    if width < wide:
+        least = np.minimum(least[: len(least) - (wide - width)], least[wide - width :])
+    trigger = (least & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+    each = np.maximum(lengths - length + 1, 0)
+    window = np.arange(each.sum()) + np.repeat(offsets[:-1] - (np.cumsum(each) - each), each)
+    row = np.repeat(np.arange(len(lengths)), each)
+    trigger = trigger[window]
+    cut = np.flatnonzero((np.diff(trigger) != 0) | (np.diff(row) != 0)) + 1
+    first = np.concatenate([[0], cut])
+    count = np.diff(np.concatenate([first, [len(window)]]))
+    start, trigger, row = window[first], trigger[first], row[first]
+    return row, start - offsets[row], count, trigger - start, hashes[trigger], common.range_hash(common.prefix_sums(symbols, 1), start, start + count + length - 1, 1)
+
+
+def _groups(*keys: np.ndarray) -> np.ndarray:
+    """True where a row of sorted keys differs from the one before."""
+    new = np.ones(len(keys[0]), bool)
+    if len(new) > 1:
+        new[1:] = np.logical_or.reduce([k[1:] != k[:-1] for k in keys])
+    return new
+
+
+def settle_equal(rule: Rule, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted phrases: spans settled, one row per distinct phrase, and which of those share their trigger with another."""
+    rows = rows[np.lexsort((rows["start"], rows["dh"], rows["doc"], rows["hash"], rows["trigger"]))]
+    new_phrase = _groups(rows["trigger"], rows["hash"])
+    new_place = new_phrase | _groups(rows["doc"], rows["dh"], rows["start"])
+    first = np.flatnonzero(new_phrase)
+    group = np.cumsum(new_phrase) - 1
+    places = np.add.reduceat(new_place.astype(np.int64), first) if len(first) else np.zeros(0, np.int64)
+    if rule.later_only:
+        place = np.cumsum(new_place)
+        settled = place != place[first][group] if len(first) else np.zeros(0, bool)
+        many = places > 1
+    else:
+        many = (places > 1) | (np.maximum.reduceat(rows["many"], first) > 0 if len(first) else False)
+        settled = many[group] if len(first) else np.zeros(0, bool)
+    spans = np.empty(int(settled.sum()), _SPAN)
+    for name in ("doc", "dh", "start"):
+        spans[name] = rows[name][settled]
+    spans["end"] = spans["start"] + rows["count"][settled].astype(np.uint32) + np.uint32(rule.length - 1)
+    kept = rows[first]
+    kept["many"] = many
+    new_trigger = _groups(kept["trigger"])
+    size = np.diff(np.concatenate([np.flatnonzero(new_trigger), [len(kept)]]))
+    return spans, kept, np.repeat(size > 1, size)
+
+
+def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def flush(held: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        if held:
+            spans, kept, _ = settle_equal(rule, np.concatenate(held))
+            yield from dealt(spans, key_hash(spans), buckets, SPANS)
+            yield from dealt(kept, kept["trigger"], buckets, PHRASES)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+        for batch in batches:
+            data, offsets = common.utf8(batch.column("text"))
+            did, dh = batch.column("did").to_numpy(), batch.column("dh").to_numpy().astype(np.uint32)
+            for a, _, part, at in common.chunks(data, offsets):
+                row, start, count, left, trigger, digest = phrases(rule, *symbols_of(rule, part, at))
+                made = np.zeros(len(row), _PHRASE)
+                for name, v in (("doc", did[a + row]), ("dh", dh[a + row]), ("start", start), ("count", count), ("left", left), ("trigger", trigger), ("hash", digest)):
+                    made[name] = v
+                held.append(made)
+                if sum(map(len, held)) > 400_000:
+                    yield from flush(held)
+                    held = []
+        yield from flush(held)
+
+    return run
+
+
+def settle(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        spans: list[bytes] = []
+        found: list[bytes] = []
+        for batch in batches:
+            for kind, payload in zip(batch.column("kind").to_pylist(), batch.column("payload").to_pylist(), strict=True):
+                (spans if kind == SPANS else found).append(payload)
+        done = unpack(spans, _SPAN)
+        more, kept, shared = settle_equal(rule, unpack(found, _PHRASE))
+        for rows in (done, more):
+            yield from dealt(rows, key_hash(rows), buckets, SPANS)
+        asked = np.empty(int(shared.sum()), _ASK)
+        for name in _ASK.names:
+            asked[name] = kept[name][shared]
+        yield from dealt(asked, key_hash(asked), buckets, ASKED)
+
+    return run
+
+
+def _by_document(rows: np.ndarray) -> dict[tuple[int, int], np.ndarray]:
+    if not len(rows):
+        return {}
+    rows = rows[np.lexsort((rows["start"], rows["dh"], rows["doc"]))]
+    first = np.flatnonzero(_groups(rows["doc"], rows["dh"]))
+    return {(int(p["doc"][0]), int(p["dh"][0])): p for p in np.split(rows, first[1:])}
+
+
+def fetch(rule: Rule, buckets: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """Cogroup of packed rows and texts: the asked phrases with their symbols, packed by trigger."""
+    width = 8 if rule.words else 1
+
+    def run(packed: pa.Table, texts: pa.Table) -> pa.Table:
+        payloads = [p for k, p in zip(packed.column("kind").to_pylist(), packed.column("payload").to_pylist(), strict=True) if k == ASKED]
+        wanted = _by_document(unpack(payloads, _ASK)) if payloads else {}
+        if not wanted:
+            return _PACKED.empty_table()
+        out = []
+        data, offsets = common.utf8(texts.column("text"))
+        for i, key in enumerate(zip(texts.column("did").to_pylist(), texts.column("dh").to_pylist(), strict=True)):
+            asked = wanted.pop(key, None)  # a repeated row answers once
+            if asked is None:
+                continue
+            part = data[offsets[i] : offsets[i + 1]]
+            symbols = symbols_of(rule, part, np.array([0, len(part)]))[0] if rule.words else part
+            span = asked["count"].astype(np.int64) + rule.length - 1
+            start = asked["start"].astype(np.int64)
+            index = np.arange(span.sum()) + np.repeat(start - (np.cumsum(span) - span), span)
+            out.append((asked, symbols[index], span))
+        if not out:
+            return _PACKED.empty_table()
+        rows = np.concatenate([o[0] for o in out])
+        flat = np.concatenate([o[1] for o in out])
+        span = np.concatenate([o[2] for o in out])
+        bucket = (rows["trigger"] % np.uint64(buckets)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        ends = np.cumsum(span)
+        made_b, made_p = [], []
+        for p in np.split(order, np.flatnonzero(np.diff(bucket[order])) + 1):
+            body = np.concatenate([flat[ends[i] - span[i] : ends[i]] for i in p])
+            made_b.append(int(bucket[p[0]]))
+            made_p.append(np.int64(len(p)).tobytes() + pack(rows[p]) + body.tobytes())
+        assert flat.dtype.itemsize == width
+        return pa.table([pa.array(made_b, pa.int64()), pa.array([CONTEXTS] * len(made_b), pa.int32()), pa.array(made_p, pa.binary())], schema=_PACKED)
+
+    return run
+
+
+def _ordered(trigger: np.ndarray, symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Order of rows by trigger and symbols, and how many symbols each shares with the one before (-1: other trigger)."""
+    n, width = symbols.shape
+    whole = np.concatenate([trigger.astype(">u8").view(np.uint8).reshape(n, 8), symbols.astype(">u8").view(np.uint8).reshape(n, -1) if symbols.dtype != np.uint8 else symbols], axis=1)
+    order = np.argsort(np.ascontiguousarray(whole).view(f"S{whole.shape[1]}").ravel(), kind="stable")
+    same = np.zeros(n, np.int64) - 1
+    t, s = trigger[order], symbols[order]
+    differs = s[1:] != s[:-1]
+    shared = np.where(differs.any(axis=1), differs.argmax(axis=1), width)
+    same[1:] = np.where(t[1:] == t[:-1], shared, -1)
+    return order, same
+
+
+def settle_differing(rule: Rule, rows: np.ndarray, symbols: np.ndarray) -> np.ndarray:
+    """Spans of windows that stand in two phrases of one trigger.
+
+    A window that begins d symbols left of the trigger is the last d symbols before
+    it and the first length - d after it. Ordering the rows once by each side gives,
+    with the lengths that neighbours share, the class of every such prefix.
+    """
+    order = np.lexsort((rows["start"].astype(np.int64) + rows["left"], rows["dh"], rows["doc"], rows["trigger"]))
+    rows = rows[order]
+    span = rows["count"].astype(np.int64) + rule.length - 1
+    old_span = np.empty_like(span)
+    old_span[order] = span
+    begin = (np.cumsum(old_span) - old_span)[order]
+    left = rows["left"].astype(np.int64)
+    low = left - rows["count"].astype(np.int64) + 1
+    deep = int(left.max()) + 1
+    mark = np.zeros((len(rows), deep), bool)
+
+    def side(width: int, at: np.ndarray, room: np.ndarray, sign: int) -> tuple[np.ndarray, np.ndarray]:
+        step = np.arange(width)
+        take = at[:, None] + sign * step
+        cells = symbols[np.clip(take, 0, len(symbols) - 1)]
+        cells[step[None, :] >= room[:, None]] = 0
+        return _ordered(rows["trigger"], cells)
+
+    lorder, lsame = side(max(1, deep - 1), begin + left - 1, left, -1)
+    rorder, rsame = side(rule.length, begin + left, span - left, 1)
+    lclass, rclass = np.empty(len(rows), np.int64), np.empty(len(rows), np.int64)
+    for d in range(deep):
+        valid = np.flatnonzero((low <= d) & (d <= left))
+        if len(valid) < 2:
+            continue
+        lclass[lorder] = np.cumsum(lsame < d)
+        rclass[rorder] = np.cumsum(rsame < rule.length - d)
+        key = lclass[valid] * (len(rows) + 1) + rclass[valid]
+        by = np.argsort(key, kind="stable")
+        new = _groups(key[by])
+        if rule.later_only:
+            hit = ~new
+        else:
+            size = np.diff(np.concatenate([np.flatnonzero(new), [len(by)]]))
+            hit = np.repeat(size > 1, size)
+        mark[valid[by[hit]], d] = True
+    padded = np.zeros((len(rows), deep + 2), np.int8)
+    padded[:, 1:-1] = mark
+    change = np.diff(padded, axis=1)
+    i, d_low = np.nonzero(change == 1)
+    _, d_high = np.nonzero(change == -1)
+    spans = np.empty(len(i), _SPAN)
+    spans["doc"], spans["dh"] = rows["doc"][i], rows["dh"][i]
+    trigger_at = rows["start"][i].astype(np.int64) + left[i]
+    spans["start"] = trigger_at - (d_high - 1)
+    spans["end"] = trigger_at - d_low + rule.length
+    return spans
+
+
+def compare(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    symbol = np.dtype(np.uint64) if rule.words else np.dtype(np.uint8)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        heads, bodies = [], []
+        for batch in batches:
+            for payload in batch.column("payload").to_pylist():
+                n = int(np.frombuffer(payload, np.int64, 1)[0])
+                heads.append(payload[8 : 8 + n * _ASK.itemsize])
+                bodies.append(np.frombuffer(payload, symbol, offset=8 + n * _ASK.itemsize))
+        if not heads:
+            return
+        rows, flat = unpack(heads, _ASK), np.concatenate(bodies)
+        span = rows["count"].astype(np.int64) + rule.length - 1
+        begin = np.cumsum(span) - span
+        by = np.argsort(rows["trigger"], kind="stable")
+        firsts = np.flatnonzero(_groups(rows["trigger"][by]))
+        at = 0
+        while at < len(by):  # whole triggers, about 20,000 phrases at a time
+            end = firsts[firsts >= at + 20_000]
+            end = int(end[0]) if len(end) else len(by)
+            take = by[at:end]
+            index = np.arange(span[take].sum()) + np.repeat(begin[take] - (np.cumsum(span[take]) - span[take]), span[take])
+            spans = settle_differing(rule, rows[take], flat[index])
+            yield from dealt(spans, key_hash(spans), buckets, SPANS)
+            at = end
+
+    return run
+
+
+def merged(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Overlapping or touching spans of one document, joined into maximal runs."""
+    order = np.argsort(start, kind="stable")
+    start, reach = start[order], np.maximum.accumulate(end[order])
+    new = np.ones(len(start), bool)
+    new[1:] = start[1:] > reach[:-1]
+    first = np.flatnonzero(new)
+    return start[first], reach[np.concatenate([first[1:] - 1, [len(start) - 1]])]
+
+
+OUTPUT = "doc_id long, n_symbols long, spans array<struct<start:long,end:long>>, kept binary"
+_OUTPUT = pa.schema([("doc_id", pa.int64()), ("n_symbols", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())])
+
+
+def apply_spans(rule: Rule) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """Cogroup of packed spans and texts: each row of documents with its maximal runs and what is left.
+
+    Of words, a text without runs is left as it is only in its words: they are joined by one space.
+    """
+
+    def run(packed: pa.Table, texts: pa.Table) -> pa.Table:
+        payloads = [p for k, p in zip(packed.column("kind").to_pylist(), packed.column("payload").to_pylist(), strict=True) if k == SPANS]
+        found = _by_document(unpack(payloads, _SPAN)) if payloads else {}
+        data, offsets = common.utf8(texts.column("text"))
+        sizes, runs, kept = [], [], []
+        for i, key in enumerate(zip(texts.column("did").to_pylist(), texts.column("dh").to_pylist(), strict=True)):
+            part = data[offsets[i] : offsets[i + 1]].tobytes()
+            units = part.split() if rule.words else part
+            sizes.append(len(units))
+            spans = found.get(key)
+            if spans is None:
+                runs.append([])
+                kept.append(b" ".join(units) if rule.words else part)
+                continue
+            start, end = merged(spans["start"].astype(np.int64), spans["end"].astype(np.int64))
+            runs.append([{"start": int(a), "end": int(b)} for a, b in zip(start, end, strict=True)])
+            left, at = [], 0
+            for a, b in zip(start.tolist(), end.tolist(), strict=True):
+                left.append(units[at:a])
+                at = b
+            left.append(units[at:])
+            kept.append(b" ".join(w for p in left for w in p) if rule.words else b"".join(left))
+        return pa.table([texts.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(runs, _OUTPUT.field("spans").type), pa.array(kept, pa.binary())], schema=_OUTPUT)
+
+    return run
+
+
+def remove_repeats(docs: DataFrame, rule: Rule) -> DataFrame:
+    """doc_id, n_symbols, spans (maximal runs that the rule settles, in symbols), kept (bytes left) for every row of docs."""
+    spark = docs.sparkSession
+    n = common.shuffle_partitions(spark)
+    buckets, homes = 16 * n, 4 * n
+    rows = common.identified(docs)
+    sent = rows.mapInArrow(find_phrases(rule, buckets), PACKED).repartition(n, "bucket")
+    settled = sent.mapInArrow(settle(rule, homes), PACKED).repartition(n, "bucket")
+    texts = rows.mapInArrow(_home(homes), "bucket long, doc_id long, did long, dh long, text binary").repartition(n, "bucket")
+    asked = settled.groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(fetch(rule, buckets), PACKED)
+    late = asked.repartition(n, "bucket").mapInArrow(compare(rule, homes), PACKED).repartition(n, "bucket")
+    return settled.union(late).groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(apply_spans(rule), OUTPUT)
+
+
+def _home(homes: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Adds to each text the bucket that key_hash gives to its document."""
+    kind = np.dtype([*_KEY])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            key = np.empty(batch.num_rows, kind)
+            key["doc"], key["dh"] = batch.column("did").to_numpy(), batch.column("dh").to_numpy()
+            bucket = (key_hash(key) % np.uint64(homes)).astype(np.int64)
+            yield pa.record_batch([pa.array(bucket), batch.column("doc_id"), batch.column("did"), batch.column("dh"), batch.column("text").cast(pa.binary())], names=["bucket", "doc_id", "did", "dh", "text"])
+
+    return run
