@@ -72,6 +72,8 @@ def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None =
     stop_before[doc_first[doc_first < len(starts)]] = True
     starts, ends, stop_before = starts[solid], ends[solid], stop_before[solid]
     squeezed = _LOWER[data[kept]]
+    accents = np.flatnonzero((squeezed[:-1] == 0xC3) & (squeezed[1:] >= 0x80) & (squeezed[1:] <= 0x9E) & (squeezed[1:] != 0x97)) + 1
+    squeezed[accents] += 32
     a, b = count[starts], count[ends]
     value = common.range_hash(common.prefix_sums(common.byte_symbols(squeezed)), a, b)
     digits = np.concatenate([[0], np.cumsum(_DIGIT[data[kept]])])
