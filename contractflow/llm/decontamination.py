@@ -81,7 +81,8 @@ def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None =
     first = data[kept][a] if len(a) else np.zeros(0, np.uint8)
     second = data[kept][np.minimum(a + 1, max(0, len(squeezed) - 1))] if len(a) else first
     capital = ((first >= 65) & (first <= 90)) | ((first == 0xC3) & (second >= 0x80) & (second <= 0x9E))
-    capital &= (b - a > 1) & ((second >= 97) | (first == 0xC3))  # a text all in capitals has no names
+    small = np.concatenate([[0], np.cumsum((data[kept] >= 97) & (data[kept] <= 122))])
+    capital &= small[b] > small[a]  # a text all in capitals has no names
     kind = np.where(number, _NUMBER, np.where(capital & ~stop_before, _NAME, _LITERAL)).astype(np.int8)
     if units is not None and len(value):
         after = np.zeros(len(value), bool)
