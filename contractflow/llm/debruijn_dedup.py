@@ -25,9 +25,9 @@ GRAM = 12
 
 
 def debruijn_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """doc_id, n_words, spans (start and end of each removed run, in words), kept (words left, joined by one space)."""
+    """doc_id, did and dh (a row's identity), n_words, spans (start and end of each removed run, in words), kept (words left, joined by one space)."""
     found = remove_repeats(docs, Rule(length, gram, later_only=False, words=True))
-    return found.select("doc_id", F.col("n_symbols").alias("n_words"), "spans", F.col("kept").cast("string").alias("kept"))
+    return found.select("doc_id", "did", "dh", F.col("n_symbols").alias("n_words"), "spans", F.col("kept").cast("string").alias("kept"))
 
 
 def op8_debruijn_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -24,7 +24,7 @@ GRAM = 32
 
 
 def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """doc_id, n_bytes, spans (start and end of each removed run, in bytes), kept (binary)."""
+    """doc_id, did and dh (a row's identity), n_bytes, spans (start and end of each removed run, in bytes), kept (binary)."""
     return remove_repeats(docs, Rule(length, gram, later_only=True, words=False)).withColumnRenamed("n_symbols", "n_bytes")
 
 

@@ -360,8 +360,8 @@ def merged(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return start[first], reach[np.concatenate([first[1:] - 1, [len(start) - 1]])]
 
 
-OUTPUT = "doc_id long, n_symbols long, spans array<struct<start:long,end:long>>, kept binary"
-_OUTPUT = pa.schema([("doc_id", pa.int64()), ("n_symbols", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())])
+OUTPUT = "doc_id long, did long, dh long, n_symbols long, spans array<struct<start:long,end:long>>, kept binary"
+_OUTPUT = pa.schema([("doc_id", pa.int64()), ("did", pa.int64()), ("dh", pa.int64()), ("n_symbols", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), ("kept", pa.binary())])
 
 
 def apply_spans(rule: Rule) -> Callable[[pa.Table, pa.Table], pa.Table]:
@@ -392,13 +392,13 @@ def apply_spans(rule: Rule) -> Callable[[pa.Table, pa.Table], pa.Table]:
                 at = b
             left.append(units[at:])
             kept.append(b" ".join(w for p in left for w in p) if rule.words else b"".join(left))
-        return pa.table([texts.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(runs, _OUTPUT.field("spans").type), pa.array(kept, pa.binary())], schema=_OUTPUT)
+        return pa.table([*(texts.column(c).cast(pa.int64()) for c in ("doc_id", "did", "dh")), pa.array(sizes, pa.int64()), pa.array(runs, _OUTPUT.field("spans").type), pa.array(kept, pa.binary())], schema=_OUTPUT)
 
     return run
 
 
 def remove_repeats(docs: DataFrame, rule: Rule) -> DataFrame:
-    """doc_id, n_symbols, spans (maximal runs that the rule settles, in symbols), kept (bytes left) for every row of docs."""
+    """doc_id, did and dh (see common.identified), n_symbols, spans (maximal runs that the rule settles, in symbols), kept (bytes left) for every row of docs."""
     spark = docs.sparkSession
     n = common.shuffle_partitions(spark)
     buckets, homes = 16 * n, 4 * n
