@@ -7,8 +7,8 @@ then compared a few at a time, the pair is dropped once the posterior probabilit
 and what is left is verified on the whole sets. Bands miss a pair at
 similarity 0.8 with probability 5e-6, less above.
 
-Buckets of a band are never expanded into pairs of rows. Every task first links its own
-members of a bucket to the least one, so a bucket gets one row per task; the
+Buckets of a band are never expanded into pairs of rows. Every task first finds how its own
+members hang together and links each to the least, so a bucket gets one row per task; the
 components of these links are what one task compares, or, above BLOCK classes, what a
 grid of tasks compares block by block, each returning one row per class: its number of links and
 its local root.
@@ -38,7 +38,7 @@ BANDS, ROWS = 40, 6
 STEP = 24
 TOLERANCE = 1e-7
 #: Classes that one task compares with as many others.
-BLOCK = 2048
+BLOCK = 512
 
 _PACKED = pa.schema([("bucket", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
 _IDS, _KEYS, _LINKS = 0, 1, 2
@@ -89,16 +89,30 @@ def _packed(rows: np.ndarray, bucket: np.ndarray, kind: int) -> Iterator[pa.Reco
         yield pa.record_batch([pa.array(bucket[firsts].astype(np.int64)), pa.array([kind] * len(firsts), pa.int32()), pa.array([p.tobytes() for p in np.split(rows, cut)], pa.binary())], schema=_PACKED)
 
 
-def _stars(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of rows (key, class): links of each class to the least class with its key, without repeats; one row per key."""
-    rows = rows[np.lexsort((rows["class"], rows["key"]))]
+def _forest(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of rows (key, class): a link of each class to the least class that it hangs together with, and one row per key with that class."""
+    if not len(rows):
+        return np.zeros(0, _LINK), rows
+    rows = rows[np.argsort(rows["key"], kind="stable")]
     new = np.ones(len(rows), bool)
     new[1:] = rows["key"][1:] != rows["key"][:-1]
-    least = rows["class"][np.flatnonzero(new)][np.cumsum(new) - 1] if len(rows) else rows["class"]
-    other = rows["class"] != least
-    links = np.empty(int(other.sum()), _LINK)
-    links["a"], links["b"] = rows["class"][other], least[other]
-    return np.unique(links), rows[new]
+    first = np.flatnonzero(new)
+    key = np.cumsum(new) - 1
+    classes, node = np.unique(rows["class"], return_inverse=True)
+    label = np.arange(len(classes))
+    while True:
+        best = np.minimum.reduceat(label[node], first)
+        near = label.copy()
+        np.minimum.at(near, node, best[key])
+        near = near[near]
+        if (near == label).all():
+            break
+        label = near
+    links = np.empty(int((label != np.arange(len(classes))).sum()), _LINK)
+    links["a"], links["b"] = classes[label != np.arange(len(classes))], classes[label[label != np.arange(len(classes))]]
+    rows = rows[first]
+    rows["class"] = classes[best]
+    return links, rows
 
 
 def sketch(buckets: int, n_words: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -107,7 +121,7 @@ def sketch(buckets: int, n_words: int) -> Callable[[Iterator[pa.RecordBatch]], I
             rows = np.concatenate(ids)
             yield from _packed(rows, np.zeros(len(rows), np.int64), _IDS)
         if keys:
-            links, firsts = _stars(np.concatenate(keys))
+            links, firsts = _forest(np.concatenate(keys))
             yield from _packed(firsts, (firsts["key"] % np.uint64(buckets)).astype(np.int64), _KEYS)
             yield from _packed(links, np.zeros(len(links), np.int64), _LINKS)
 
@@ -166,7 +180,7 @@ def _read_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             else:
                 links.append(np.frombuffer(payload, _LINK))
     if keys:
-        links.append(_stars(np.concatenate(keys))[0])
+        links.append(_forest(np.concatenate(keys))[0])
     for r in links:
         yield pa.record_batch([pa.array(r["a"].copy()), pa.array(r["b"].copy())], names=["a", "b"])
 
