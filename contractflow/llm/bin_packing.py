@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import math
 import os
+import re
 from binascii import crc32
 from collections.abc import Callable, Iterator
 
@@ -28,11 +29,12 @@ END_ID = 1
 #: Documents of a shard, on average.
 SHARD = 4096
 #: Distinct words whose ids a worker remembers.
-REMEMBERED = 600_000
+REMEMBERED = 1_000_000
 #: Distinct lengths that one subset-sum table holds.
 LENGTHS = 48
 
-_MARKS = (".", ",", ";", ":", "!", "?")
+#: A full stop or comma beside another mark: one piece of text for the tokenizer.
+_MARKS = re.compile(r"[.,](?:[^\w\s]|_)|(?:[^\w\s]|_)[.,]")
 _TOKENS: dict[str, "WordTokens"] = {}
 
 
@@ -50,59 +52,48 @@ class WordTokens:
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
 
-    def learn(self, words: list[str], simple: bool) -> None:
-        """simple: words of Latin letters in lower case, perhaps with one mark at the end."""
-        known, whole, other = self.known, [], []
-        for w in words:
-            base = w[:-1] if simple and w[-1:] in _MARKS else w
-            if simple and base.isalpha():
-                if base not in known:
-                    whole.append(base)
-            else:
-                other.append(w)
+    def look_up(self, words: list[str], simple: bool) -> dict[str, bytes]:
+        """Ids of unknown words; simple: Latin text in lower case."""
+        found: dict[str, bytes] = {}
+        whole = [w for w in words if simple and w.isalpha()]
+        other = [w for w in words if not (simple and w.isalpha())]
         if whole:  # one token with the end mark ends each of these words
-            whole = list(set(whole))
-            ids = np.array(self.tokenizer.encode(" ".join(whole), add_special_tokens=False).ids)
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(whole)], add_special_tokens=False)[0].ids)
             ends = (np.flatnonzero(self.ends[ids]) + 1).tolist()
-            body, start, size = ids.astype(self.kind).tobytes(), 0, np.dtype(self.kind).itemsize
-            if len(ends) != len(whole):
-                other += whole
-            else:
+            if len(ends) == len(whole):
+                body, start, size = ids.astype(self.kind).tobytes(), 0, np.dtype(self.kind).itemsize
                 for w, end in zip(whole, ends, strict=True):
-                    known[w] = body[start * size : end * size]
+                    found[w] = body[start * size : end * size]
                     start = end
+            else:
+                other += whole
         if other:
             for w, e in zip(other, self.tokenizer.encode_batch_fast(other, add_special_tokens=False), strict=True):
-                known[w] = np.array(e.ids, self.kind).tobytes()
-        for w in words:
-            if w not in known:
-                if w[-1] not in known:
-                    known[w[-1]] = np.array(self.tokenizer.encode(w[-1], add_special_tokens=False).ids, self.kind).tobytes()
-                known[w] = known[w[:-1]] + known[w[-1]]
+                found[w] = np.array(e.ids, self.kind).tobytes()
+        return found
 
     def encode(self, text: str) -> bytes:
         """White space is a border of words for this tokenizer, so the ids of a text are those of its words.
 
-        Only Latin text is put in lower case first, where that commutes with the tokenizer's own steps; control strings keep the plain way.
+        In Latin text, lower case and a mark that stands alone commute with the tokenizer's own
+        steps, so they are done first and fewer words differ; other text and control strings keep the plain way.
         """
         simple = "<|" not in text
         if simple:
             try:
                 text.encode("latin-1")
                 text = text.lower()
+                if not _MARKS.search(text):
+                    text = text.replace(".", " . ").replace(",", " , ")
             except UnicodeEncodeError:
                 simple = False
         words = text.replace("\n", " ").split(" ")
         found = list(map(self.known.get, words))
         if None in found:
-            new = list({w for w, f in zip(words, found, strict=True) if f is None})
-            if len(new) > REMEMBERED // 2:
-                return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
-            if len(self.known) + 2 * len(new) > REMEMBERED:
-                self.known.clear()
-                new = list(set(words))
-            self.learn(new, simple)
-            found = map(self.known.__getitem__, words)
+            new = self.look_up(list({w for w, f in zip(words, found, strict=True) if f is None}), simple)
+            if len(self.known) < REMEMBERED:  # the first words met are mostly the frequent ones
+                self.known.update(new)
+            found = [new[w] if f is None else f for w, f in zip(words, found, strict=True)]
         return b"".join(found)
 
 
