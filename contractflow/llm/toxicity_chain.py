@@ -160,7 +160,9 @@ def best_cut(p: np.ndarray, y: np.ndarray) -> float:
 
 def fit_chain(texts: pa.Array, ids: np.ndarray, y: np.ndarray) -> Chain:
     names = (*CATEGORIES, "toxic")
-    hashes, woffsets = words_of(*common.utf8(texts))
+    parts = [words_of(part, at) for _, _, part, at in common.chunks(*common.utf8(texts))]
+    hashes = np.concatenate([h for h, _ in parts]) if parts else np.zeros((0, 1 + len(STEMS)), np.uint64)
+    woffsets = np.concatenate([[0], np.cumsum(np.concatenate([np.diff(w) for _, w in parts]))]) if parts else np.zeros(1, np.int64)
     seeds = [np.sort(np.array([word_hash(w) for w in words], np.uint64)) for words in CATEGORIES.values()]
     if not 0 < y.sum() < len(y):
         return Chain(names, np.zeros(0, np.uint64), tuple(np.concatenate([[-35.0], np.zeros(j)]) for j in range(len(names))))
