@@ -46,7 +46,7 @@ def traffic(df: DataFrame, executors: int = 1) -> dict[str, int]:
         name = node.nodeName()
         if name == "AdaptiveSparkPlan":
             return visit(node.executedPlan())
-        if name in ("ShuffleQueryStage", "BroadcastQueryStage"):
+        if name.endswith("QueryStage"):
             return visit(node.plan())
         metrics = node.metrics()
         if "Exchange" in name and not name.startswith("Reused") and metrics.contains("dataSize"):
