@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from contractflow.llm import common
 
-MAX_LABELLED = 6000
+MAX_LABELLED = 4000
 MAX_WORDS = 128
 #: First bytes of a longer word that count as a word of their own: inflected words share them.
 STEMS = (4, 5, 6)
@@ -117,13 +117,36 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = RIDGE) -> np.ndarr
     return w
 
 
-def telling_words(hashes: np.ndarray, woffsets: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Up to MAX_WORDS words whose share of toxic texts differs most surely from the rest."""
-    each = [np.unique(hashes[woffsets[i] : woffsets[i + 1]]) for i in range(len(y))]
-    row = np.repeat(np.arange(len(y)), [len(e) for e in each])
-    words, at = np.unique(np.concatenate(each), return_inverse=True)
-    toxic = np.bincount(at, y[row], len(words))
-    clean = np.bincount(at, minlength=len(words)) - toxic
+@dataclass
+class Read:
+    """Labelled texts: the distinct word and stem hashes of each, and six MinHash values of its five-word shingles."""
+
+    tokens: list[np.ndarray]
+    sketches: list[list[int]]
+
+
+def read(texts: pa.Array) -> Read:
+    seeds = common.splitmix(np.arange(1, 7, dtype=np.uint64)) | np.uint64(1)
+    out = Read([], [])
+    for _, _, part, at in common.chunks(*common.utf8(texts), 1 << 18):
+        hashes, woffsets = words_of(part, at)
+        grams, soffsets = common.shingles(np.ascontiguousarray(hashes[:, 0]), woffsets, 5)
+        for i in range(len(at) - 1):
+            out.tokens.append(np.unique(hashes[woffsets[i] : woffsets[i + 1]]))
+            own = grams[soffsets[i] : soffsets[i + 1]]
+            out.sketches.append([int((own * s).min()) for s in seeds] if len(own) else [])
+    return out
+
+
+def telling_words(tokens: list[np.ndarray], y: np.ndarray) -> np.ndarray:
+    """Up to MAX_WORDS words and stems, of those in toxic texts, whose share of toxic texts differs most surely from the rest."""
+    words, toxic = np.unique(np.concatenate([t for t, v in zip(tokens, y, strict=True) if v > 0]), return_counts=True)
+    words, toxic = words[toxic >= 2], toxic[toxic >= 2].astype(float)
+    clean = np.zeros(len(words))
+    for t, v in zip(tokens, y, strict=True):
+        if v == 0 and len(words):
+            at = np.minimum(np.searchsorted(words, t), len(words) - 1)
+            clean[at[words[at] == t]] += 1
     n1, n0, both = y.sum(), len(y) - y.sum(), toxic + clean
 
     def gain(seen: np.ndarray, expected: np.ndarray) -> np.ndarray:
@@ -135,21 +158,22 @@ def telling_words(hashes: np.ndarray, woffsets: np.ndarray, y: np.ndarray) -> np
     return np.sort(words[good[np.lexsort((words[good], -score[good]))][:MAX_WORDS]])
 
 
-def without_near_copies(hashes: np.ndarray, woffsets: np.ndarray) -> np.ndarray:
-    """First row of each group that agrees in one of six MinHash values of its five-word shingles."""
-    grams, soffsets = common.shingles(hashes[:, 0], woffsets, 5)
+def without_near_copies(sketches: list[list[int]]) -> np.ndarray:
+    """First row of each group that agrees in one of the MinHash values."""
     seen: set[tuple[int, int]] = set()
     kept = []
-    seeds = common.splitmix(np.arange(1, 7, dtype=np.uint64)) | np.uint64(1)
-    for i in range(len(woffsets) - 1):
-        own = grams[soffsets[i] : soffsets[i + 1]]
-        keys = [(k, int((own * s).min())) for k, s in enumerate(seeds)] if len(own) else []
+    for i, sketch in enumerate(sketches):
+        keys = list(enumerate(sketch))
         if not seen.intersection(keys):
             kept.append(i)
         seen.update(keys)
     return np.array(kept, np.int64)
 
 
+def presence_of(tokens: list[np.ndarray], vocabulary: np.ndarray) -> np.ndarray:
+    return np.array([np.isin(vocabulary, t, assume_unique=True) for t in tokens], float).reshape(len(tokens), len(vocabulary))
+
+
 def best_cut(p: np.ndarray, y: np.ndarray) -> float:
     def measure(cut: float) -> float:
         hit = (y * (p >= cut)).sum()
@@ -160,19 +184,17 @@ def best_cut(p: np.ndarray, y: np.ndarray) -> float:
 
 def fit_chain(texts: pa.Array, ids: np.ndarray, y: np.ndarray) -> Chain:
     names = (*CATEGORIES, "toxic")
-    parts = [words_of(part, at) for _, _, part, at in common.chunks(*common.utf8(texts))]
-    hashes = np.concatenate([h for h, _ in parts]) if parts else np.zeros((0, 1 + len(STEMS)), np.uint64)
-    woffsets = np.concatenate([[0], np.cumsum(np.concatenate([np.diff(w) for _, w in parts]))]) if parts else np.zeros(1, np.int64)
     seeds = [np.sort(np.array([word_hash(w) for w in words], np.uint64)) for words in CATEGORIES.values()]
     if not 0 < y.sum() < len(y):
         return Chain(names, np.zeros(0, np.uint64), tuple(np.concatenate([[-35.0], np.zeros(j)]) for j in range(len(names))))
-    kept = without_near_copies(hashes, woffsets)
-    hashes = np.concatenate([hashes[woffsets[i] : woffsets[i + 1]] for i in kept])
-    woffsets = np.concatenate([[0], np.cumsum(np.diff(woffsets)[kept])])
-    ids, y = ids[kept], y[kept]
-    vocabulary = telling_words(hashes, woffsets, y)
-    present = presence(hashes, woffsets, vocabulary)
-    truth = [y * (presence(hashes, woffsets, s).max(axis=1) > 0) for s in seeds] + [y]
+    found = read(texts)
+    kept = without_near_copies(found.sketches)
+    tokens, ids, y = [found.tokens[i] for i in kept], ids[kept], y[kept]
+    if not 0 < y.sum() < len(y):
+        return Chain(names, np.zeros(0, np.uint64), tuple(np.concatenate([[-35.0], np.zeros(j)]) for j in range(len(names))))
+    vocabulary = telling_words(tokens, y)
+    present = presence_of(tokens, vocabulary)
+    truth = [y * (presence_of(tokens, s).max(axis=1) > 0) for s in seeds] + [y]
     fold = (common.splitmix(ids.astype(np.uint64)) % np.uint64(FOLDS)).astype(np.int64)
     outside = np.zeros((len(y), len(names)))
     weights = []
