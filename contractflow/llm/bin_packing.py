@@ -34,7 +34,7 @@ REMEMBERED = 1_000_000
 LENGTHS = 48
 
 #: A full stop or comma beside another mark: one piece of text for the tokenizer.
-_MARKS = re.compile(r"[.,](?:[^\w\s]|_)|(?:[^\w\s]|_)[.,]")
+_MARKS = re.compile(r"[.,](?:(?<=[^\w\s].)|(?<=_.)|(?=[^\w\s]|_))")
 _TOKENS: dict[str, "WordTokens"] = {}
 
 
@@ -89,11 +89,16 @@ class WordTokens:
                 simple = False
         words = text.replace("\n", " ").split(" ")
         found = list(map(self.known.get, words))
-        if None in found:
-            new = self.look_up(list({w for w, f in zip(words, found, strict=True) if f is None}), simple)
+        gaps, at = [], -1
+        for _ in range(found.count(None)):
+            at = found.index(None, at + 1)
+            gaps.append(at)
+        if gaps:
+            new = self.look_up(list({words[i] for i in gaps}), simple)
             if len(self.known) < REMEMBERED:  # the first words met are mostly the frequent ones
                 self.known.update(new)
-            found = [new[w] if f is None else f for w, f in zip(words, found, strict=True)]
+            for i in gaps:
+                found[i] = new[words[i]]
         return b"".join(found)
 
 
