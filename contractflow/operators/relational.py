@@ -197,3 +197,71 @@ def _udtf(s, d):
     s.udtf.register("cf_words", udtf(Words, returnType="word: string"))
     t(s, d, "part").createOrReplaceTempView("cf_part")
     return s.sql("SELECT p_partkey, word FROM cf_part, LATERAL cf_words(p_type)")
+
+
+def _iterated(parts):
+    for x in parts:
+        yield x * 2
+
+
+@query("udf_pandas_iter", _DOUBLED)
+def _pandas_iter(s, d):
+    from pyspark.sql.functions import PandasUDFType
+
+    return t(s, d, "part").select("p_partkey", F.pandas_udf(_iterated, "int", PandasUDFType.SCALAR_ITER)("p_size").alias("twice"))
+
+
+@query("udf_sql_registered", _DOUBLED)
+def _registered(s, d):
+    s.udf.register("cf_twice", lambda x: x * 2, "int")
+    t(s, d, "part").createOrReplaceTempView("cf_part_sizes")
+    return s.sql("SELECT p_partkey, cf_twice(p_size) AS twice FROM cf_part_sizes")
+
+
+def _group_total(p):
+    return p.groupby("l_suppkey", as_index=False).agg(n=("n", "sum"))
+
+
+_add("udaf_apply_in_pandas", lambda s, d: t(s, d, "lineitem").select("l_suppkey", F.col("l_linenumber").cast("long").alias("n")).groupBy("l_suppkey").applyInPandas(_group_total, "l_suppkey long, n long"), _NUMBERS)
+
+
+def _both_counts(key, left, right):
+    import pyarrow as pa
+
+    return pa.table({"k": [key[0].as_py()], "a": [left.num_rows], "b": [right.num_rows]})
+
+
+_add("udf_cogroup_arrow", lambda s, d: t(s, d, "customer").select("c_custkey").groupBy("c_custkey").cogroup(t(s, d, "orders").select("o_custkey").groupBy("o_custkey")).applyInArrow(_both_counts, "k long, a long, b long"), "SELECT coalesce(c_custkey, o_custkey) AS k, count(DISTINCT c_custkey) AS a, count(o_orderkey) AS b FROM customer FULL JOIN orders ON c_custkey = o_custkey GROUP BY 1")
+
+
+@query("udtf_table_arg_partitioned", "SELECT user_id, count(*) AS n, arg_max(event_id, (ts, event_id)) AS last FROM events GROUP BY user_id")
+def _table_arg(s, d):
+    from pyspark.sql.functions import udtf
+
+    class Last:
+        def __init__(self):
+            self.n, self.user, self.last = 0, None, None
+
+        def eval(self, row):
+            self.n, self.user, self.last = self.n + 1, row["user_id"], row["event_id"]
+
+        def terminate(self):
+            yield (self.user, self.n, self.last)
+
+    made = udtf(Last, returnType="user_id: bigint, n: bigint, last: bigint")
+    return made(t(s, d, "events").select("user_id", "ts", "event_id").asTable().partitionBy("user_id").orderBy("ts", "event_id"))
+
+
+_add("agg_distinct", lambda s, d: t(s, d, "orders").agg(F.count_distinct("o_custkey").alias("n")), "SELECT count(DISTINCT o_custkey) AS n FROM orders")
+_add("agg_hash_running", lambda s, d: t(s, d, "lineitem").select("l_suppkey", "l_linenumber").repartition("l_suppkey").groupBy("l_suppkey").agg(F.sum("l_linenumber").alias("n")), _NUMBERS)
+_add("win_range_frame", lambda s, d: t(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(micros("ts")).rangeBetween(-86_400_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS n FROM events")
+_add("topk_per_group", lambda s, d: t(s, d, "part").withColumn("r", F.row_number().over(Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey"))).where("r <= 3").select("p_brand", "p_partkey"), "SELECT p_brand, p_partkey FROM (SELECT *, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS r FROM part) WHERE r <= 3")
+_add("sort_multi", lambda s, d: t(s, d, "customer").orderBy("c_mktsegment", F.desc("c_acctbal"), "c_custkey").select("c_custkey", "c_mktsegment"), "SELECT c_custkey, c_mktsegment FROM customer ORDER BY c_mktsegment, c_acctbal DESC, c_custkey")
+_add("fn_array", lambda s, d: t(s, d, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("n"), F.element_at("embedding", 2).cast("double").alias("second"), F.array_max("embedding").cast("double").alias("top")), "SELECT vec_id, len(embedding) AS n, CAST(embedding[2] AS DOUBLE) AS second, CAST(list_max(embedding) AS DOUBLE) AS top FROM embeddings")
+_add("fn_map", lambda s, d: t(s, d, "events").select("event_id", F.element_at(F.from_json("props", "map<string,long>"), "k").alias("k")), "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events")
+_add("fn_struct", lambda s, d: t(s, d, "supplier").select(F.struct("s_suppkey", F.struct("s_name").alias("in")).alias("x")).select("x.s_suppkey", F.col("x.in.s_name").alias("name")), "SELECT s_suppkey, s_name AS name FROM supplier")
+_add("fn_cast_decimal", lambda s, d: t(s, d, "part").select("p_partkey", F.col("p_retailprice").cast("decimal(12,2)").cast("double").alias("price")), "SELECT p_partkey, CAST(CAST(p_retailprice AS DECIMAL(12,2)) AS DOUBLE) AS price FROM part")
+_add("fn_conditional", lambda s, d: t(s, d, "part").select("p_partkey", F.greatest("p_size", F.lit(10)).alias("g"), F.expr("IF(p_size > 25, 'big', 'small')").alias("s")), "SELECT p_partkey, greatest(p_size, 10) AS g, CASE WHEN p_size > 25 THEN 'big' ELSE 'small' END AS s FROM part")
+_add("fn_html_strip", lambda s, d: t(s, d, "pages").select("page_id", F.length(F.regexp_replace("html", "<[^>]*>", "")).cast("long").alias("n")), "SELECT page_id, length(regexp_replace(html, '<[^>]*>', '', 'g')) AS n FROM pages")
+for _name, _hint in (("broadcast", "broadcast"), ("merge", "merge"), ("shufflehash", "shuffle_hash")):
+    _add(f"join_inner_{_name}", lambda s, d, h=_hint: _lo(s, d)[0].join(_lo(s, d)[1].hint(h), F.col("l_orderkey") == F.col("o_orderkey")).select("l_orderkey", "l_linenumber", "o_custkey"), _ol.format("JOIN"))

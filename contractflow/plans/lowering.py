@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce as fold_left
 
 from pyspark.sql import Column, DataFrame
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 from contractflow.plans.cost import Cluster, best_grid
 from contractflow.plans.planner import Plan, plan
-from contractflow.program import Flow, Node, walk
+from contractflow.program import Flow, Node, UniqueKey, _ids, walk
 
 _HINT = {"partition_merge": "merge", "partition_hash": "shuffle_hash"}
 
@@ -124,3 +125,27 @@ def run(flow: Flow, cluster: Cluster = Cluster()) -> DataFrame:
 def explain(flow: Flow, cluster: Cluster = Cluster()) -> list[tuple[str, str, float, float, str, bool]]:
     """Every strategy considered: node, strategy, bytes it ships, bytes with all below, properties, whether chosen."""
     return [(n, s, net, total, str(p), c) for n, s, net, total, p, c in plan(flow, cluster).considered]
+
+
+def run_staged(flow: Flow, place: str, cluster: Cluster = Cluster()) -> DataFrame:
+    """Plan behind materialised edges: the maps over each source are written to a shared folder, and the rest is planned with their exact sizes."""
+    from contractflow.sources.io import source_bytes
+
+    done: dict[Node, Node] = {}
+
+    def staged(n: Node) -> Node:
+        if n in done:
+            return done[n]
+        if n.contract == "map" and all(m.contract in ("map", "source") for m in walk(n)):
+            path = f"{place}/edge-{n.uid}"
+            lower(n).write.mode("overwrite").parquet(path)
+            before = plan(Flow(n), cluster).choice.props
+            df = lower(n).sparkSession.read.parquet(path)
+            promise = (UniqueKey(tuple(before.unique)),) if before.unique else ()
+            out = Node("source", (), n.inputs[0].key, df, promise, options={"size": source_bytes(df)}, name=n.name)
+        else:
+            out = replace(n, inputs=tuple(staged(i) for i in n.inputs), uid=next(_ids)) if n.inputs else n
+        done[n] = out
+        return out
+
+    return run(Flow(staged(flow.node)), cluster)

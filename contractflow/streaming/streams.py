@@ -81,3 +81,42 @@ def _foreach(s, d):
     lines = s.readStream.schema(table(s, d, "lineitem").schema).parquet(f"{d}/lineitem.parquet*")
     lines.writeStream.foreachBatch(keep).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start().awaitTermination()
     return s.read.parquet(f"{place}/out").groupBy("l_orderkey").agg(F.sum("part").cast("double").alias("revenue"))
+
+
+@query("stream_session", """SELECT user_id, min(t) AS start, count(*) AS n FROM (SELECT user_id, t, sum(fresh) OVER (PARTITION BY user_id ORDER BY t) AS part FROM
+(SELECT user_id, CAST(floor(epoch(ts)) AS BIGINT) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 3600000000 THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, part""")
+def _session(s, d):
+    w = stream(s, d).groupBy(F.session_window("ts", "1 hour").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    return finished(w.select("user_id", F.col("w.start").cast("long").alias("start"), "n"), "complete")
+
+
+@query("stream_stream_match", """SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR
+WHERE c.event_type = 'click' AND p.event_type = 'purchase'""")
+def _stream_stream(s, d):
+    """Both sides bounded by watermarks, so old state is let go."""
+    c = stream(s, d).where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("ts").alias("t1")).withWatermark("t1", "1 day")
+    p = stream(s, d).where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", F.col("ts").alias("t2")).withWatermark("t2", "1 day")
+    return finished(c.join(p, F.expr("u = user_id AND t2 >= t1 AND t2 <= t1 + INTERVAL 1 HOUR")).select("click", "purchase"))
+
+
+@query("stream_watermark_late")
+def _late(s, d):
+    """Windows that the watermark has closed; the last day stays open."""
+    w = stream(s, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return finished(w.select(F.col("w.start").cast("long").alias("day"), "event_type", "n"))
+
+
+def _totals(key, parts, state):
+    import pandas as pd
+
+    n = state.get[0] if state.exists else 0
+    for p in parts:
+        n += len(p)
+    state.update((n,))
+    yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+
+
+@query("stream_stateful", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
+def _stateful(s, d):
+    """A count per user in state of our own; one batch here, so one row per user."""
+    return finished(stream(s, d).select("user_id").groupBy("user_id").applyInPandasWithState(_totals, "user_id long, n long", "n long", "append", "NoTimeout"))
