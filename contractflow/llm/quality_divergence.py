@@ -24,7 +24,7 @@ from contractflow.llm import common
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 SHORT, COMMON = 4, 24
 MIN_CHARS, MIN_HITS = 200, 30
-MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.35, 0.65
+MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.29, 0.65
 MAX_LANGUAGES = 1024
 _BREAK = r"[\x20\x09-\x0D]+"
 _CODES = "abcdefghijklmnopqrstuvwx"
