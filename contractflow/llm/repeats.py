@@ -401,7 +401,7 @@ def remove_repeats(docs: DataFrame, rule: Rule) -> DataFrame:
     """doc_id, did and dh (see common.identified), n_symbols, spans (maximal runs that the rule settles, in symbols), kept (bytes left) for every row of docs."""
     spark = docs.sparkSession
     n = common.shuffle_partitions(spark)
-    buckets, homes = 16 * n, 4 * n
+    buckets, homes = 16 * n, 12 * n
     rows = common.identified(docs)
     sent = rows.mapInArrow(find_phrases(rule, buckets), PACKED).repartition(n, "bucket")
     settled = sent.mapInArrow(settle(rule, homes), PACKED).repartition(n, "bucket")
