@@ -18,15 +18,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from contractflow.llm.repeats import Rule, remove_repeats
+from contractflow.llm.repeats import HOT, Rule, remove_repeats
 
 LENGTH = 35
 GRAM = 12
 
 
-def debruijn_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+def debruijn_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """doc_id, did and dh (a row's identity), n_words, spans (start and end of each removed run, in words), kept (words left, joined by one space)."""
-    found = remove_repeats(docs, Rule(length, gram, later_only=False, words=True))
+    found = remove_repeats(docs, Rule(length, gram, later_only=False, words=True, hot=hot))
     return found.select("doc_id", "did", "dh", F.col("n_symbols").alias("n_words"), "spans", F.col("kept").cast("string").alias("kept"))
 
 

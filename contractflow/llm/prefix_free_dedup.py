@@ -17,15 +17,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from contractflow.llm.repeats import Rule, remove_repeats
+from contractflow.llm.repeats import HOT, Rule, remove_repeats
 
 LENGTH = 100
 GRAM = 32
 
 
-def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """doc_id, did and dh (a row's identity), n_bytes, spans (start and end of each removed run, in bytes), kept (binary)."""
-    return remove_repeats(docs, Rule(length, gram, later_only=True, words=False)).withColumnRenamed("n_symbols", "n_bytes")
+    return remove_repeats(docs, Rule(length, gram, later_only=True, words=False, hot=hot)).withColumnRenamed("n_symbols", "n_bytes")
 
 
 def op7_prefix_free_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

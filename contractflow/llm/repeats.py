@@ -17,6 +17,11 @@ Steps, all keyed by hashes, none by a document or passage that may be hot:
 5. the settled windows of a document brought to its text.
 
 A trigger gets at most one row per task and distinct phrase, however many copies there are.
+
+A trigger followed by very many different texts is *hot*: more than Rule.hot distinct phrases in one task, or
+eight times as many in all. Its phrases are dealt by their own hash (a marker row tells the trigger's
+bucket), and in step 3 each becomes its single windows, settled in their task and sent by window hash. So no
+task holds more of one trigger than Rule.hot phrases of each task that found it.
 """
 
 from __future__ import annotations
@@ -32,7 +37,7 @@ from contractflow.llm import common
 
 PACKED = "bucket long, kind int, payload binary"
 _PACKED = pa.schema([("bucket", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
-SPANS, PHRASES, ASKED, CONTEXTS = 0, 1, 2, 3
+SPANS, PHRASES, ASKED, CONTEXTS, HOT_PHRASES, HOT_ASKED, WINDOWS = range(7)
 
 _KEY = [("doc", "i8"), ("dh", "u4")]
 _SPAN = np.dtype([*_KEY, ("start", "u4"), ("end", "u4")])
@@ -40,14 +45,19 @@ _PHRASE = np.dtype([*_KEY, ("start", "u4"), ("count", "u2"), ("left", "u2"), ("m
 _ASK = np.dtype([*_KEY, ("start", "u4"), ("count", "u2"), ("left", "u2"), ("trigger", "u8")])
 
 
+#: Distinct phrases of one trigger that a task sends to the trigger's bucket.
+HOT = 32
+
+
 @dataclass(frozen=True)
 class Rule:
-    """length: symbols of a window. gram: symbols of a trigger. later_only: settle only windows that stand earlier too; else all that stand twice. words: symbols are words, not bytes."""
+    """length: symbols of a window. gram: symbols of a trigger. later_only: settle only windows that stand earlier too; else all that stand twice. words: symbols are words, not bytes. hot: distinct phrases of one trigger in a task, beyond which it is hot."""
 
     length: int
     gram: int
     later_only: bool
     words: bool
+    hot: int = HOT
 
 
 def symbols_of(rule: Rule, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -133,7 +143,7 @@ def _groups(*keys: np.ndarray) -> np.ndarray:
 
 
 def settle_equal(rule: Rule, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Sorted phrases: spans settled, one row per distinct phrase, and which of those share their trigger with another."""
+    """Sorted phrases: spans settled, one row per distinct phrase, and the number of distinct phrases of its trigger for each of those."""
     rows = rows[np.lexsort((rows["start"], rows["dh"], rows["doc"], rows["hash"], rows["trigger"]))]
     new_phrase = _groups(rows["trigger"], rows["hash"])
     new_place = new_phrase | _groups(rows["doc"], rows["dh"], rows["start"])
@@ -155,15 +165,25 @@ def settle_equal(rule: Rule, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     kept["many"] = many
     new_trigger = _groups(kept["trigger"])
     size = np.diff(np.concatenate([np.flatnonzero(new_trigger), [len(kept)]]))
-    return spans, kept, np.repeat(size > 1, size)
+    return spans, kept, np.repeat(size, size)
+
+
+def by_phrase(rows: np.ndarray) -> np.ndarray:
+    return common.splitmix(rows["trigger"] * np.uint64(0x9E3779B97F4A7C15) ^ rows["hash"])
 
 
 def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def flush(held: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         if held:
-            spans, kept, _ = settle_equal(rule, np.concatenate(held))
+            spans, kept, size = settle_equal(rule, np.concatenate(held))
+            hot = kept[size > rule.hot]
+            triggers = np.unique(hot["trigger"])
+            markers = np.zeros(len(triggers), _PHRASE)  # no windows: count is 0
+            markers["trigger"] = triggers
+            kept = np.concatenate([kept[size <= rule.hot], markers])
             yield from dealt(spans, key_hash(spans), buckets, SPANS)
             yield from dealt(kept, kept["trigger"], buckets, PHRASES)
+            yield from dealt(hot, by_phrase(hot), buckets, HOT_PHRASES)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -185,20 +205,26 @@ def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]
 
 
 def settle(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def ask(rows: np.ndarray, kind: int) -> Iterator[pa.RecordBatch]:
+        asked = np.empty(len(rows), _ASK)
+        for name in _ASK.names:
+            asked[name] = rows[name]
+        yield from dealt(asked, key_hash(asked), buckets, kind)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        spans: list[bytes] = []
-        found: list[bytes] = []
+        held: dict[int, list[bytes]] = {SPANS: [], PHRASES: [], HOT_PHRASES: []}
         for batch in batches:
             for kind, payload in zip(batch.column("kind").to_pylist(), batch.column("payload").to_pylist(), strict=True):
-                (spans if kind == SPANS else found).append(payload)
-        done = unpack(spans, _SPAN)
-        more, kept, shared = settle_equal(rule, unpack(found, _PHRASE))
-        for rows in (done, more):
+                held[kind].append(payload)
+        done, found = unpack(held[SPANS], _SPAN), unpack(held[PHRASES], _PHRASE)
+        marked = found["count"] == 0
+        more, kept, size = settle_equal(rule, found[~marked])
+        hot_more, hot_kept, _ = settle_equal(rule, unpack(held[HOT_PHRASES], _PHRASE))
+        for rows in (done, more, hot_more):
             yield from dealt(rows, key_hash(rows), buckets, SPANS)
-        asked = np.empty(int(shared.sum()), _ASK)
-        for name in _ASK.names:
-            asked[name] = kept[name][shared]
-        yield from dealt(asked, key_hash(asked), buckets, ASKED)
+        hot = (size > 8 * rule.hot) | np.isin(kept["trigger"], found["trigger"][marked])
+        yield from ask(kept[(size > 1) & ~hot], ASKED)
+        yield from ask(np.concatenate([kept[hot], hot_kept]), HOT_ASKED)
 
     return run
 
@@ -211,32 +237,32 @@ def _by_document(rows: np.ndarray) -> dict[tuple[int, int], np.ndarray]:
     return {(int(p["doc"][0]), int(p["dh"][0])): p for p in np.split(rows, first[1:])}
 
 
-def fetch(rule: Rule, buckets: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
-    """Cogroup of packed rows and texts: the asked phrases with their symbols, packed by trigger."""
+def _windows(rule: Rule, asked: np.ndarray, symbols: np.ndarray) -> np.ndarray:
+    """Each window of asked phrases of one document as a phrase of its own, whose trigger is its hash."""
+    count = asked["count"].astype(np.int64)
+    which = np.repeat(np.arange(len(asked)), count)
+    start = np.arange(count.sum()) + np.repeat(asked["start"].astype(np.int64) - (np.cumsum(count) - count), count)
+    low = int(start.min())
+    part = symbols[low : int(start.max()) + rule.length]
+    rows = np.zeros(len(start), _PHRASE)
+    for name in ("doc", "dh"):
+        rows[name] = asked[name][which]
+    rows["start"], rows["count"] = start, 1
+    at = start - low
+    for which_sum, name in ((0, "trigger"), (1, "hash")):
+        rows[name] = common.range_hash(common.prefix_sums(part, which_sum), at, at + rule.length, which_sum)
+    return rows
+
+
+def fetch(rule: Rule, buckets: int, homes: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """Cogroup of packed rows and texts: the asked phrases with their symbols, packed by trigger; of hot triggers, their windows, settled here and packed by hash."""
     width = 8 if rule.words else 1
 
-    def run(packed: pa.Table, texts: pa.Table) -> pa.Table:
-        payloads = [p for k, p in zip(packed.column("kind").to_pylist(), packed.column("payload").to_pylist(), strict=True) if k == ASKED]
-        wanted = _by_document(unpack(payloads, _ASK)) if payloads else {}
-        if not wanted:
-            return _PACKED.empty_table()
-        out = []
-        data, offsets = common.utf8(texts.column("text"))
-        for i, key in enumerate(zip(texts.column("did").to_pylist(), texts.column("dh").to_pylist(), strict=True)):
-            asked = wanted.pop(key, None)  # a repeated row answers once
-            if asked is None:
-                continue
-            part = data[offsets[i] : offsets[i + 1]]
-            symbols = symbols_of(rule, part, np.array([0, len(part)]))[0] if rule.words else part
-            span = asked["count"].astype(np.int64) + rule.length - 1
-            start = asked["start"].astype(np.int64)
-            index = np.arange(span.sum()) + np.repeat(start - (np.cumsum(span) - span), span)
-            out.append((asked, symbols[index], span))
-        if not out:
-            return _PACKED.empty_table()
+    def contexts(out: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
         rows = np.concatenate([o[0] for o in out])
         flat = np.concatenate([o[1] for o in out])
         span = np.concatenate([o[2] for o in out])
+        assert flat.dtype.itemsize == width
         bucket = (rows["trigger"] % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         ends = np.cumsum(span)
@@ -245,8 +271,36 @@ def fetch(rule: Rule, buckets: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
             body = np.concatenate([flat[ends[i] - span[i] : ends[i]] for i in p])
             made_b.append(int(bucket[p[0]]))
             made_p.append(np.int64(len(p)).tobytes() + pack(rows[p]) + body.tobytes())
-        assert flat.dtype.itemsize == width
-        return pa.table([pa.array(made_b, pa.int64()), pa.array([CONTEXTS] * len(made_b), pa.int32()), pa.array(made_p, pa.binary())], schema=_PACKED)
+        yield pa.record_batch([pa.array(made_b, pa.int64()), pa.array([CONTEXTS] * len(made_b), pa.int32()), pa.array(made_p, pa.binary())], schema=_PACKED)
+
+    def run(packed: pa.Table, texts: pa.Table) -> pa.Table:
+        payloads: dict[int, list[bytes]] = {ASKED: [], HOT_ASKED: []}
+        for k, p in zip(packed.column("kind").to_pylist(), packed.column("payload").to_pylist(), strict=True):
+            if k in payloads:
+                payloads[k].append(p)
+        wanted, hot = (_by_document(unpack(payloads[k], _ASK)) for k in (ASKED, HOT_ASKED))
+        if not wanted and not hot:
+            return _PACKED.empty_table()
+        out, windows = [], []
+        data, offsets = common.utf8(texts.column("text"))
+        for i, key in enumerate(zip(texts.column("did").to_pylist(), texts.column("dh").to_pylist(), strict=True)):
+            asked, single = wanted.pop(key, None), hot.pop(key, None)  # a repeated row answers once
+            if asked is None and single is None:
+                continue
+            part = data[offsets[i] : offsets[i + 1]]
+            symbols = symbols_of(rule, part, np.array([0, len(part)]))[0] if rule.words else part
+            if single is not None:
+                windows.append(_windows(rule, single, symbols if rule.words else common.byte_symbols(part)))
+            if asked is not None:
+                span = asked["count"].astype(np.int64) + rule.length - 1
+                start = asked["start"].astype(np.int64)
+                index = np.arange(span.sum()) + np.repeat(start - (np.cumsum(span) - span), span)
+                out.append((asked, symbols[index], span))
+        made = list(contexts(out)) if out else []
+        if windows:
+            spans, kept, _ = settle_equal(rule, np.concatenate(windows))
+            made += [*dealt(spans, key_hash(spans), homes, SPANS), *dealt(kept, kept["trigger"], buckets, WINDOWS)]
+        return pa.Table.from_batches(made, _PACKED)
 
     return run
 
@@ -324,12 +378,18 @@ def compare(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], It
     symbol = np.dtype(np.uint64) if rule.words else np.dtype(np.uint8)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        heads, bodies = [], []
+        heads, bodies, windows = [], [], []
         for batch in batches:
-            for payload in batch.column("payload").to_pylist():
+            kind = batch.column("kind").to_numpy()
+            if (kind == SPANS).any():  # settled already
+                yield batch.filter(pa.array(kind == SPANS))
+            windows += batch.column("payload").filter(pa.array(kind == WINDOWS)).to_pylist()
+            for payload in batch.column("payload").filter(pa.array(kind == CONTEXTS)).to_pylist():
                 n = int(np.frombuffer(payload, np.int64, 1)[0])
                 heads.append(payload[8 : 8 + n * _ASK.itemsize])
                 bodies.append(np.frombuffer(payload, symbol, offset=8 + n * _ASK.itemsize))
+        spans, _, _ = settle_equal(rule, unpack(windows, _PHRASE))
+        yield from dealt(spans, key_hash(spans), buckets, SPANS)
         if not heads:
             return
         rows, flat = unpack(heads, _ASK), np.concatenate(bodies)
@@ -406,7 +466,7 @@ def remove_repeats(docs: DataFrame, rule: Rule) -> DataFrame:
     sent = rows.mapInArrow(find_phrases(rule, buckets), PACKED).repartition(n, "bucket")
     settled = sent.mapInArrow(settle(rule, homes), PACKED).repartition(n, "bucket")
     texts = rows.mapInArrow(_home(homes), "bucket long, doc_id long, did long, dh long, text binary").repartition(n, "bucket")
-    asked = settled.groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(fetch(rule, buckets), PACKED)
+    asked = settled.groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(fetch(rule, buckets, homes), PACKED)
     late = asked.repartition(n, "bucket").mapInArrow(compare(rule, homes), PACKED).repartition(n, "bucket")
     return settled.union(late).groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(apply_spans(rule), OUTPUT)
 

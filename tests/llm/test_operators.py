@@ -60,9 +60,11 @@ def unique_rows(docs):
     return sorted({(r["doc_id"], r["text"] or "") for r in docs.collect()}, key=lambda r: (r[0] is not None, r[0] or 0, crc32(r[1].encode())))
 
 
-def test_bytes_that_stand_earlier_go(docs, empty):
-    got = {(r["doc_id"], r["dh"]): r for r in prefix_free_dedup(docs).collect()}
-    assert prefix_free_dedup(docs).count() == docs.count()
+@pytest.mark.parametrize("hot", [32, 2, 0])
+def test_bytes_that_stand_earlier_go(docs, empty, hot):
+    found = prefix_free_dedup(docs, hot=hot).collect()
+    got = {(r["doc_id"], r["dh"]): r for r in found}
+    assert len(found) == docs.count()
     seen = set()
     for i, text in unique_rows(docs):
         b = text.encode()
@@ -77,11 +79,12 @@ def test_bytes_that_stand_earlier_go(docs, empty):
     assert prefix_free_dedup(empty).count() == 0
 
 
-def test_repeated_word_windows_go(docs, empty):
+@pytest.mark.parametrize("hot", [32, 2, 0])
+def test_repeated_word_windows_go(docs, empty, hot):
     rows = unique_rows(docs)
     words = {r: WORD.findall(r[1]) for r in rows}
     count = Counter(tuple(w[p : p + 35]) for w in words.values() for p in range(len(w) - 34))
-    got = {(r["doc_id"], r["dh"]): r for r in debruijn_dedup(docs).collect()}
+    got = {(r["doc_id"], r["dh"]): r for r in debruijn_dedup(docs, hot=hot).collect()}
     removed = 0
     for r, w in words.items():
         gone = [False] * len(w)
