@@ -254,8 +254,8 @@ def _windows(rule: Rule, asked: np.ndarray, symbols: np.ndarray) -> np.ndarray:
     return rows
 
 
-def fetch(rule: Rule, buckets: int, homes: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
-    """Cogroup of packed rows and texts: the asked phrases with their symbols, packed by trigger; of hot triggers, their windows, settled here and packed by hash."""
+def fetch(rule: Rule, buckets: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """Cogroup of packed rows and texts: the asked phrases with their symbols, packed by trigger; of hot triggers, their windows in one packed row."""
     width = 8 if rule.words else 1
 
     def contexts(out: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
@@ -298,13 +298,49 @@ def fetch(rule: Rule, buckets: int, homes: int) -> Callable[[pa.Table, pa.Table]
                 out.append((asked, symbols[index], span))
         made = list(contexts(out)) if out else []
         if windows:
-            spans, kept, _ = settle_equal(rule, np.concatenate(windows))
-            made += [*dealt(spans, key_hash(spans), homes, SPANS), *dealt(kept, kept["trigger"], buckets, WINDOWS)]
+            rows = np.concatenate(windows)
+            made += dealt(rows, np.zeros(len(rows), np.uint64), 1, WINDOWS)
         return pa.Table.from_batches(made, _PACKED)
 
     return run
 
 
+def spread(rule: Rule, wide: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Settles the windows of all homes of a task together and deals what is left by hash; the rest passes."""
+
+    def flush(held: list[bytes]) -> Iterator[pa.RecordBatch]:
+        spans, kept, _ = settle_equal(rule, unpack(held, _PHRASE))
+        yield from dealt(spans, key_hash(spans), wide, SPANS)
+        yield from dealt(kept, kept["trigger"], wide, WINDOWS)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[bytes] = []
+        for batch in batches:
+            windows = batch.column("kind").to_numpy() == WINDOWS
+            if not windows.all():
+                yield batch.filter(pa.array(~windows))
+            held += batch.column("payload").filter(pa.array(windows)).to_pylist()
+            if sum(map(len, held)) > 1_000_000 * _PHRASE.itemsize:
+                yield from flush(held)
+                held = []
+        yield from flush(held)
+
+    return run
+
+
+def refine(homes: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Spans of a part of the documents, dealt to their homes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[bytes] = []
+        for batch in batches:
+            held += batch.column("payload").to_pylist()
+        spans = unpack(held, _SPAN)
+        yield from dealt(spans, key_hash(spans), homes, SPANS)
+
+    return run
+
+
 def _ordered(trigger: np.ndarray, symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Order of rows by trigger and symbols, and how many symbols each shares with the one before (-1: other trigger)."""
     n, width = symbols.shape
@@ -466,8 +502,8 @@ def remove_repeats(docs: DataFrame, rule: Rule) -> DataFrame:
     sent = rows.mapInArrow(find_phrases(rule, buckets), PACKED).repartition(n, "bucket")
     settled = sent.mapInArrow(settle(rule, homes), PACKED).repartition(n, "bucket")
     texts = rows.mapInArrow(_home(homes), "bucket long, doc_id long, did long, dh long, text binary").repartition(n, "bucket")
-    asked = settled.groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(fetch(rule, buckets, homes), PACKED)
-    late = asked.repartition(n, "bucket").mapInArrow(compare(rule, homes), PACKED).repartition(n, "bucket")
+    asked = settled.groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(fetch(rule, buckets), PACKED).mapInArrow(spread(rule, 2 * n), PACKED)
+    late = asked.repartition(n, "bucket").mapInArrow(compare(rule, 2 * n), PACKED).repartition(n, "bucket").mapInArrow(refine(homes), PACKED)
     return settled.union(late).groupBy("bucket").cogroup(texts.groupBy("bucket")).applyInArrow(apply_spans(rule), OUTPUT)
 
 
