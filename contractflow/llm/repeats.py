@@ -19,7 +19,7 @@ Steps, all keyed by hashes, none by a document or passage that may be hot:
 A trigger gets at most one row per task and distinct phrase, however many copies there are.
 
 A trigger followed by very many different texts is *hot*: more than Rule.hot distinct phrases in one task, or
-eight times as many in all. Its phrases are dealt by their own hash (a marker row tells the trigger's
+eight times as many in all. Its phrases are asked for at once (a marker row tells the trigger's
 bucket), and in step 3 each becomes its single windows, settled in their task and sent by window hash. So no
 task holds more of one trigger than Rule.hot phrases of each task that found it.
 """
@@ -37,7 +37,7 @@ from contractflow.llm import common
 
 PACKED = "bucket long, kind int, payload binary"
 _PACKED = pa.schema([("bucket", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
-SPANS, PHRASES, ASKED, CONTEXTS, HOT_PHRASES, HOT_ASKED, WINDOWS = range(7)
+SPANS, PHRASES, ASKED, CONTEXTS, HOT_ASKED, WINDOWS = range(6)
 
 _KEY = [("doc", "i8"), ("dh", "u4")]
 _SPAN = np.dtype([*_KEY, ("start", "u4"), ("end", "u4")])
@@ -168,8 +168,11 @@ def settle_equal(rule: Rule, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return spans, kept, np.repeat(size, size)
 
 
-def by_phrase(rows: np.ndarray) -> np.ndarray:
-    return common.splitmix(rows["trigger"] * np.uint64(0x9E3779B97F4A7C15) ^ rows["hash"])
+def ask(rows: np.ndarray, buckets: int, kind: int) -> Iterator[pa.RecordBatch]:
+    asked = np.empty(len(rows), _ASK)
+    for name in _ASK.names:
+        asked[name] = rows[name]
+    yield from dealt(asked, key_hash(asked), buckets, kind)
 
 
 def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -183,7 +186,7 @@ def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]
             kept = np.concatenate([kept[size <= rule.hot], markers])
             yield from dealt(spans, key_hash(spans), buckets, SPANS)
             yield from dealt(kept, kept["trigger"], buckets, PHRASES)
-            yield from dealt(hot, by_phrase(hot), buckets, HOT_PHRASES)
+            yield from ask(hot, buckets, HOT_ASKED)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -205,26 +208,21 @@ def find_phrases(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]
 
 
 def settle(rule: Rule, buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    def ask(rows: np.ndarray, kind: int) -> Iterator[pa.RecordBatch]:
-        asked = np.empty(len(rows), _ASK)
-        for name in _ASK.names:
-            asked[name] = rows[name]
-        yield from dealt(asked, key_hash(asked), buckets, kind)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list[bytes]] = {SPANS: [], PHRASES: [], HOT_PHRASES: []}
+        held: dict[int, list[bytes]] = {SPANS: [], PHRASES: [], HOT_ASKED: []}
         for batch in batches:
             for kind, payload in zip(batch.column("kind").to_pylist(), batch.column("payload").to_pylist(), strict=True):
                 held[kind].append(payload)
         done, found = unpack(held[SPANS], _SPAN), unpack(held[PHRASES], _PHRASE)
         marked = found["count"] == 0
         more, kept, size = settle_equal(rule, found[~marked])
-        hot_more, hot_kept, _ = settle_equal(rule, unpack(held[HOT_PHRASES], _PHRASE))
-        for rows in (done, more, hot_more):
+        for rows in (done, more):
             yield from dealt(rows, key_hash(rows), buckets, SPANS)
         hot = (size > 8 * rule.hot) | np.isin(kept["trigger"], found["trigger"][marked])
-        yield from ask(kept[(size > 1) & ~hot], ASKED)
-        yield from ask(np.concatenate([kept[hot], hot_kept]), HOT_ASKED)
+        yield from ask(kept[(size > 1) & ~hot], buckets, ASKED)
+        yield from ask(kept[hot], buckets, HOT_ASKED)
+        asked = unpack(held[HOT_ASKED], _ASK)
+        yield from dealt(asked, key_hash(asked), buckets, HOT_ASKED)
 
     return run
 
