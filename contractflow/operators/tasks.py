@@ -11,7 +11,7 @@ from contractflow.functions import vectors
 from contractflow.plans.cost import Cluster
 from contractflow.plans.lowering import run
 from contractflow.program import Flow, SameKey, SizeHints, SuperKey, UniqueKey, keys
-from contractflow.sources.io import source
+from contractflow.sources.io import source, source_bytes
 
 
 def money(column: str) -> Column:
@@ -68,13 +68,18 @@ def centred(df: DataFrame, key: str, vector: str) -> DataFrame:
     return c.select(key, "v", vectors.norm(F.col("v")).alias("n"))
 
 
-def pairwise_correlation(df: DataFrame, key: str, vector: str, triangular: bool = False, strategy: str | None = "broadcast_right", size: float = 1e6) -> DataFrame:
-    """id1, id2, rho of all pairs; triangular: id1 < id2 only."""
+def pairwise_correlation(df: DataFrame, key: str, vector: str, triangular: bool = False, strategy: str | None = None, size: float | None = None, cluster: Cluster = Cluster()) -> DataFrame:
+    """id1, id2, rho of all pairs; triangular: id1 < id2 only.
+
+    Without a strategy, one side is broadcast where its size (bytes; by default of its files, grown as floats become doubles) allows it, else both meet in a grid.
+    """
+    size = source_bytes(df) * 4 if size is None else size
+    strategy = strategy or ("broadcast_right" if cluster.may_broadcast(size) else "grid")
     left = centred(df, key, vector).toDF("id1", "v1", "n1")
     right = centred(df, key, vector).toDF("id2", "v2", "n2")
     rho = (vectors.dot(F.col("v1"), F.col("v2")) / (F.col("n1") * F.col("n2"))).alias("rho")
     flow = Flow.source(left, "id1", size).cross(Flow.source(right, "id2", size), lambda d: d.select("id1", "id2", rho), F.col("id1") < F.col("id2") if triangular else None, strategy=strategy)
-    return run(flow)
+    return run(flow, cluster)
 
 
 def first_points(points: DataFrame, key: str, vector: str, k: int) -> DataFrame:

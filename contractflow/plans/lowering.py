@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from contractflow.plans.cost import Cluster, best_grid
 from contractflow.plans.planner import Plan, plan
+from contractflow.plans.registry import CONTRACTS, strategy_named
 from contractflow.program import Flow, Node, UniqueKey, _ids, walk
 
 _HINT = {"partition_merge": "merge", "partition_hash": "shuffle_hash"}
@@ -81,12 +82,13 @@ def _on_side(aggregate, tag: int) -> Column:
     return aggregate(lambda c: F.col(f"_{tag}_{c}"), F.col("_tag") == tag)
 
 
-def _reduce(node: Node, df: DataFrame, strategy: str, inputs: list[DataFrame]) -> DataFrame:
+def _reduce(node: Node, df: DataFrame, strategy: str, inputs: list[DataFrame], crossed: str = "broadcast_right") -> DataFrame:
+    """inputs, crossed: of the cross below a fold, its inputs and strategy."""
     key, options = node.key[0], node.options
-    if strategy == "local_fold":  # the pairs of a left record are made and reduced in its own row
-        left, right = inputs
-        gathered = right.agg(F.collect_list(F.struct(*right.columns)).alias("_others"))
-        return left.crossJoin(F.broadcast(gathered)).select(*key, *(c.alias(n) for n, c in options["fold"](F.col("_others")).items()))
+    if strategy == "local_fold":  # the pairs of a record of the side that stays are made and reduced in its own row
+        stays, copied = inputs if crossed == "broadcast_right" else reversed(inputs)
+        gathered = copied.agg(F.collect_list(F.struct(*copied.columns)).alias("_others"))
+        return stays.crossJoin(F.broadcast(gathered)).select(*key, *(c.alias(n) for n, c in options["fold"](F.col("_others")).items()))
     if options["schema"]:
         if options["combine"]:
             df = df.mapInPandas(lambda parts: (options["combine"](p) for p in parts), df.schema)
@@ -99,7 +101,7 @@ def lower(node: Node, chosen: Plan | None = None, cluster: Cluster = Cluster())
     made: dict[Node, DataFrame] = {}
     default = {"match": "partition_merge", "cross": "grid", "reduce": "shuffle", "cogroup": "tagged_union", "map": "forward", "source": "scan"}
     for n in walk(node):
-        strategy = chosen.choice.choices[n] if chosen else n.strategy or default[n.contract]
+        strategy = chosen.choice.choices[n] if chosen else n.strategy or default.get(n.contract) or CONTRACTS[n.contract][0].name
         inputs = [made[i] for i in n.inputs]
         if n.contract == "source":
             made[n] = n.function
@@ -111,9 +113,12 @@ def lower(node: Node, chosen: Plan | None = None, cluster: Cluster = Cluster())
             made[n] = _cross(n, *inputs, strategy, cluster, [chosen.sizes[i] if chosen else None for i in n.inputs])
         elif n.contract == "cogroup":
             made[n] = _cogroup(n, inputs)
+        elif n.contract in CONTRACTS:
+            made[n] = strategy_named(n, strategy).lower(n, inputs)
         else:
             below = n.inputs[0]
-            made[n] = _reduce(n, inputs[0], strategy, [made[i] for i in below.inputs])
+            crossed = chosen.choice.choices[below] if chosen else "broadcast_right"
+            made[n] = _reduce(n, inputs[0], strategy, [made[i] for i in below.inputs], crossed)
     return made[node]
 
 
