@@ -248,6 +248,33 @@ def test_pseudo_likelihood_is_the_networks_own():
             assert abs(got[row.index(docs_row[i]) if row.count(docs_row[i]) == 1 else i] - (z[docs_row[i]] - np.log(np.exp(z).sum()))) < 1e-4
 
 
+@pytest.mark.parametrize("rate", [1e-5, 1.0])
+def test_rare_words_are_scored_by_their_own_counts(spark, rate, monkeypatch):
+    from contractflow.llm import pseudo_likelihood as op6
+
+    monkeypatch.setattr(op6, "HOT_RATE", rate)  # 1.0: every count is asked from its bucket
+    common_words = [f"common{i}" for i in range(op6.FREQUENT)]
+    rare = [f"предложение{i}" for i in range(400)]
+    texts = [" ".join(common_words)] * 60 + [f"{w} {w}" if i % 3 else w for i, w in enumerate(rare)] + [None, ""]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    net = op6.Network.start(op6.vocabulary(rows), 7)
+    got = {r["doc_id"]: r for r in pseudo_likelihood(rows, net).collect()}
+    count = Counter(w for t in texts if t for w in t.split())
+    data = np.frombuffer(" ".join(count).encode(), np.uint8)
+    padded, place, _ = net.tokens(data, np.array([0, len(data)]))
+    token = dict(zip(count, padded[place].tolist(), strict=True))
+    assert {w for w, k in token.items() if k < op6.FREQUENT} == set(common_words)
+    shared = Counter()
+    for w in rare:
+        shared[token[w]] += count[w]
+    assert len(got) == len(texts)
+    for i, t in enumerate(texts):
+        data = np.frombuffer((t or "").encode(), np.uint8)
+        padded, place, _ = net.tokens(data, np.array([0, len(data)]))
+        want = net.log_probabilities(padded, place).sum() + sum(np.log(count[w] / shared[token[w]]) for w in (t or "").split() if w in rare)
+        assert abs(got[i]["log_likelihood"] - want) < 1e-3, i
+
+
 def test_toxic_documents_are_told(spark, small, empty):
     rng = np.random.default_rng(3)
     words = ["".join(rng.choice(list("bdfghkmnprtvz"), 7)) for _ in range(400)]
