@@ -105,7 +105,7 @@ def windows(symbol: np.ndarray, kind: np.ndarray, woffsets: np.ndarray, size: in
     return at, common.range_hash(common.prefix_sums(symbol), at, at + size)
 
 
-_WINDOWS = pa.schema([("id", pa.int64()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
+_WINDOWS = pa.schema([("id", pa.int64()), ("dh", pa.int64()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
 
 
 def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] | None) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -115,7 +115,7 @@ def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] |
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits = table() if table else None
         for batch in batches:
-            ids = batch.column("id")
+            ids, dh = batch.column("id"), batch.column("dh")
             for a, _, part, offsets in common.chunks(*common.utf8(batch.column("text"))):
                 symbol, kind, woffsets, value = canonical(part, offsets, units)
                 lengths = np.diff(woffsets)
@@ -137,6 +137,7 @@ def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] |
                         yield pa.record_batch(
                             [
                                 ids.take(pa.array(a + row)),
+                                dh.take(pa.array(a + row)),
                                 pa.array(digest.view(np.int64)),
                                 pa.array(at - woffsets[row]),
                                 pa.array(np.full(len(at), size, np.int64)),
@@ -182,7 +183,7 @@ def consistent_run(matches: list[tuple[int, int, bytes, bytes, bytes]], need: in
     return best
 
 
-_FOUND = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("words", pa.int64()), ("item_words", pa.int64())])
+_FOUND = pa.schema([("doc_id", pa.int64()), ("dh", pa.int64()), ("item_id", pa.int64()), ("words", pa.int64()), ("item_words", pa.int64())])
 
 
 def judge(min_words: int) -> Callable[[pa.Table], pa.Table]:
@@ -190,36 +191,37 @@ def judge(min_words: int) -> Callable[[pa.Table], pa.Table]:
 
     def run(table: pa.Table) -> pa.Table:
         pairs: dict[tuple, dict[int, set]] = {}
-        names = ("doc_id", "item_id", "item_words", "at", "item_at", "size", "kinds", "item_values", "doc_values")
-        for d, i, n, at, item_at, size, kinds, x, y in zip(*(table.column(c).to_pylist() for c in names), strict=True):
-            pairs.setdefault((d, i, n), {}).setdefault(at - item_at, set()).add((at, size, kinds, x, y))
+        names = ("doc_id", "dh", "item_id", "item_words", "at", "item_at", "size", "kinds", "item_values", "doc_values")
+        for d, c, i, n, at, item_at, size, kinds, x, y in zip(*(table.column(k).to_pylist() for k in names), strict=True):
+            pairs.setdefault((d, c, i, n), {}).setdefault(at - item_at, set()).add((at, size, kinds, x, y))
         out = []
-        for (d, i, n), alignments in pairs.items():
+        for (d, c, i, n), alignments in pairs.items():
             need = min(min_words, n)
             best = max(consistent_run(list(m), 1 << 60) for m in alignments.values())
             if best >= need:
-                out.append((d, i, best, n))
+                out.append((d, c, i, best, n))
         return pa.Table.from_pylist([dict(zip(_FOUND.names, r, strict=True)) for r in out], schema=_FOUND)
 
     return run
 
 
 def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """doc_id, item_id, words (of the document that consistent windows cover), item_words: one row per contaminated document and item."""
+    """doc_id, dh (crc32 of the text), item_id, words (of the document that consistent windows cover), item_words: one row per contaminated document and item."""
     spark = docs.sparkSession
-    kinds = "id long, hash long, at long, size long, words long, kinds binary, values binary"
+    kinds = "id long, dh long, hash long, at long, size long, words long, kinds binary, values binary"
     n = common.shuffle_partitions(spark)
-    templates = common.checkpointed(items.select(F.col("item_id").cast("long").alias("id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(None, None), kinds).distinct())
+    templates = common.checkpointed(items.select(F.col("item_id").cast("long").alias("id"), F.lit(0).cast("long").alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(None, None), kinds).distinct())
     sizes = tuple(sorted(r["size"] for r in templates.select("size").distinct().collect()))
     # The table has 2**TABLE_BITS bits however many windows there are; a fuller one only lets more through to the join.
     slots = templates.select(F.shiftrightunsigned("hash", 64 - TABLE_BITS).cast("int").alias("slot")).distinct().toArrow().column("slot").to_numpy()
     bits = np.zeros(1 << TABLE_BITS, bool)
     bits[slots.astype(np.int64)] = True
     shared = spark.sparkContext.broadcast(np.packbits(bits))
-    found = docs.select(F.col("doc_id").cast("long").alias("id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(sizes, lambda: np.unpackbits(shared.value).view(bool)), kinds)
+    found = docs.select(F.col("doc_id").cast("long").alias("id"), F.crc32(F.coalesce("text", F.lit(""))).alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(sizes, lambda: np.unpackbits(shared.value).view(bool)), kinds)
     d, t = found.alias("d"), templates.alias("t")
     matched = d.join(t, (F.col("d.hash") == F.col("t.hash")) & (F.col("d.size") == F.col("t.size"))).select(
         F.col("d.id").alias("doc_id"),
+        F.col("d.dh").alias("dh"),
         F.col("t.id").alias("item_id"),
         F.col("t.words").alias("item_words"),
         F.col("d.at").alias("at"),
@@ -229,9 +231,9 @@ def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORD
         F.col("t.values").alias("item_values"),
         F.col("d.values").alias("doc_values"),
     )
-    bucket = F.pmod(F.xxhash64("doc_id", "item_id"), F.lit(16 * n))
-    return matched.withColumn("bucket", bucket).groupBy("bucket").applyInArrow(judge(min_words), "doc_id long, item_id long, words long, item_words long")
+    bucket = F.pmod(F.xxhash64("doc_id", "dh", "item_id"), F.lit(16 * n))
+    return matched.withColumn("bucket", bucket).groupBy("bucket").applyInArrow(judge(min_words), "doc_id long, dh long, item_id long, words long, item_words long")
 
 
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontamination(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return decontamination(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet")).drop("dh")

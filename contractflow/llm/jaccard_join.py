@@ -343,7 +343,7 @@ def _grams(n_words: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.Rec
 
 
 def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int = WORDS, tolerance: float = TOLERANCE) -> DataFrame:
-    """doc_id, did, dh, class_id (least doc_id of the connected component), n_links (documents of at least the threshold, copies included), n_shingles."""
+    """doc_id, did, dh, class_id (least doc_id of the connected component), root (its least class hash, null without words), n_links (documents of at least the threshold, copies included), n_shingles."""
     n = common.shuffle_partitions(docs.sparkSession)
     rows = common.identified(docs)
     made = common.checkpointed(rows.mapInArrow(sketch(16 * n, n_words), "bucket long, kind int, payload binary"))
@@ -372,8 +372,8 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int
     by_class = classes.join(linked, "cls", "left").join(final.withColumnRenamed("node", "cls"), "cls", "left")
     by_class = by_class.select("cls", "least", F.coalesce("root", "cls").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     heads = by_class.groupBy("root").agg(F.min("least").alias("class_id"))
-    by_class = by_class.join(heads, "root").select("cls", "class_id", "n_links")
-    return ids.join(by_class, "cls", "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
+    by_class = by_class.join(heads, "root").select("cls", "root", "class_id", "n_links")
+    return ids.join(by_class, "cls", "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), "root", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
 
 
 def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -28,7 +28,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document of each class with the least id (null ids last, then the least text checksum); texts without words all stay, rows that repeat id and text once."""
     found = jaccard_classes(docs)
-    grouped = found.where("n_shingles > 0").groupBy("class_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("null"), "did", "dh")).alias("first"))
+    grouped = found.where("n_shingles > 0").groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("null"), "did", "dh")).alias("first"))
     kept = grouped.select("first.did", "first.dh").union(found.where("n_shingles = 0").select("did", "dh")).distinct()
     keyed = docs.select(*COLUMNS).withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(common.NULL_ID)), "dh": F.crc32(F.coalesce("text", F.lit("")))})
     rows = keyed.join(kept, ["did", "dh"], "left_semi")
@@ -47,10 +47,12 @@ def drop_repeated_spans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that no benchmark item is found in; a null id is never found."""
+    """Documents that no benchmark item is found in."""
     docs = docs.select(*COLUMNS)
-    found = decontamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select("doc_id").distinct()
-    return docs.join(found, "doc_id", "left_anti").select(*COLUMNS)
+    found = decontamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    found = found.select(F.coalesce("doc_id", F.lit(common.NULL_ID)).alias("did"), "dh").distinct()
+    keyed = docs.withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(common.NULL_ID)), "dh": F.crc32(F.coalesce("text", F.lit("")))})
+    return keyed.join(found, ["did", "dh"], "left_anti").select(*COLUMNS)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -343,3 +343,20 @@ def test_pipeline_keeps_clean_documents(spark, small):
                     else:
                         assert len(WORD.findall(kept[i])) < len(w)
     assert len(kept) > 0.6 * len(first) and {r["doc_id"] for r in docs.collect()} == set(kept)
+
+
+def test_texts_without_ids_are_told_apart(spark, tmp_path):
+    import corpus_pipeline
+
+    rng = np.random.default_rng(11)
+    words = ["".join(rng.choice(list("bdfghkmnprtvz"), 7)) for _ in range(500)]
+    clean = [" ".join(rng.choice(words, 80)) for _ in range(5)]
+    item = " ".join(rng.choice(words, 20))
+    leaked = f"Before {item} after"
+    rows = [(None, t, "en", "s", len(t)) for t in [*clean, clean[0] + " more", leaked]] + [(1, leaked + " twice", "en", "s", 1), (1, clean[1] + " other text of the id " + clean[2], "en", "s", 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    kept = sorted(r["text"] for r in corpus_pipeline.drop_near_copies(spark, docs, "").collect())
+    assert len(kept) == len(rows) - 2 and set(clean[1:]) | {leaked + " twice"} <= set(kept)  # two texts are near copies of others
+    spark.createDataFrame([(7, item)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    left = sorted(r["text"] for r in corpus_pipeline.drop_contaminated(spark, docs, str(tmp_path)).collect())
+    assert left == sorted(r[1] for r in rows if "Before" not in r[1])
