@@ -6,21 +6,27 @@ words are joined by hash, so a question asked again with other numbers or names
 meets its template. What stood in the slots must then be consistent along one alignment of document and
 item: one value of the item has one value in the document, and for names the other way round too.
 
+A capital where a sentence begins stands both for a literal word and for a name.
+
+The same windows are also joined by the words as they stand, without punctuation and case, so a literal copy is found
+whatever it is made of; its own slots need not be consistent with anything.
+
 Documents send only the windows that a bit table of fixed size, made of the benchmark's windows, lets
 through; Spark joins these with the benchmark's windows and picks the join by their size.
 
 A document is contaminated by an item if consistent windows of one alignment cover at
 least MIN_WORDS words, or the whole item where it is shorter. Items under
-WINDOW words have one window, of all their words, if they have at least SHORTEST words.
+WINDOW words have one window, of all their words; as a template only if they have at least SHORTEST words.
 
-Defined cases: null or wordless texts match nothing; windows with fewer than half
-their words literal are left out; repeated rows of documents or items give the same pair once; null ids are kept as
-they are; other columns are ignored.
+Defined cases: null or wordless texts match nothing; templates with fewer than half
+their words literal are left out; an item of one word is found in every document that has the word; repeated rows of
+documents or items give the same pair once, a document being an id and a text; null ids are kept as they are; other columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -54,8 +60,8 @@ def _word_value(word: str) -> np.uint64:
     return canonical(data, np.array([0, len(data)]))[3][0]
 
 
-def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of each word: template symbol and kind; the words' offsets by document; and the words' values (hash without punctuation and case).
+def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of each word: template symbol and kind; the words' offsets by document; the words' values (hash without punctuation and case); and which literals may be names, as a sentence begins with them.
 
     Words of punctuation alone are no words here.
     """
@@ -89,27 +95,50 @@ def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None =
         after[1:] = number[:-1]
         kind[after & np.isin(value, units) & ~number] = _UNIT
     symbol = np.where(kind == _LITERAL, value, _PLACEHOLDER[kind])
-    return symbol, kind, np.searchsorted(starts, offsets), value
+    return symbol, kind, np.searchsorted(starts, offsets), value, (kind == _LITERAL) & capital
 
 
 def unit_values() -> np.ndarray:
     return np.array([_word_value(u) for u in UNITS if u != "%"], np.uint64)
 
 
-def windows(symbol: np.ndarray, kind: np.ndarray, woffsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """First word and hash of each window of size words within a document, half of them literal at least."""
+def window_starts(woffsets: np.ndarray, size: int) -> np.ndarray:
+    """First word of each window of size words within a document."""
     each = np.maximum(np.diff(woffsets) - size + 1, 0)
-    at = np.arange(each.sum()) + np.repeat(woffsets[:-1] - (np.cumsum(each) - each), each)
+    return np.arange(each.sum()) + np.repeat(woffsets[:-1] - (np.cumsum(each) - each), each)
+
+
+def templates_of(symbol: np.ndarray, kind: np.ndarray, either: np.ndarray, woffsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """First word, hash and names of each window, half of its words literal at least; one for every choice of the words that may be literal or a name, those taken as names a bit each."""
+    at = window_starts(woffsets, size)
     literal = np.concatenate([[0], np.cumsum(kind == _LITERAL)])
-    at = at[2 * (literal[at + size] - literal[at]) >= size]
-    return at, common.range_hash(common.prefix_sums(symbol), at, at + size)
+    left = literal[at + size] - literal[at]
+    good = 2 * left >= size
+    at, left = at[good], left[good]
+    sums = common.prefix_sums(symbol)
+    plain, inverse = common.powers(len(sums), 0)
+    h = (sums[at + size] - sums[at]) * inverse[at]
+    names = np.zeros(len(at), np.int64)
+    for j in range(size):
+        some = np.flatnonzero(either[at + j] & (2 * (left - 1) >= size))
+        if len(some):
+            flipped = h[some] + (_PLACEHOLDER[_NAME] - symbol[at[some] + j]) * plain[j]
+            h, names = np.concatenate([h, flipped]), np.concatenate([names, names[some] | 1 << j])
+            at, left = np.concatenate([at, at[some]]), np.concatenate([left, left[some] - 1])
+    return at, common.splitmix(h + np.uint64(size)), names
 
 
-_WINDOWS = pa.schema([("id", pa.int64()), ("dh", pa.int64()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
+def literal_windows(value: np.ndarray, woffsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """First word and hash of each window's own words, whatever their kinds."""
+    at = window_starts(woffsets, size)
+    return at, common.splitmix(common.range_hash(common.prefix_sums(value), at, at + size) + np.uint64(0x2545F4914F6CDD1D))
+
+
+_WINDOWS = pa.schema([("id", pa.int64()), ("dh", pa.int64()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("literal", pa.bool_()), ("varied", pa.bool_()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
 
 
 def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] | None) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Windows of documents (those of the sizes that the table lets through) or of items (no sizes: WINDOW, or all words of a short item)."""
+    """Windows of documents (those of the sizes that the table lets through) or of items (no sizes: WINDOW, or all words of a short item): their templates and their own words."""
     units = unit_values()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -117,14 +146,18 @@ def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] |
         for batch in batches:
             ids, dh = batch.column("id"), batch.column("dh")
             for a, _, part, offsets in common.chunks(*common.utf8(batch.column("text"))):
-                symbol, kind, woffsets, value = canonical(part, offsets, units)
+                symbol, kind, woffsets, value, either = canonical(part, offsets, units)
                 lengths = np.diff(woffsets)
                 if sizes is None:
-                    todo = {WINDOW, *(int(n) for n in lengths if SHORTEST <= n < WINDOW)}
+                    todo = {(k, w) for k in (WINDOW, *(int(n) for n in lengths if 0 < n < WINDOW)) for w in (False, True) if w or k >= SHORTEST}
                 else:
                     todo = set(sizes)
-                for size in sorted(todo):
-                    at, digest = windows(symbol, kind, woffsets, size)
+                for size, literal in sorted(todo):
+                    if literal:
+                        at, digest = literal_windows(value, woffsets, size)
+                        names = np.zeros(len(at), np.int64)
+                    else:
+                        at, digest, names = templates_of(symbol, kind, either, woffsets, size)
                     row = np.searchsorted(woffsets, at, side="right") - 1
                     if bits is not None:
                         keep = bits[(digest >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
@@ -132,8 +165,13 @@ def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] |
                         keep = lengths[row] == size
                     else:
                         keep = np.ones(len(at), bool)
-                    at, digest, row = at[keep], digest[keep], row[keep]
+                    at, digest, row, names = at[keep], digest[keep], row[keep], names[keep]
+                    if literal and size < WINDOW and len(at):  # one place of a short item is enough
+                        first = np.unique(np.stack([row, digest.view(np.int64)], axis=1), axis=0, return_index=True)[1]
+                        at, digest, row, names = at[first], digest[first], row[first], names[first]
                     if len(at):
+                        place = np.arange(size)
+                        kinds = np.where(names[:, None] >> place & 1, _NAME, kind[at[:, None] + place]).astype(np.int8)
                         yield pa.record_batch(
                             [
                                 ids.take(pa.array(a + row)),
@@ -141,8 +179,10 @@ def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] |
                                 pa.array(digest.view(np.int64)),
                                 pa.array(at - woffsets[row]),
                                 pa.array(np.full(len(at), size, np.int64)),
+                                pa.array(np.full(len(at), literal)),
+                                pa.array(names > 0),
                                 pa.array(lengths[row]),
-                                pa.array([kind[i : i + size].tobytes() for i in at], pa.binary()),
+                                pa.array([k.tobytes() for k in kinds], pa.binary()),
                                 pa.array([value[i : i + size].tobytes() for i in at], pa.binary()),
                             ],
                             schema=_WINDOWS,
@@ -157,19 +197,24 @@ def consistent_run(matches: list[tuple[int, int, bytes, bytes, bytes]], need: in
     covered, reach = 0, -1
     forward: dict[tuple[int, int], int] = {}
     backward: dict[int, int] = {}
-    for at, size, kinds, item, doc in sorted(matches):
-        own_f, own_b, fits = {}, {}, True
+    # Of the matches at one place, those with the fewest slots ask for least.
+    order = sorted(matches, key=lambda m: (m[0], m[1], sum(k != _LITERAL for k in m[2]), m))
+    for (at, size), choices in groupby(order, key=lambda m: m[:2]):
         if reach < at:  # a gap: the run starts anew, the slots' values stay
             covered = 0
-        for kind, x, y in zip(kinds, np.frombuffer(item, np.uint64).tolist(), np.frombuffer(doc, np.uint64).tolist(), strict=True):
-            if kind == _LITERAL:
-                continue
-            if forward.get((kind, x), own_f.get((kind, x), y)) != y or kind == _NAME and backward.get(y, own_b.get(y, x)) != x:
-                fits = False
+        for _, _, kinds, item, doc in choices:
+            own_f, own_b, fits = {}, {}, True
+            for kind, x, y in zip(kinds, np.frombuffer(item, np.uint64).tolist(), np.frombuffer(doc, np.uint64).tolist(), strict=True):
+                if kind == _LITERAL:
+                    continue
+                if forward.get((kind, x), own_f.get((kind, x), y)) != y or kind == _NAME and backward.get(y, own_b.get(y, x)) != x:
+                    fits = False
+                    break
+                own_f[kind, x] = y
+                if kind == _NAME:
+                    own_b[y] = x
+            if fits:
                 break
-            own_f[kind, x] = y
-            if kind == _NAME:
-                own_b[y] = x
         if not fits:
             covered, reach, forward, backward = 0, -1, {}, {}
             continue
@@ -191,13 +236,19 @@ def judge(min_words: int) -> Callable[[pa.Table], pa.Table]:
 
     def run(table: pa.Table) -> pa.Table:
         pairs: dict[tuple, dict[int, set]] = {}
-        names = ("doc_id", "dh", "item_id", "item_words", "at", "item_at", "size", "kinds", "item_values", "doc_values")
-        for d, c, i, n, at, item_at, size, kinds, x, y in zip(*(table.column(k).to_pylist() for k in names), strict=True):
-            pairs.setdefault((d, c, i, n), {}).setdefault(at - item_at, set()).add((at, size, kinds, x, y))
+        names = ("doc_id", "dh", "item_id", "item_words", "at", "item_at", "size", "literal", "varied", "kinds", "item_values", "doc_values")
+        for d, c, i, n, at, item_at, size, literal, varied, kinds, x, y in zip(*(table.column(k).to_pylist() for k in names), strict=True):
+            pairs.setdefault((d, c, i, n), {}).setdefault((at - item_at, 2 if literal else int(varied)), set()).add((at, size, kinds, x, y))
         out = []
         for (d, c, i, n), alignments in pairs.items():
             need = min(min_words, n)
-            best = max(consistent_run(list(m), 1 << 60) for m in alignments.values())
+            best = 0
+            for place in {p for p, _ in alignments}:
+                plain, varied, own = (alignments.get((place, k), set()) for k in range(3))
+                best = max(best, consistent_run([(at, size, bytes(size), x, y) for at, size, _, x, y in own], 1 << 60))
+                # More windows also ask for more of the slots, so each selection counts for itself.
+                for some in (plain, plain | varied, plain | varied | own):
+                    best = max(best, consistent_run(list(some), 1 << 60))
             if best >= need:
                 out.append((d, c, i, best, n))
         return pa.Table.from_pylist([dict(zip(_FOUND.names, r, strict=True)) for r in out], schema=_FOUND)
@@ -208,10 +259,10 @@ def judge(min_words: int) -> Callable[[pa.Table], pa.Table]:
 def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, dh (crc32 of the text), item_id, words (of the document that consistent windows cover), item_words: one row per contaminated document and item."""
     spark = docs.sparkSession
-    kinds = "id long, dh long, hash long, at long, size long, words long, kinds binary, values binary"
+    kinds = "id long, dh long, hash long, at long, size long, literal boolean, varied boolean, words long, kinds binary, values binary"
     n = common.shuffle_partitions(spark)
     templates = common.checkpointed(items.select(F.col("item_id").cast("long").alias("id"), F.lit(0).cast("long").alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(None, None), kinds).distinct())
-    sizes = tuple(sorted(r["size"] for r in templates.select("size").distinct().collect()))
+    sizes = tuple(sorted((r["size"], r["literal"]) for r in templates.select("size", "literal").distinct().collect()))
     # The table has 2**TABLE_BITS bits however many windows there are; a fuller one only lets more through to the join.
     slots = templates.select(F.shiftrightunsigned("hash", 64 - TABLE_BITS).cast("int").alias("slot")).distinct().toArrow().column("slot").to_numpy()
     bits = np.zeros(1 << TABLE_BITS, bool)
@@ -219,7 +270,7 @@ def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORD
     shared = spark.sparkContext.broadcast(np.packbits(bits))
     found = docs.select(F.col("doc_id").cast("long").alias("id"), F.crc32(F.coalesce("text", F.lit(""))).alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(sizes, lambda: np.unpackbits(shared.value).view(bool)), kinds)
     d, t = found.alias("d"), templates.alias("t")
-    matched = d.join(t, (F.col("d.hash") == F.col("t.hash")) & (F.col("d.size") == F.col("t.size"))).select(
+    matched = d.join(t, (F.col("d.hash") == F.col("t.hash")) & (F.col("d.size") == F.col("t.size")) & (F.col("d.literal") == F.col("t.literal"))).select(
         F.col("d.id").alias("doc_id"),
         F.col("d.dh").alias("dh"),
         F.col("t.id").alias("item_id"),
@@ -227,6 +278,8 @@ def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORD
         F.col("d.at").alias("at"),
         F.col("t.at").alias("item_at"),
         F.col("d.size").alias("size"),
+        F.col("d.literal").alias("literal"),
+        (F.col("d.varied") | F.col("t.varied")).alias("varied"),
         F.col("d.kinds").alias("kinds"),
         F.col("t.values").alias("item_values"),
         F.col("d.values").alias("doc_values"),

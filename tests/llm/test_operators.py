@@ -360,3 +360,12 @@ def test_texts_without_ids_are_told_apart(spark, tmp_path):
     spark.createDataFrame([(7, item)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
     left = sorted(r["text"] for r in corpus_pipeline.drop_contaminated(spark, docs, str(tmp_path)).collect())
     assert left == sorted(r[1] for r in rows if "Before" not in r[1])
+
+
+def test_literal_copies_of_benchmark_items_are_found(spark):
+    items = {1: "12 34 56 78 90 11 22 33 44 55 66 77 88 99", 2: "Quokka", 3: "sum is 7", 4: "What is the tallest old bridge over that river called today", 5: "Anna sells red apples at the old market by the river then walks"}
+    texts = {1: "we saw " + items[1] + " there", 2: "a (quokka) sat", 3: "the Sum is 7.", 4: "they asked \"What is the tallest old bridge over that river called today", 5: "then Berta sells red apples at the old market by the river then walks", 6: "What is the tallest new bridge over that river called today", 7: None}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    found = decontamination(docs, spark.createDataFrame(list(items.items()), "item_id long, text string")).collect()
+    assert sorted((r["doc_id"], r["item_id"]) for r in found) == [(i, i) for i in items]
+    assert {r["doc_id"]: r["words"] for r in found} == {1: 14, 2: 1, 3: 3, 4: 11, 5: 13}
