@@ -1,4 +1,4 @@
-"""Shared kernels of the corpus operators: checkpoints, text chunks, word and range hashes.
+"""Shared kernels of the corpus operators: checkpoints, row identity, text chunks, word, window and range hashes.
 
 All numpy kernels work on a few MB of text at a time, so an executor's Python
 worker needs the same memory whatever the size of its partition.
@@ -7,11 +7,12 @@ worker needs the same memory whatever the size of its partition.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Stands for a null doc_id inside the operators.
@@ -27,11 +28,13 @@ _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut the lineage through the shared folder of spark.checkpoint.dir (a local one only where none is set)."""
+    """Cut the lineage through the shared folder of spark.checkpoint.dir; only a local master may do without that setting."""
     context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
-        set_dir = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        context.setCheckpointDir(set_dir or "/tmp/contractflow-checkpoints")
+        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not context.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        context.setCheckpointDir(folder or "/tmp/contractflow-checkpoints")
     return df.checkpoint(eager=True)
 
 
@@ -39,8 +42,29 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def estimated_bytes(df: DataFrame) -> int:
+    """What Catalyst knows of the size of df: file sizes for tables, an estimate behind other steps."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
+def parts(df: DataFrame, each: int = 64 << 20) -> int:
+    """Tasks to deal df to: those of the session, or more where one would get over `each` bytes of it."""
+    known = estimated_bytes(df)
+    return max(shuffle_partitions(df.sparkSession), -(-known // each) if known < 1 << 60 else 1)
+
+
+def identity(text: Column) -> Column:
+    """dh: sha256 of a text (null: of the empty one)."""
+    return F.unhex(F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256))
+
+
+def row_identity(docs: DataFrame) -> DataFrame:
+    """docs with did (doc_id, null: NULL_ID) and dh (sha256 of the text): rows that agree in both are one document."""
+    return docs.withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)), "dh": identity(F.col("text"))})
+
+
 def identified(docs: DataFrame, *more: str) -> DataFrame:
-    """doc_id, text plus the identity of a row: did (null id: NULL_ID) and dh (crc32 of the text).
+    """doc_id, text plus the identity of a row: did (null id: NULL_ID) and dh (sha256 of the text).
 
     Rows that repeat both id and text count as one document, reported once per row.
     """
@@ -48,7 +72,7 @@ def identified(docs: DataFrame, *more: str) -> DataFrame:
     return docs.select(
         F.col("doc_id").cast("long").alias("doc_id"),
         F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("did"),
-        F.crc32(text).alias("dh"),
+        identity(F.col("text")).alias("dh"),
         text.alias("text"),
         *more,
     )
@@ -142,8 +166,58 @@ def word_bounds(data: np.ndarray, offsets: np.ndarray, separator: np.ndarray = _
     return starts, ends, np.searchsorted(starts, offsets)
 
 
+#: Words over so many bytes are hashed whole by BLAKE2.
+_LONG = 64
+_BYTES = np.array([0, *((1 << 8 * k) - 1 for k in range(1, 9))], np.uint64)
+
+
+def eights(data: np.ndarray) -> np.ndarray:
+    """The eight bytes that start at each byte, as numbers (zeros behind the end)."""
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    return np.ndarray((len(data) + 1,), "<u8", padded.data, strides=(1,))
+
+
 def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    return range_hash(prefix_sums(byte_symbols(data)), starts, ends)
+    """A hash of each word, mixed eight bytes at a time, so that no pattern of letters makes two words agree."""
+    view, size = eights(data), ends - starts
+    out = splitmix(size.astype(np.uint64) * np.uint64(0xA0761D6478BD642F) + np.uint64(0xE7037ED1A0B428DB))
+    out ^= view[starts] & _BYTES[np.minimum(size, 8)]
+    splitmix(out)
+    rows, at = np.flatnonzero(size > 8), 8
+    while len(rows) and at < _LONG:
+        step = out[rows] + np.uint64(0x8EBC6AF09C88C6E3)
+        step ^= view[starts[rows] + at] & _BYTES[np.minimum(size[rows] - at, 8)]
+        out[rows] = splitmix(step)
+        at += 8
+        rows = rows[size[rows] > at]
+    for i in rows.tolist():
+        out[i] = int.from_bytes(blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return out
+
+
+def joined(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Hash of a sequence from those of its two parts."""
+    out = a * np.uint64(0x9E3779B97F4A7C15)
+    out += b * np.uint64(0xD1342543DE82EF95)
+    out += np.uint64(0x589965CC75374CC3)
+    return splitmix(out)
+
+
+def window_hashes(symbols: np.ndarray, size: int) -> np.ndarray:
+    """Hash of the size symbols from each place on, as a tree of halves."""
+    n = len(symbols) - size + 1
+    if n <= 0:
+        return np.zeros(0, np.uint64)
+    out, done, level, width, rest = None, 0, symbols, 1, size
+    while rest:
+        if rest & 1:
+            part = level[done : done + n]
+            out = joined(np.full(n, size, np.uint64) if out is None else out, part)
+            done += width
+        rest >>= 1
+        if rest:
+            level, width = joined(level[:-width], level[width:]), 2 * width
+    return out
 
 
 def shingles(words: np.ndarray, woffsets: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -155,5 +229,10 @@ def shingles(words: np.ndarray, woffsets: np.ndarray, n: int) -> tuple[np.ndarra
     each = np.where(counts >= n, counts - n + 1, (counts > 0).astype(counts.dtype))
     soffsets = np.concatenate([[0], np.cumsum(each)])
     start = np.arange(soffsets[-1]) - np.repeat(soffsets[:-1] - woffsets[:-1], each)
-    end = np.minimum(start + n, np.repeat(woffsets[1:], each))
-    return range_hash(prefix_sums(words), start, end), soffsets
+    whole = window_hashes(words, n)
+    out = whole[np.minimum(start, len(whole) - 1)] if len(whole) else np.zeros(len(start), np.uint64)
+    for size in range(1, n):
+        short = np.flatnonzero(counts == size)
+        if len(short):
+            out[soffsets[short]] = window_hashes(words, size)[woffsets[short]]
+    return out, soffsets
