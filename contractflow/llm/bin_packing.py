@@ -1,38 +1,43 @@
 """Operator 4: packing token sequences with the least slack per window.
 
 Texts become token ids (plus an end id) and are cut at CAPACITY; the rests are packed in
-shards, each a bounded number of documents dealt by hash. For a window, a subset-sum
-table over the multiset of remaining lengths, kept as one integer of bits per distinct
-length, tells which totals can be reached; the one closest to capacity is taken and
-its counts are read back from the table. If it falls short, one rest is cut to fill the
+shards, each a bounded number of bytes of the table, dealt by a hash of id and tokens. The longest rest opens a window. A subset-sum
+table over the multiset of all remaining lengths, kept as one integer of bits per distinct
+length, tells which totals can be reached with it; the one closest to capacity is taken and
+its counts are read back from the table. Only if that falls short, one rest is cut to fill the
 window. What a shard has left at the end is cut at powers of two, which need no padding.
 
 Defined cases: a null or empty text has its end id alone; rows that repeat an id are packed as
-documents of their own; a null doc_id stays null; other columns are ignored.
+documents of their own; equal rows are dealt apart by their number among equals of their task, so a task that is run again,
+in whatever order, deals the same; a null doc_id stays null; other columns are ignored.
 """
 
 from __future__ import annotations
 
-import math
 import os
 import re
 from binascii import crc32
+from collections import Counter
 from collections.abc import Callable, Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from contractflow.llm import common
+
 CAPACITY = 2048
 END_ID = 1
-#: Documents of a shard, on average.
-SHARD = 4096
+#: Bytes of the table's files that a shard gets, on average.
+SHARD_BYTES = 8 << 20
 #: Distinct words whose ids a worker remembers.
 REMEMBERED = 1_000_000
-#: Distinct lengths that one subset-sum table holds.
-LENGTHS = 48
 
+#: Line feed, ASCII from the space on, and the letters of Latin-1.
+_PLAIN = bytes([10, *range(32, 127), *(c for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7))])
 #: A full stop or comma beside another mark: one piece of text for the tokenizer.
 _MARKS = re.compile(r"[.,](?:(?<=[^\w\s].)|(?<=_.)|(?=[^\w\s]|_))")
 _TOKENS: dict[str, "WordTokens"] = {}
@@ -75,18 +80,19 @@ class WordTokens:
     def encode(self, text: str) -> bytes:
         """White space is a border of words for this tokenizer, so the ids of a text are those of its words.
 
-        In Latin text, lower case and a mark that stands alone commute with the tokenizer's own
+        In a text of _PLAIN characters alone, lower case and a mark that stands alone commute with the tokenizer's own
         steps, so they are done first and fewer words differ; other text and control strings keep the plain way.
         """
         simple = "<|" not in text
         if simple:
             try:
-                text.encode("latin-1")
-                text = text.lower()
-                if not _MARKS.search(text):
-                    text = text.replace(".", " . ").replace(",", " , ")
+                simple = not text.encode("latin-1").translate(None, _PLAIN)
             except UnicodeEncodeError:
                 simple = False
+        if simple:
+            text = text.lower()
+            if not _MARKS.search(text):
+                text = text.replace(".", " . ").replace(",", " , ")
         words = text.replace("\n", " ").split(" ")
         found = list(map(self.known.get, words))
         gaps, at = [], -1
@@ -114,15 +120,24 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-def encode(path: str, end_id: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+def encode(path: str, end_id: int, shards: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = tokens(path)
         end = np.array([end_id], coder.kind).tobytes()
+        task = TaskContext.get().partitionId()
+        met: Counter[bytes] = Counter()
         for batch in batches:
             for low in range(0, batch.num_rows, 256):
                 part = batch.slice(low, 256)
                 ids = [coder.encode(t) + end if t else end for t in part.column("text").to_pylist()]
-                yield pa.record_batch([part.column("doc_id"), part.column("shard"), pa.array(ids, pa.binary())], names=["doc_id", "shard", "ids"])
+                shard = []
+                for doc, x in zip(part.column("doc_id").to_pylist(), ids, strict=True):
+                    key = blake2b(x, digest_size=8, key=repr(doc).encode()).digest()
+                    met[key] += 1
+                    if met[key] > 1:
+                        key = blake2b(key + repr((task, met[key])).encode(), digest_size=8).digest()
+                    shard.append(int.from_bytes(key, "little") % shards)
+                yield pa.record_batch([part.column("doc_id"), pa.array(shard, pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "shard", "ids"])
 
     return run
 
@@ -173,10 +188,8 @@ def fill(sizes: list[int], capacity: int) -> list[list[tuple[int, int, int]]]:
         if not left[lead]:
             del left[lead]
         fitting = [k for k in sorted(left, reverse=True) if k <= room]
-        step = max(1, len(fitting) // LENGTHS)
-        chosen = sorted({*fitting[::step][:LENGTHS], *([room] if room in left else [])}, reverse=True)
-        if room and chosen:
-            for length, n in zip(chosen, best_counts(chosen, [len(left[k]) for k in chosen], room), strict=True):
+        if room and fitting:
+            for length, n in zip(fitting, best_counts(fitting, [len(left[k]) for k in fitting], room), strict=True):
                 for _ in range(n):
                     window.append((*left[length].pop(), length))
                 if not left[length]:
@@ -184,16 +197,7 @@ def fill(sizes: list[int], capacity: int) -> list[list[tuple[int, int, int]]]:
         slack = capacity - sum(p[2] for p in window)
         if slack:  # cut the shortest rest that is longer
             longer = min((k for k in left if k > slack), default=None)
-            if longer is None:
-                # Every rest is shorter than the slack and lay outside the table: take them whole.
-                for k in sorted(left, reverse=True):
-                    while slack >= k and left[k]:
-                        window.append((*left[k].pop(), k))
-                        slack -= k
-                    if not left[k]:
-                        del left[k]
-                longer = min((k for k in left if k > slack), default=None) if slack else None
-            if slack and longer is not None:
+            if longer is not None:
                 item, start = left[longer].pop()
                 if not left[longer]:
                     del left[longer]
@@ -226,8 +230,8 @@ def pack(width: int, capacity: int, with_ids: bool) -> Callable[[pa.Table], pa.T
 
     def run(table: pa.Table) -> pa.Table:
         ids = [np.frombuffer(x, kind) for x in table.column("ids").to_pylist()]
-        order = sorted(range(len(ids)), key=lambda i: (len(ids[i]), ids[i].tobytes()))
         doc = table.column("doc_id").to_pylist()
+        order = sorted(range(len(ids)), key=lambda i: (len(ids[i]), ids[i].tobytes(), doc[i] is None, doc[i] or 0))
         if not ids:
             return _PIECES.empty_table()
         shard = table.column("shard")[0].as_py()
@@ -248,12 +252,9 @@ def pack(width: int, capacity: int, with_ids: bool) -> Callable[[pa.Table], pa.T
 def bin_packing(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = True) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, ids (little-endian uint32; null unless asked for)."""
     path = path or tokenizer_path()
-    shards = max(1, math.ceil(docs.count() / SHARD))
-    text = F.coalesce("text", F.lit(""))
-    # Copies and null ids share a hash, so the text's length and a row's place in its task deal them out too.
-    shard = F.pmod(F.xxhash64("doc_id", text, F.spark_partition_id(), F.monotonically_increasing_id()), F.lit(shards))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), shard.alias("shard"), text.alias("text"))
-    coded = rows.mapInArrow(encode(path, end_id), "doc_id long, shard long, ids binary")
+    shards = max(1, -(-common.known_bytes(docs) // SHARD_BYTES))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    coded = rows.mapInArrow(encode(path, end_id, shards), "doc_id long, shard long, ids binary")
     width = np.dtype(tokens(path).kind).itemsize
     return coded.groupBy("shard").applyInArrow(pack(width, capacity, with_ids), PIECES)
 

@@ -42,15 +42,15 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def estimated_bytes(df: DataFrame) -> int:
-    """What Catalyst knows of the size of df: file sizes for tables, an estimate behind other steps."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+def known_bytes(df: DataFrame) -> int:
+    """Bytes of df as Catalyst knows them: file sizes for tables, an estimate behind other steps; 0 where it knows none."""
+    known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return known if known < 1 << 60 else 0
 
 
 def parts(df: DataFrame, each: int = 64 << 20) -> int:
     """Tasks to deal df to: those of the session, or more where one would get over `each` bytes of it."""
-    known = estimated_bytes(df)
-    return max(shuffle_partitions(df.sparkSession), -(-known // each) if known < 1 << 60 else 1)
+    return max(shuffle_partitions(df.sparkSession), -(-known_bytes(df) // each))
 
 
 def identity(text: Column) -> Column:
@@ -78,6 +78,17 @@ def identified(docs: DataFrame, *more: str) -> DataFrame:
     )
 
 
+#: Tasks that the rows of one key are spread over at most.
+SALTS = 64
+
+
+def attach(rows: DataFrame, key: str, values: DataFrame, how: str = "inner") -> DataFrame:
+    """rows joined with values, which has one row per key. However many rows share a key, they are spread over SALTS tasks, and the value travels to each of them once."""
+    salted = rows.withColumn("_salt", F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)))
+    asked = salted.select(key, "_salt").where(F.col(key).isNotNull()).distinct()
+    return salted.join(asked.join(values, key), [key, "_salt"], how).drop("_salt")
+
+
 def splitmix(x: np.ndarray) -> np.ndarray:
     """Finaliser that spreads every input bit over a 64-bit word; works in place on uint64."""
     x ^= x >> np.uint64(30)

@@ -34,6 +34,8 @@ from pyspark.sql import functions as F
 from contractflow.llm import common, parcels
 
 LENGTH = 35
+#: Neighbours of an edge are told apart by 40 bits of their hashes; these stand for none, and for more than one.
+_NONE, _MIXED = 0, 1
 
 _EDGES, _MANY, _REPEATED, _NEXT, _SINGLE, _PLACES, _PATHS, _AGREED, _SPANS, _WINDOWS, _OWN, _FOUND = range(12)
 
@@ -68,12 +70,12 @@ class Graph:
         unique, which = np.unique(edge, return_inverse=True)
         return Graph(texts.column("home")[0].as_py(), rows, document, data, starts, ends, woffsets, at, np.repeat(np.arange(len(each)), each), edge, unique, which)
 
-    def spread(self, of_windows: np.ndarray, kind: type = np.uint8) -> tuple[np.ndarray, np.ndarray]:
+    def spread(self, of_windows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Of each distinct edge: the least and the greatest of its windows' values."""
         order = np.argsort(self.which, kind="stable")
         first = np.searchsorted(self.which[order], np.arange(len(self.unique)))
         values = of_windows[order]
-        return np.minimum.reduceat(values, first).astype(kind), np.maximum.reduceat(values, first).astype(kind)
+        return np.minimum.reduceat(values, first), np.maximum.reduceat(values, first)
 
     def beside(self) -> np.ndarray:
         """Whether a window is followed by another of its document."""
@@ -135,8 +137,9 @@ def send_neighbours(length: int, buckets: int) -> Callable[[pa.Table, pa.Table],
         before = np.where(np.roll(follows, 1), np.roll(g.edge, 1), np.uint64(0))
         columns = []
         for beside in (after, before):
-            low, high = g.spread(beside, np.uint64)
-            columns += [low[many], (low != high)[many].astype(np.uint8)]
+            low, high = (x[many] for x in g.spread(np.where(beside == 0, np.uint64(_NONE), np.maximum(beside >> np.uint64(24), np.uint64(_MIXED + 1)))))
+            value = np.where(low == high, low, np.uint64(_MIXED))
+            columns += [value.astype(np.uint32), (value >> np.uint64(32)).astype(np.uint8)]
         rows = parcels.to_buckets(g.home, _NEXT, buckets, g.unique[many], *columns)
         return parcels.table([*rows, parcels.to_home_rows(g.home, _REPEATED, buckets, np.packbits(many))])
 
@@ -147,9 +150,9 @@ def do_not_branch(order: np.ndarray, first: np.ndarray, columns: list[np.ndarray
     """1: one edge follows all occurrences, 2: one stands before all."""
     size = np.diff(np.concatenate([first, [len(order)]]))
     found = np.zeros(len(first), np.uint8)
-    for bit, (beside, mixed) in ((1, columns[1:3]), (2, columns[3:5])):
-        values = beside[order]
-        one = (np.minimum.reduceat(values, first) == np.maximum.reduceat(values, first)) & (values[first] != 0) & (np.maximum.reduceat(mixed[order], first) == 0)
+    for bit, (low, high) in ((1, columns[1:3]), (2, columns[3:5])):
+        values = (low | high.astype(np.uint64) << np.uint64(32))[order]
+        one = (np.minimum.reduceat(values, first) == np.maximum.reduceat(values, first)) & (values[first] > _MIXED)
         found |= np.where(one, np.uint8(bit), np.uint8(0))
     out = np.empty(len(order), np.uint8)
     out[order] = np.repeat(found, size)
@@ -284,10 +287,10 @@ def debruijn_dedup(docs: DataFrame, length: int = LENGTH) -> DataFrame:
         return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(step, schema)
 
     edges = texts.groupBy("home").applyInArrow(send_edges(length, n), parcels.PARCEL)
-    repeated = asked(edges, _EDGES, _MANY, ("u8", "u1"), stand_twice)
-    branches = asked(home_step(repeated, send_neighbours(length, n)), _NEXT, _SINGLE, ("u8", "u8", "u1", "u8", "u1"), do_not_branch)
-    paths = asked(home_step(branches, send_paths(length, n)), _PATHS, _AGREED, ("u8", "u8", "u8", "u1"), agree)
-    rest = asked(home_step(paths, send_windows(length, n)), _WINDOWS, _FOUND, ("u8", "u8", "u1"), stand_twice_whole)
+    repeated = asked(edges, _EDGES, _MANY, ("u1",), stand_twice)
+    branches = asked(home_step(repeated, send_neighbours(length, n)), _NEXT, _SINGLE, ("u4", "u1", "u4", "u1"), do_not_branch)
+    paths = asked(home_step(branches, send_paths(length, n)), _PATHS, _AGREED, ("u8", "u8", "u1"), agree)
+    rest = asked(home_step(paths, send_windows(length, n)), _WINDOWS, _FOUND, ("u8", "u1"), stand_twice_whole)
     return home_step(rest, remove(length, n), OUTPUT)
 
 

@@ -30,6 +30,7 @@ from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -81,7 +82,7 @@ def canonical(data: np.ndarray, offsets: np.ndarray, units: np.ndarray | None =
     accents = np.flatnonzero((squeezed[:-1] == 0xC3) & (squeezed[1:] >= 0x80) & (squeezed[1:] <= 0x9E) & (squeezed[1:] != 0x97)) + 1
     squeezed[accents] += 32
     a, b = count[starts], count[ends]
-    value = common.range_hash(common.prefix_sums(common.byte_symbols(squeezed)), a, b)
+    value = common.word_hashes(squeezed, a, b)
     digits = np.concatenate([[0], np.cumsum(_DIGIT[data[kept]])])
     number = (digits[b] > digits[a]) & (2 * (digits[b] - digits[a]) >= b - a)
     first = data[kept][a] if len(a) else np.zeros(0, np.uint8)
@@ -134,7 +135,7 @@ def literal_windows(value: np.ndarray, woffsets: np.ndarray, size: int) -> tuple
     return at, common.splitmix(common.range_hash(common.prefix_sums(value), at, at + size) + np.uint64(0x2545F4914F6CDD1D))
 
 
-_WINDOWS = pa.schema([("id", pa.int64()), ("dh", pa.int64()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("literal", pa.bool_()), ("varied", pa.bool_()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
+_WINDOWS = pa.schema([("id", pa.int64()), ("dh", pa.binary()), ("hash", pa.int64()), ("at", pa.int64()), ("size", pa.int64()), ("literal", pa.bool_()), ("varied", pa.bool_()), ("words", pa.int64()), ("kinds", pa.binary()), ("values", pa.binary())])
 
 
 def window_rows(sizes: tuple[int, ...] | None, table: Callable[[], np.ndarray] | None) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -206,6 +207,9 @@ def consistent_run(matches: list[tuple[int, int, bytes, bytes, bytes]], need: in
             own_f, own_b, fits = {}, {}, True
             for kind, x, y in zip(kinds, np.frombuffer(item, np.uint64).tolist(), np.frombuffer(doc, np.uint64).tolist(), strict=True):
                 if kind == _LITERAL:
+                    if x != y:  # a hash of two windows
+                        fits = False
+                        break
                     continue
                 if forward.get((kind, x), own_f.get((kind, x), y)) != y or kind == _NAME and backward.get(y, own_b.get(y, x)) != x:
                     fits = False
@@ -228,47 +232,76 @@ def consistent_run(matches: list[tuple[int, int, bytes, bytes, bytes]], need: in
     return best
 
 
-_FOUND = pa.schema([("doc_id", pa.int64()), ("dh", pa.int64()), ("item_id", pa.int64()), ("words", pa.int64()), ("item_words", pa.int64())])
+_FOUND = pa.schema([("doc_id", pa.int64()), ("dh", pa.binary()), ("item_id", pa.int64()), ("words", pa.int64()), ("item_words", pa.int64())])
+
+
+def contaminated(table: pa.Table, min_words: int) -> pa.RecordBatch:
+    """The contaminated pairs among matches that are sorted by document and item."""
+    same = [pc.equal(table.column(c).slice(1), table.column(c).slice(0, table.num_rows - 1)).fill_null(False) for c in ("dh", "item_id")]
+    ids = table.column("doc_id").fill_null(common.NULL_ID).to_numpy()
+    new = np.ones(table.num_rows, bool)
+    new[1:] = (ids[1:] != ids[:-1]) | ~same[0].to_numpy(zero_copy_only=False) | ~same[1].to_numpy(zero_copy_only=False)
+    pair = np.cumsum(new)
+    along = table.column("at").to_numpy() - table.column("item_at").to_numpy()
+    # Alignments whose windows are too few to cover what is asked, as those of a phrase that many texts share, are left out at once.
+    order = np.lexsort((along, pair))
+    first = np.flatnonzero(np.concatenate([[True], (np.diff(pair[order]) != 0) | (np.diff(along[order]) != 0)]))
+    words = np.add.reduceat(table.column("size").to_numpy()[order], first)
+    enough = np.empty(len(order), bool)
+    enough[order] = np.repeat(words, np.diff(np.concatenate([first, [len(order)]]))) >= np.minimum(min_words, table.column("item_words").to_numpy())
+    table, pair = table.filter(pa.array(enough)), pair[enough]
+    pairs: dict[int, tuple[tuple, dict[tuple[int, int], set]]] = {}
+    names = ("doc_id", "dh", "item_id", "item_words", "at", "item_at", "size", "literal", "varied", "kinds", "item_values", "doc_values")
+    for k, d, c, i, n, at, item_at, size, literal, varied, kinds, x, y in zip(pair.tolist(), *(table.column(k).to_pylist() for k in names), strict=True):
+        pairs.setdefault(k, ((d, c, i, n), {}))[1].setdefault((at - item_at, 2 if literal else int(varied)), set()).add((at, size, kinds, x, y))
+    out = []
+    for (d, c, i, n), alignments in pairs.values():
+        best = 0
+        for place in {p for p, _ in alignments}:
+            plain, varied, own = (alignments.get((place, k), set()) for k in range(3))
+            best = max(best, consistent_run([(at, size, bytes(size), x, y) for at, size, _, x, y in own], 1 << 60))
+            # More windows also ask for more of the slots, so each selection counts for itself.
+            for some in (plain, plain | varied, plain | varied | own):
+                best = max(best, consistent_run(list(some), 1 << 60))
+        if best >= min(min_words, n):
+            out.append((d, c, i, best, n))
+    return pa.RecordBatch.from_pylist([dict(zip(_FOUND.names, r, strict=True)) for r in out], schema=_FOUND)
+
+
+def judge(min_words: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Matches sorted by document and item, a few pairs at a time."""
 
-
-def judge(min_words: int) -> Callable[[pa.Table], pa.Table]:
-    """Matches of one bucket of documents: the contaminated pairs."""
-
-    def run(table: pa.Table) -> pa.Table:
-        pairs: dict[tuple, dict[int, set]] = {}
-        names = ("doc_id", "dh", "item_id", "item_words", "at", "item_at", "size", "literal", "varied", "kinds", "item_values", "doc_values")
-        for d, c, i, n, at, item_at, size, literal, varied, kinds, x, y in zip(*(table.column(k).to_pylist() for k in names), strict=True):
-            pairs.setdefault((d, c, i, n), {}).setdefault((at - item_at, 2 if literal else int(varied)), set()).add((at, size, kinds, x, y))
-        out = []
-        for (d, c, i, n), alignments in pairs.items():
-            need = min(min_words, n)
-            best = 0
-            for place in {p for p, _ in alignments}:
-                plain, varied, own = (alignments.get((place, k), set()) for k in range(3))
-                best = max(best, consistent_run([(at, size, bytes(size), x, y) for at, size, _, x, y in own], 1 << 60))
-                # More windows also ask for more of the slots, so each selection counts for itself.
-                for some in (plain, plain | varied, plain | varied | own):
-                    best = max(best, consistent_run(list(some), 1 << 60))
-            if best >= need:
-                out.append((d, c, i, best, n))
-        return pa.Table.from_pylist([dict(zip(_FOUND.names, r, strict=True)) for r in out], schema=_FOUND)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            last = batch.num_rows - 1
+            pair = [batch.column(c)[last] for c in ("doc_id", "dh", "item_id")]
+            here = [pc.is_null(batch.column(c)) if v.as_py() is None else pc.fill_null(pc.equal(batch.column(c), v), False) for c, v in zip(("doc_id", "dh", "item_id"), pair, strict=True)]
+            begins = pc.index(pc.and_(pc.and_(*here[:2]), here[2]), True).as_py()
+            if begins:  # all that stands before the last pair is whole
+                yield contaminated(pa.Table.from_batches([*held, batch.slice(0, begins)]), min_words)
+                held = []
+            held.append(batch.slice(begins))
+        if held:
+            yield contaminated(pa.Table.from_batches(held), min_words)
 
     return run
 
 
 def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """doc_id, dh (crc32 of the text), item_id, words (of the document that consistent windows cover), item_words: one row per contaminated document and item."""
+    """doc_id, dh (sha256 of the text), item_id, words (of the document that consistent windows cover), item_words: one row per contaminated document and item."""
     spark = docs.sparkSession
-    kinds = "id long, dh long, hash long, at long, size long, literal boolean, varied boolean, words long, kinds binary, values binary"
-    n = common.shuffle_partitions(spark)
-    templates = common.checkpointed(items.select(F.col("item_id").cast("long").alias("id"), F.lit(0).cast("long").alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(None, None), kinds).distinct())
+    kinds = "id long, dh binary, hash long, at long, size long, literal boolean, varied boolean, words long, kinds binary, values binary"
+    templates = common.checkpointed(items.select(F.col("item_id").cast("long").alias("id"), F.lit(b"").alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(None, None), kinds).distinct())
     sizes = tuple(sorted((r["size"], r["literal"]) for r in templates.select("size", "literal").distinct().collect()))
     # The table has 2**TABLE_BITS bits however many windows there are; a fuller one only lets more through to the join.
     slots = templates.select(F.shiftrightunsigned("hash", 64 - TABLE_BITS).cast("int").alias("slot")).distinct().toArrow().column("slot").to_numpy()
     bits = np.zeros(1 << TABLE_BITS, bool)
     bits[slots.astype(np.int64)] = True
     shared = spark.sparkContext.broadcast(np.packbits(bits))
-    found = docs.select(F.col("doc_id").cast("long").alias("id"), F.crc32(F.coalesce("text", F.lit(""))).alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(sizes, lambda: np.unpackbits(shared.value).view(bool)), kinds)
+    found = docs.select(F.col("doc_id").cast("long").alias("id"), common.identity(F.col("text")).alias("dh"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(window_rows(sizes, lambda: np.unpackbits(shared.value).view(bool)), kinds)
     d, t = found.alias("d"), templates.alias("t")
     matched = d.join(t, (F.col("d.hash") == F.col("t.hash")) & (F.col("d.size") == F.col("t.size")) & (F.col("d.literal") == F.col("t.literal"))).select(
         F.col("d.id").alias("doc_id"),
@@ -284,8 +317,8 @@ def decontamination(docs: DataFrame, items: DataFrame, min_words: int = MIN_WORD
         F.col("t.values").alias("item_values"),
         F.col("d.values").alias("doc_values"),
     )
-    bucket = F.pmod(F.xxhash64("doc_id", "dh", "item_id"), F.lit(16 * n))
-    return matched.withColumn("bucket", bucket).groupBy("bucket").applyInArrow(judge(min_words), "doc_id long, dh long, item_id long, words long, item_words long")
+    pair = ("doc_id", "dh", "item_id")
+    return matched.repartition(*pair).sortWithinPartitions(*pair).mapInArrow(judge(min_words), "doc_id long, dh binary, item_id long, words long, item_words long")
 
 
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,10 +8,12 @@ and what is left is verified on the whole sets. Bands miss a pair at
 similarity 0.8 with probability 5e-6, less above.
 
 Buckets of a band are never expanded into pairs of rows. Every task first finds how its own
-members hang together and links each to the least, so a bucket gets one row per task; the
+members hang together and links them as a tree of degree three, so a bucket gets one row per task; the
 components of these links are what one task compares, or, above BLOCK classes, what a
 grid of tasks compares block by block, each returning one row per class: its number of links and
-its local root.
+a class that it hangs together with. In a component of over GIANT classes, which texts of one template may form though few of them are
+similar, only members of one bucket are compared, large buckets block by block, a pair in its first common band;
+so a class travels BANDS times at most per block that it meets, and a component's size squared costs nothing.
 
 Defined cases: words are `[^\\x20\\x09-\\x0D]+`, unchanged; a text of 1 to 4 words has one
 shingle; a text without words (null, empty) links to nothing and is its own class; rows
@@ -39,10 +41,12 @@ STEP = 24
 TOLERANCE = 1e-7
 #: Classes that one task compares with as many others.
 BLOCK = 512
+#: Classes of a component beyond which a class travels less by its bands than by the blocks of the component.
+GIANT = BLOCK * BANDS
 
 _PACKED = pa.schema([("bucket", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
 _IDS, _KEYS, _LINKS = 0, 1, 2
-_ID = np.dtype([("doc", "i8"), ("null", "u1"), ("dh", "u4"), ("class", "i8"), ("n", "u4")])
+_ID = np.dtype([("doc", "i8"), ("null", "u1"), ("dh", "V32"), ("class", "i8"), ("n", "u4")])
 _KEY = np.dtype([("key", "u8"), ("class", "i8")])
 _LINK = np.dtype([("a", "i8"), ("b", "i8")])
 _SEEDS = common.splitmix(np.arange(1, BANDS * ROWS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -89,8 +93,18 @@ def _packed(rows: np.ndarray, bucket: np.ndarray, kind: int) -> Iterator[pa.Reco
         yield pa.record_batch([pa.array(bucket[firsts].astype(np.int64)), pa.array([kind] * len(firsts), pa.int32()), pa.array([p.tobytes() for p in np.split(rows, cut)], pa.binary())], schema=_PACKED)
 
 
+def tree(label: np.ndarray) -> np.ndarray:
+    """The rows of each label as a binary tree in their order: the row above each, itself for the first. No row has many neighbours."""
+    order = np.argsort(label, kind="stable")
+    begins = np.flatnonzero(np.concatenate([[True], np.diff(label[order]) != 0])) if len(order) else order
+    place = np.arange(len(order)) - np.repeat(begins, np.diff(np.concatenate([begins, [len(order)]])))
+    above = np.empty(len(order), np.int64)
+    above[order] = order[np.arange(len(order)) - place + np.maximum(place - 1, 0) // 2]
+    return above
+
+
 def _forest(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of rows (key, class): a link of each class to the least class that it hangs together with, and one row per key with that class."""
+    """Of rows (key, class): the classes that hang together as a binary tree under the least, and one row per key with that least class."""
     if not len(rows):
         return np.zeros(0, _LINK), rows
     rows = rows[np.argsort(rows["key"], kind="stable")]
@@ -108,8 +122,10 @@ def _forest(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if (near == label).all():
             break
         label = near
-    links = np.empty(int((label != np.arange(len(classes))).sum()), _LINK)
-    links["a"], links["b"] = classes[label != np.arange(len(classes))], classes[label[label != np.arange(len(classes))]]
+    above = tree(label)
+    below = np.flatnonzero(above != np.arange(len(classes)))
+    links = np.empty(len(below), _LINK)
+    links["a"], links["b"] = classes[below], classes[above[below]]
     rows = rows[first]
     rows["class"] = classes[best]
     return links, rows
@@ -130,7 +146,7 @@ def sketch(buckets: int, n_words: int) -> Callable[[Iterator[pa.RecordBatch]], I
         keys: list[np.ndarray] = []
         for batch in batches:
             data, offsets = common.utf8(batch.column("text"))
-            did, dh = batch.column("did").to_numpy(), batch.column("dh").to_numpy()
+            did, dh = batch.column("did").to_numpy(), np.frombuffer(b"".join(batch.column("dh").to_pylist()), "V32")
             null = batch.column("doc_id").is_null().to_numpy(zero_copy_only=False)
             for a, b, part, at in common.chunks(data, offsets, 1 << 19):
                 starts, ends, woffsets = common.word_bounds(part, at)
@@ -166,7 +182,7 @@ def _read_ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             r = np.frombuffer(payload, _ID)
             empty = r["n"] == 0
             yield pa.record_batch(
-                [pa.array(r["doc"].copy(), mask=r["null"].astype(bool)), pa.array(r["doc"].copy()), pa.array(r["dh"].astype(np.int64)), pa.array(r["class"].copy(), mask=empty), pa.array(r["n"].astype(np.int64))],
+                [pa.array(r["doc"].copy(), mask=r["null"].astype(bool)), pa.array(r["doc"].copy()), pa.array([x.tobytes() for x in r["dh"]], pa.binary()), pa.array(r["class"].copy(), mask=empty), pa.array(r["n"].astype(np.int64))],
                 names=["doc_id", "did", "dh", "cls", "n"],
             )
 
@@ -186,7 +202,7 @@ def _read_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def components(links: DataFrame) -> DataFrame:
-    """node, root (least node) of each connected component; links: a, b. Least labels spread along links and jump along themselves; each round is checkpointed."""
+    """node, root (least node) of each connected component; links: a, b, few of a node. Least labels spread along links and jump along themselves; each round is checkpointed."""
     both = links.union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
     both = common.checkpointed(both)
     labels = common.checkpointed(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("root")))
@@ -194,7 +210,7 @@ def components(links: DataFrame) -> DataFrame:
         near = both.join(labels.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("near"))
         step = labels.join(near, "node", "left").select("node", F.col("root").alias("old"), F.least("root", F.coalesce("near", "root")).alias("root"))
         roots = labels.select(F.col("node").alias("root"), F.col("root").alias("far"))
-        new = step.join(roots, "root", "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root"))
+        new = common.attach(step, "root", roots, "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root"))
         new = common.checkpointed(new)
         if new.where("old <> root").isEmpty():
             return new.select("node", "root")
@@ -259,11 +275,11 @@ def overlaps(sets: list[np.ndarray], a: np.ndarray, b: np.ndarray, rows_a: np.nd
     return total[a, b].astype(np.int64)
 
 
-_FOUND = pa.schema([("cls", pa.int64()), ("links", pa.int64()), ("root", pa.int64())])
+_FOUND = pa.schema([("cls", pa.int64()), ("links", pa.int64()), ("above", pa.int64())])
 
 
-def compare_cell(cls: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], block: np.ndarray, cell: tuple[int, int], threshold: float, tolerance: float) -> tuple[np.ndarray, np.ndarray]:
-    """Links (weighted by copies) and local root of each class of one cell."""
+def compare_cell(cls: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], block: np.ndarray, cell: tuple[int, int], only: int, threshold: float, tolerance: float) -> tuple[np.ndarray, np.ndarray]:
+    """Links (weighted by copies) of each class of one cell, and the class above it in the tree of those that it hangs together with; only: the band that must be a pair's first common one, or -1."""
     share = Fraction(str(threshold))
     rows_a, rows_b = np.flatnonzero(block == cell[0]), np.flatnonzero(block == cell[1])
     offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets])])
@@ -272,12 +288,14 @@ def compare_cell(cls: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], bl
     sig_a, sig_b, key_a, key_b = sig[rows_a], sig[rows_b], keys[rows_a], keys[rows_b]
     sizes = np.diff(offsets)
     needed = needed_matches(threshold, tolerance)
-    links, label = np.zeros(len(cls), np.int64), np.arange(len(cls))
+    links, above = np.zeros(len(cls), np.int64), np.arange(len(cls))
     pairs_a, pairs_b = [], []
     for low in range(0, len(rows_a), 256):
         some = np.zeros((min(256, len(rows_a) - low), len(rows_b)), bool)
-        for band in range(BANDS):
+        for band in range(BANDS) if only < 0 else [only]:
             some |= key_a[low : low + 256, band][:, None] == key_b[:, band][None, :]
+        for band in range(only):
+            some &= key_a[low : low + 256, band][:, None] != key_b[:, band][None, :]
         a, b = np.nonzero(some)
         a += low
         if cell[0] == cell[1]:
@@ -295,40 +313,41 @@ def compare_cell(cls: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], bl
         a, b = a[real], b[real]
         np.add.at(links, a, copies[b])
         np.add.at(links, b, copies[a])
-        order = np.argsort(cls, kind="stable")  # labels are ranks, so the least label is the least class
-        rank = np.empty(len(cls), np.int64)
-        rank[order] = np.arange(len(cls))
-        label = rank.copy()
+        label = np.arange(len(cls))
         while True:
             before = label.copy()
             np.minimum.at(label, a, label[b])
             np.minimum.at(label, b, label[a])
-            label = np.minimum(label, label[order[label]])
+            label = label[label]
             if (label == before).all():
-                return links, cls[order[label]]
-    return links, cls[label]
+                break
+        above = tree(label)
+    return links, cls[above]
 
 
 def verify(threshold: float, tolerance: float) -> Callable[[pa.Table], pa.Table]:
     def run(table: pa.Table) -> pa.Table:
-        comp, low, high, block, cls, copies = (table.column(c).to_numpy() for c in ("comp", "low", "high", "block", "cls", "copies"))
+        comp, low, high, block, cls, copies, band = (table.column(c).to_numpy() for c in ("comp", "low", "high", "block", "cls", "copies", "band"))
         payload = table.column("grams")
-        order = np.lexsort((cls, high, low, comp))
-        key = np.stack([comp, low, high, cls], axis=1)[order]
+        order = np.lexsort((cls, high, low, band, comp))
+        key = np.stack([comp, band, low, high, cls], axis=1)[order]
         fresh = np.ones(len(order), bool)
         fresh[1:] = (key[1:] != key[:-1]).any(axis=1)  # a class may come from a repeated row
         order, key = order[fresh], key[fresh]
-        cut = np.flatnonzero((key[1:, :3] != key[:-1, :3]).any(axis=1)) + 1
+        cut = np.flatnonzero((key[1:, :4] != key[:-1, :4]).any(axis=1)) + 1
         out = []
         for rows in np.split(order, cut):
             sets = [np.frombuffer(payload[int(i)].as_py(), np.uint64) for i in rows]
-            links, root = compare_cell(cls[rows], copies[rows], sets, block[rows], (int(low[rows[0]]), int(high[rows[0]])), threshold, tolerance)
-            out.append(pa.table([pa.array(cls[rows]), pa.array(links), pa.array(root)], schema=_FOUND))
+            links, above = compare_cell(cls[rows], copies[rows], sets, block[rows], (int(low[rows[0]]), int(high[rows[0]])), int(band[rows[0]]), threshold, tolerance)
+            out.append(pa.table([pa.array(cls[rows]), pa.array(links), pa.array(above)], schema=_FOUND))
         return pa.concat_tables(out) if out else _FOUND.empty_table()
 
     return run
 
 
+_SETS = "comp long, size long, cls long, copies long, grams binary"
+
+
 def _grams(n_words: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -337,43 +356,62 @@ def _grams(n_words: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.Rec
                 starts, ends, woffsets = common.word_bounds(part, at)
                 grams, soffsets = common.shingles(common.word_hashes(part, starts, ends), woffsets, n_words)
                 made = [np.unique(grams[soffsets[i] : soffsets[i + 1]]).tobytes() for i in range(b - a)]
-                yield pa.record_batch([*(batch.column(c).slice(a, b - a) for c in ("comp", "blocks", "block", "cls", "copies")), pa.array(made, pa.binary())], names=["comp", "blocks", "block", "cls", "copies", "grams"])
+                yield pa.record_batch([*(batch.column(c).slice(a, b - a) for c in ("comp", "size", "cls", "copies")), pa.array(made, pa.binary())], names=["comp", "size", "cls", "copies", "grams"])
 
     return run
 
 
+def _bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Each set's bucket in each band."""
+    for batch in batches:
+        sets = [np.frombuffer(g, np.uint64) for g in batch.column("grams").to_pylist()]
+        for i in range(0, len(sets), 256):
+            some = sets[i : i + 256]
+            keys = band_keys(signatures(np.concatenate(some), np.concatenate([[0], np.cumsum([len(s) for s in some])])))
+            yield pa.record_batch([pa.array(np.repeat(batch.column("cls").to_numpy()[i : i + 256], BANDS)), pa.array(np.tile(np.arange(BANDS, dtype=np.int32), len(some))), pa.array(keys.ravel().view(np.int64))], names=["cls", "band", "key"])
+
+
+def _cells(members: DataFrame) -> DataFrame:
+    """members (group, band, size of the group, cls) in the cells of their group's blocks: a block meets every block, itself included, in the cell of the two."""
+    placed = members.withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("long")).withColumn("block", F.pmod(F.xxhash64("cls"), "blocks"))
+    spread = placed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    return spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).drop("other", "size")
+
+
 def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int = WORDS, tolerance: float = TOLERANCE) -> DataFrame:
     """doc_id, did, dh, class_id (least doc_id of the connected component), root (its least class hash, null without words), n_links (documents of at least the threshold, copies included), n_shingles."""
-    n = common.shuffle_partitions(docs.sparkSession)
+    n = common.parts(docs)
     rows = common.identified(docs)
     made = common.checkpointed(rows.mapInArrow(sketch(16 * n, n_words), "bucket long, kind int, payload binary"))
-    ids = made.where(F.col("kind") == _IDS).select("payload").mapInArrow(_read_ids, "doc_id long, did long, dh long, cls long, n long")
+    ids = made.where(F.col("kind") == _IDS).select("payload").mapInArrow(_read_ids, "doc_id long, did long, dh binary, cls long, n long")
     links = made.where(F.col("kind") != _IDS).repartition(n, F.when(F.col("kind") == _KEYS, F.col("bucket")).otherwise(F.xxhash64("payload"))).mapInArrow(_read_links, "a long, b long")
     classes = ids.where("cls is not null").groupBy("cls").agg(F.count(F.lit(1)).alias("copies"), F.min("doc_id").alias("least"), F.min(F.struct("did", "dh")).alias("first"))
 
     near = components(links)
     sizes = near.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
-    asked = (
-        near.join(sizes, "root")
-        .join(classes, near["node"] == classes["cls"])
-        .select("first.did", "first.dh", "cls", "copies", F.col("root").alias("comp"), F.ceil(F.col("size") / BLOCK).cast("long").alias("blocks"))
-        .withColumn("block", F.pmod(F.xxhash64("cls"), "blocks"))
-    )
-    sets = rows.select("did", "dh", "text").join(asked, ["did", "dh"]).select("comp", "blocks", "block", "cls", "copies", "text")
-    sets = sets.mapInArrow(_grams(n_words), "comp long, blocks long, block long, cls long, copies long, grams binary")
-    # A block meets every block, itself included, in the cell of the two.
-    cells = sets.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
-    cells = cells.select("comp", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "copies", "grams", "blocks")
+    sized = common.attach(near, "root", sizes)
+    asked = sized.join(classes, sized["node"] == classes["cls"]).select("first.did", "first.dh", "cls", "copies", F.col("root").alias("comp"), "size")
+
+    def sets_of(some: DataFrame) -> DataFrame:
+        found = rows.select("did", "dh", "text").join(some, ["did", "dh"]).select("comp", "size", "cls", "copies", "text")
+        return found.mapInArrow(_grams(n_words), _SETS)
+
+    cells = _cells(sets_of(asked.where(F.col("size") <= GIANT)).withColumn("band", F.lit(-1)))
+    if not sizes.where(F.col("size") > GIANT).isEmpty():
+        sets = common.checkpointed(sets_of(asked.where(F.col("size") > GIANT)))
+        buckets = sets.select("cls", "grams").mapInArrow(_bands, "cls long, band int, key long").select("cls", "band", F.xxhash64("band", "key").alias("comp"))
+        shared = buckets.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+        cells = cells.unionByName(_cells(common.attach(buckets, "comp", shared)).join(sets.select("cls", "copies", "grams"), "cls"))
     group = F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("comp"), F.lit(16 * n))).otherwise(F.xxhash64("comp", "low", "high"))
-    found = common.checkpointed(cells.withColumn("group", group).drop("blocks").groupBy("group").applyInArrow(verify(threshold, tolerance), "cls long, links long, root long"))
+    found = common.checkpointed(cells.withColumn("group", group).drop("blocks").groupBy("group").applyInArrow(verify(threshold, tolerance), "cls long, links long, above long"))
 
     linked = found.groupBy("cls").agg(F.sum("links").alias("links"))
-    final = components(found.where("cls <> root").select(F.col("cls").alias("a"), F.col("root").alias("b")))
+    final = components(found.where("cls <> above").select(F.col("cls").alias("a"), F.col("above").alias("b")))
     by_class = classes.join(linked, "cls", "left").join(final.withColumnRenamed("node", "cls"), "cls", "left")
     by_class = by_class.select("cls", "least", F.coalesce("root", "cls").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     heads = by_class.groupBy("root").agg(F.min("least").alias("class_id"))
-    by_class = by_class.join(heads, "root").select("cls", "root", "class_id", "n_links")
-    return ids.join(by_class, "cls", "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), "root", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
+    by_class = common.attach(by_class, "root", heads).select("cls", "root", "class_id", "n_links")
+    return common.attach(ids, "cls", by_class, "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), "root", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
 
 
 def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -38,6 +38,25 @@ def unpacked(payload: bytes, *kinds: str) -> list[np.ndarray]:
     return out
 
 
+def planes(numbers: np.ndarray) -> np.ndarray:
+    """The first bytes of all numbers, then the second ones: what is alike stands together, and the shuffle's compression finds it."""
+    return np.ascontiguousarray(numbers).view(np.uint8).reshape(len(numbers), -1).T.copy().ravel()
+
+
+def from_planes(flat: np.ndarray, kind: str) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(flat.reshape(size, -1).T).view(kind).ravel()
+
+
+def coded(keys: np.ndarray) -> np.ndarray:
+    """Sorted keys by their differences, whose high bytes are zeros."""
+    return planes(np.diff(keys, prepend=np.uint64(0)))
+
+
+def decoded(flat: np.ndarray) -> np.ndarray:
+    return np.cumsum(from_planes(flat, "u8"), dtype=np.uint64)
+
+
 def table(rows: Sequence[tuple[int, int, int, int, bytes]]) -> pa.Table:
     columns = zip(*rows, strict=True) if rows else ([] for _ in SCHEMA)
     return pa.table([pa.array(c, f.type) for c, f in zip(columns, SCHEMA, strict=True)], schema=SCHEMA)
@@ -52,7 +71,7 @@ def cuts(keys: np.ndarray, buckets: int) -> np.ndarray:
 def to_buckets(home: int, kind: int, buckets: int, keys: np.ndarray, *columns: np.ndarray) -> list[tuple[int, int, int, int, bytes]]:
     """Sorted keys and what goes with each, as one parcel for each bucket."""
     at = cuts(keys, buckets)
-    return [(b, home, kind, home, packed(*(c[at[b] : at[b + 1]] for c in (keys, *columns)))) for b in np.flatnonzero(np.diff(at)).tolist()]
+    return [(b, home, kind, home, packed(coded(keys[at[b] : at[b + 1]]), *(planes(c[at[b] : at[b + 1]]) for c in columns))) for b in np.flatnonzero(np.diff(at)).tolist()]
 
 
 def answers(rows: Sequence[tuple[int, bytes]], at: np.ndarray) -> np.ndarray:
@@ -67,7 +86,7 @@ Join = Callable[[np.ndarray, np.ndarray, list[np.ndarray]], np.ndarray]
 
 
 def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Joins the parcels of kind `asked` on their keys, KEYS at a time; other rows pass on to their homes.
+    """Joins the parcels of kind `asked` (keys and columns of `kinds`) on their keys, KEYS at a time; other rows pass on to their homes.
 
     join gets the rows' order by key, the first of each key in that order, and the columns, whose rows stand
     in the order of their homes; it returns an answer (one byte) for each row.
@@ -79,11 +98,13 @@ def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Ca
             own = batch.column("kind").to_numpy() == asked
             yield batch.filter(pa.array(~own))
             for r in batch.filter(pa.array(own)).to_pylist():
-                held.setdefault(r["place"], []).append((r["home"], unpacked(r["payload"], *kinds)))
+                keys, *columns = unpacked(r["payload"], *["u1"] * (len(kinds) + 1))
+                held.setdefault(r["place"], []).append((r["home"], [decoded(keys), *(from_planes(c, k) for c, k in zip(columns, kinds, strict=True))]))
         for place, parcels in held.items():
             parcels.sort(key=lambda p: p[0])
             replies = [np.zeros(len(p[0]), np.uint8) for _, p in parcels]
             total = sum(map(len, replies))
+            width = len(parcels[0][1])
             steps = max(1, total // KEYS)
             low, high = min(p[0][0] for _, p in parcels), max(p[0][-1] for _, p in parcels)
             edges = [int(low) + (int(high) - int(low) + 1) * k // steps for k in range(steps)]
@@ -92,7 +113,7 @@ def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Ca
                 parts = [(i, slice(b[k], b[k + 1])) for i, b in enumerate(bounds) if b[k + 1] > b[k]]
                 if not parts:
                     continue
-                columns = [np.concatenate([parcels[i][1][c][s] for i, s in parts]) for c in range(len(kinds))]
+                columns = [np.concatenate([parcels[i][1][c][s] for i, s in parts]) for c in range(width)]
                 order = np.argsort(columns[0], kind="stable")
                 keys = columns[0][order]
                 first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
@@ -127,8 +148,7 @@ def at_home(docs: DataFrame, homes: int) -> DataFrame:
 def counts_for(docs: DataFrame) -> tuple[int, int]:
     """Homes and buckets for docs, by their bytes and the session's tasks."""
     n = common.parts(docs, 4 * HOME_BYTES)
-    known = common.estimated_bytes(docs)
-    return max(3 * n, -(-known // HOME_BYTES) if known < 1 << 60 else 1), n
+    return max(3 * n, -(-common.known_bytes(docs) // HOME_BYTES)), n
 
 
 def of_kind(notes: pa.Table, kind: int) -> list[tuple[int, bytes]]:

@@ -343,9 +343,9 @@ def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, h
         return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(step, schema)
 
     entries = texts.groupBy("home").applyInArrow(send_entries(length, gram, n), parcels.PARCEL)
-    known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "u8", "i8", "u4", "u4"), order_entries(hot)), parcels.PARCEL)
+    known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "i8", "u4", "u4"), order_entries(hot)), parcels.PARCEL)
     different = parcels.dealt(home_step(known, send_different(length, gram, n)), n)
-    windows = parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "u8", "i8", "u4", "u4"), first_windows)
+    windows = parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "i8", "u4", "u4"), first_windows)
     settled = different.mapInArrow(order_different(length), parcels.PARCEL).mapInArrow(windows, parcels.PARCEL)
     return home_step(settled, remove(length), OUTPUT)
 

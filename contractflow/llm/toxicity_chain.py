@@ -77,12 +77,11 @@ def words_of(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndar
     """Hashes of the letter words, ASCII case folded, and of their stems (0: none): a column each; and their offsets by document."""
     data = _LOWER[data]
     starts, ends, woffsets = common.word_bounds(data, offsets, _NOT_WORD)
-    sums = common.prefix_sums(common.byte_symbols(data))
     out = np.zeros((len(starts), 1 + len(STEMS)), np.uint64)
-    out[:, 0] = common.range_hash(sums, starts, ends)
+    out[:, 0] = common.word_hashes(data, starts, ends)
     for j, size in enumerate(STEMS, 1):
         long = np.flatnonzero(ends - starts > size)
-        out[long, j] = common.splitmix(common.range_hash(sums, starts[long], starts[long] + size) + np.uint64(1))
+        out[long, j] = common.splitmix(common.word_hashes(data, starts[long], starts[long] + size) + np.uint64(1))
     return out, woffsets
 
 
