@@ -26,11 +26,11 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of each class with the least id (null ids last, then the least text checksum); texts without words all stay, rows that repeat id and text once."""
+    """The document of each class with the least id (null ids last, then the least sha256 of the text); texts without words all stay, rows that repeat id and text once."""
     found = jaccard_classes(docs)
     grouped = found.where("n_shingles > 0").groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("null"), "did", "dh")).alias("first"))
     kept = grouped.select("first.did", "first.dh").union(found.where("n_shingles = 0").select("did", "dh")).distinct()
-    keyed = docs.select(*COLUMNS).withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(common.NULL_ID)), "dh": F.crc32(F.coalesce("text", F.lit("")))})
+    keyed = common.row_identity(docs.select(*COLUMNS))
     rows = keyed.join(kept, ["did", "dh"], "left_semi")
     repeated = found.groupBy("did", "dh").count().where("count > 1").select("did", "dh")  # rows given twice, seldom any
     once = rows.join(repeated, ["did", "dh"], "left_semi").dropDuplicates(["did", "dh"])
@@ -41,7 +41,7 @@ def drop_repeated_spans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
     """All documents; one that loses words is left with the others, joined by one space, and its new n_chars."""
     rows = docs.select(*COLUMNS)
     changed = debruijn_dedup(rows).where(F.size("spans") > 0).select("did", "dh", "kept").groupBy("did", "dh").agg(F.first("kept").alias("kept"))
-    keyed = rows.withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(common.NULL_ID)), "dh": F.crc32(F.coalesce("text", F.lit("")))})
+    keyed = common.row_identity(rows)
     chars = F.when(F.col("kept").isNotNull(), F.length("kept").cast("long")).otherwise(F.col("n_chars"))
     return keyed.join(changed, ["did", "dh"], "left").select("doc_id", F.coalesce("kept", "text").alias("text"), "lang", "source", chars.alias("n_chars"))
 
@@ -51,7 +51,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     docs = docs.select(*COLUMNS)
     found = decontamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     found = found.select(F.coalesce("doc_id", F.lit(common.NULL_ID)).alias("did"), "dh").distinct()
-    keyed = docs.withColumns({"did": F.coalesce(F.col("doc_id").cast("long"), F.lit(common.NULL_ID)), "dh": F.crc32(F.coalesce("text", F.lit("")))})
+    keyed = common.row_identity(docs)
     return keyed.join(found, ["did", "dh"], "left_anti").select(*COLUMNS)
 
 
