@@ -1,12 +1,15 @@
 """Each operator against brute force, on small fixtures with nulls, empty texts, ties, repeated rows and extra columns."""
 
-import hashlib
+import random
 import re
 from collections import Counter
+from hashlib import sha256
 from zlib import crc32
 
 import duckdb
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 import pytest
 from pyspark.sql import functions as F
 
@@ -57,12 +60,18 @@ def empty(spark):
 
 
 def unique_rows(docs):
-    return sorted({(r["doc_id"], r["text"] or "") for r in docs.collect()}, key=lambda r: (r[0] is not None, r[0] or 0, crc32(r[1].encode())))
+    return sorted({(r["doc_id"], r["text"] or "") for r in docs.collect()}, key=lambda r: (r[0] is not None, r[0] or 0, dh_of(r[1])[:4]))
 
 
-def test_bytes_that_stand_earlier_go(docs, empty):
-    got = {(r["doc_id"], r["dh"]): r for r in prefix_free_dedup(docs).collect()}
-    assert prefix_free_dedup(docs).count() == docs.count()
+def dh_of(text):
+    return sha256((text or "").encode()).digest()
+
+
+@pytest.mark.parametrize("hot", [256, 1])
+def test_bytes_that_stand_earlier_go(docs, empty, hot):
+    found = prefix_free_dedup(docs, hot=hot).collect()
+    got = {(r["doc_id"], bytes(r["dh"])): r for r in found}
+    assert len(found) == docs.count()
     seen = set()
     for i, text in unique_rows(docs):
         b = text.encode()
@@ -71,7 +80,7 @@ def test_bytes_that_stand_earlier_go(docs, empty):
             if b[p : p + 100] in seen:
                 gone[p : p + 100] = b"\1" * 100
             seen.add(b[p : p + 100])
-        r = got[i, crc32(b)]
+        r = got[i, dh_of(text)]
         assert (r["n_bytes"], bytes(r["kept"])) == (len(b), bytes(c for c, g in zip(b, gone, strict=True) if not g)), i
         assert len(r["spans"]) == len(re.findall(rb"\x01+", bytes(gone)))
     assert prefix_free_dedup(empty).count() == 0
@@ -81,7 +90,7 @@ def test_repeated_word_windows_go(docs, empty):
     rows = unique_rows(docs)
     words = {r: WORD.findall(r[1]) for r in rows}
     count = Counter(tuple(w[p : p + 35]) for w in words.values() for p in range(len(w) - 34))
-    got = {(r["doc_id"], r["dh"]): r for r in debruijn_dedup(docs).collect()}
+    got = {(r["doc_id"], bytes(r["dh"])): r for r in debruijn_dedup(docs).collect()}
     removed = 0
     for r, w in words.items():
         gone = [False] * len(w)
@@ -89,14 +98,15 @@ def test_repeated_word_windows_go(docs, empty):
             if count[tuple(w[p : p + 35])] > 1:
                 gone[p : p + 35] = [True] * 35
         removed += sum(gone)
-        assert got[r[0], crc32(r[1].encode())]["kept"] == " ".join(x for x, g in zip(w, gone, strict=True) if not g)
+        assert got[r[0], dh_of(r[1])]["kept"] == " ".join(x for x, g in zip(w, gone, strict=True) if not g)
     assert removed > 500
     assert debruijn_dedup(empty).count() == 0
 
 
-@pytest.mark.parametrize("block", [512, 3])
-def test_jaccard_classes_and_links(docs, empty, block, monkeypatch):
+@pytest.mark.parametrize(("block", "giant"), [(512, 20480), (3, 20480), (3, 1)])
+def test_jaccard_classes_and_links(docs, empty, block, giant, monkeypatch):
     monkeypatch.setattr(jaccard_join, "BLOCK", block)
+    monkeypatch.setattr(jaccard_join, "GIANT", giant)  # 1: every component is compared band by band
     rows = [(r["doc_id"], r["text"] or "") for r in docs.collect()]
     sets = []
     for _, text in rows:
@@ -112,8 +122,8 @@ def test_jaccard_classes_and_links(docs, empty, block, monkeypatch):
                 root[k] = i
                 stack += near[k]
     ids = {i: min((rows[k][0] for k in root if root[k] == root[i] and rows[k][0] is not None), default=None) for i in root}
-    want = Counter((rows[i][0], crc32(rows[i][1].encode()), ids[i] if sets[i] else rows[i][0], len(near[i])) for i in root)
-    got = Counter((r["doc_id"], r["dh"], r["class_id"], r["n_links"]) for r in jaccard_join.jaccard_classes(docs).collect())
+    want = Counter((rows[i][0], dh_of(rows[i][1]), ids[i] if sets[i] else rows[i][0], len(near[i])) for i in root)
+    got = Counter((r["doc_id"], bytes(r["dh"]), r["class_id"], r["n_links"]) for r in jaccard_join.jaccard_classes(docs).collect())
     assert got == want
     assert jaccard_join.jaccard_classes(empty).count() == 0
 
@@ -145,6 +155,14 @@ def test_pieces_hold_every_token_once(docs, texts, empty):
     assert bin_packing(empty).count() == 0
 
 
+def test_word_tokens_are_the_tokenizers_for_any_text():
+    coder, rng = tokens(tokenizer_path()), random.Random(3)
+    pools = [[chr(i) for i in range(256)], list(" .,'\n_-ab1é²\x1c\x1f\x85\xa0"), [chr(rng.choice([rng.randrange(32, 0x3000), rng.randrange(0x3000, 0xD800), rng.randrange(0xE000, 0x1FFFF)])) for _ in range(400)] + list(" .,a")]
+    for pool in pools:
+        for text in ("".join(rng.choices(pool, k=rng.randrange(1, 14))) for _ in range(2000)):
+            assert np.frombuffer(coder.encode(text), coder.kind).tolist() == coder.tokenizer.encode(text, add_special_tokens=False).ids, repr(text)
+
+
 @pytest.mark.parametrize("text", ["It's 3.5, don't... <|endoftext|> A,.b _,x", "Ünïcode ΑΣ. İx ﬁ", "a  b\n\nc\t d,e.f", "x\x1cy\x85z\xa0w", ",", ". ."])
 def test_word_tokens_are_the_tokenizers(text):
     coder = tokens(tokenizer_path())
@@ -168,6 +186,94 @@ def test_subset_sums_are_best():
     assert all(sum(p[2] for p in w) == 128 for w in windows[: sum(sizes) // 128])
 
 
+def test_windows_are_filled_as_well_as_whole_rests_can():
+    rng = np.random.default_rng(4)
+    sizes = [int(x) for x in rng.integers(30, 100, 60) * 2]
+    left = Counter((i, s) for i, s in enumerate(sizes))
+    for window in fill(sizes, 255):
+        if any(start or length != sizes[item] for item, start, length in window[:-1]) or sum(p[2] for p in window) < 255:
+            break  # from here on rests have been cut
+        lead, *others = window
+        assert lead[2] == max(s for _, s in left)  # the longest opens the window
+        left -= Counter([(lead[0], lead[2])])
+        best = {0}
+        for _, s in left:
+            best |= {b + s for b in best if b + s <= 255 - lead[2]}
+        whole = [p for p in others if p[2] == sizes[p[0]]]
+        assert sum(p[2] for p in whole) == max(best)  # even sizes never fill an odd window, so the last piece is a cut one
+        left -= Counter((p[0], p[2]) for p in whole)
+        for item, _, length in others:
+            if length != sizes[item]:
+                left -= Counter([(item, sizes[item])])
+                left[item, sizes[item] - length] += 1
+        break
+
+
+def test_texts_of_equal_sums_stay_apart(spark):
+    """Words that a polynomial modulo 2**64 cannot tell apart, and texts of one crc32 without an id."""
+    one = "".join("ab"[i.bit_count() % 2] for i in range(1024))
+    other = one.translate(str.maketrans("ab", "ba"))
+    rest = " ".join(f"w{i}" for i in range(34))
+    docs = spark.createDataFrame([(1, f"{one} {rest}"), (2, f"{other} {rest}")], "doc_id long, text string")
+    assert all(not r["spans"] for r in debruijn_dedup(docs).collect())
+    passage = " ".join(f"p{i}" for i in range(40))
+    seen, pair = {}, None
+    for i in range(400_000):
+        text = f"{'x ' * (i % 4)}{i} {passage}"
+        if (before := seen.setdefault(crc32(text.encode()), text)) != text:
+            pair = (before, text)
+            break
+    pair = pair or (f"1 {passage}", f"x 2 {passage}")
+    docs = spark.createDataFrame([(None, t) for t in pair], "doc_id long, text string")
+    got = debruijn_dedup(docs).collect()
+    assert sorted(r["kept"] for r in got) == sorted(t[: t.index(" p0")] for t in pair)
+
+
+def test_paths_survive_colliding_hashes(texts, monkeypatch):
+    """With hashes of a few bits most paths do not agree, and their windows are compared by themselves."""
+    from contractflow.llm import debruijn_dedup as op8
+    from contractflow.llm import parcels
+
+    def weak(data, starts, ends):
+        sizes = (ends - starts).astype(np.uint64)
+        return common.splitmix(np.minimum(sizes, np.uint64(3)) + data[starts].astype(np.uint64) % np.uint64(2))
+
+    monkeypatch.setattr(common, "word_hashes", weak)
+    rows = [(i, t) for i, t in texts.items() if t]
+    homes, n = 3, 2
+    tables = {}
+    for h in range(homes):
+        some = [r for r in rows if r[0] % homes == h]
+        ids = pa.array([r[0] for r in some])
+        tables[h] = pa.table([pa.array([h] * len(some)), ids, ids, pa.array([dh_of(r[1]) for r in some]), pa.array([r[1].encode() for r in some])], names=["home", "doc_id", "did", "dh", "text"])
+
+    def at_buckets(sent, ask, tell, kinds, join):
+        made = []
+        for b in range(n):
+            rows = pa.concat_tables(sent).filter(pc.equal(pa.concat_tables(sent).column("place"), b))
+            made += list(parcels.joined_on_key(ask, tell, kinds, join)(iter(rows.to_batches())))
+        return pa.Table.from_batches(made, parcels.SCHEMA)
+
+    def at_homes(step, notes):
+        return [step(t, notes.filter(pc.equal(notes.column("home"), h))) for h, t in tables.items()]
+
+    notes = at_buckets([op8.send_edges(35, n)(t) for t in tables.values()], op8._EDGES, op8._MANY, ("u1",), op8.stand_twice)
+    notes = at_buckets(at_homes(op8.send_neighbours(35, n), notes), op8._NEXT, op8._SINGLE, ("u4", "u1", "u4", "u1"), op8.do_not_branch)
+    notes = at_buckets(at_homes(op8.send_paths(35, n), notes), op8._PATHS, op8._AGREED, ("u8", "u8", "u1"), op8.agree)
+    asked = at_homes(op8.send_windows(35, n), notes)
+    assert any(op8._WINDOWS in t.column("kind").to_pylist() for t in asked)
+    notes = at_buckets(asked, op8._WINDOWS, op8._FOUND, ("u8", "u1"), op8.stand_twice_whole)
+    got = {r["doc_id"]: r["kept"] for t in at_homes(op8.remove(35, n), notes) for r in t.to_pylist()}
+    words = {i: WORD.findall(t) for i, t in rows}
+    count = Counter(tuple(w[p : p + 35]) for w in words.values() for p in range(len(w) - 34))
+    for i, w in words.items():
+        gone = [False] * len(w)
+        for p in range(len(w) - 34):
+            if count[tuple(w[p : p + 35])] > 1:
+                gone[p : p + 35] = [True] * 35
+        assert got[i] == " ".join(x for x, g in zip(w, gone, strict=True) if not g)
+
+
 def test_templates_catch_other_numbers_and_names(spark, empty):
     item = "A train travels 120 km in 2 hours and the driver called Anna Miller stops at the old bridge for 15 minutes before it goes on"
     other = item.replace("120", "300").replace("Anna", "Berta")
