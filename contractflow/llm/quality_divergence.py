@@ -1,17 +1,20 @@
 """Operator 3: quality rules by divergence from language references, in DataFrame functions only.
 
-Two histograms of a document, over character classes and over its language's common words, are compared
-with those of all documents of the language by the Jensen-Shannon distance (base 2, so at most 1).
-A distance counts only above a minimum length: MIN_CHARS characters, MIN_HITS common words.
+Two histograms of a document are compared with those of all documents of the language by the Jensen-Shannon distance (base 2, so at
+most 1): one over character classes, and one over the language's common words and all others. A distance counts only above a
+minimum length of the document: MIN_CHARS characters, MIN_TOKENS words. It is too large beyond a cut that the language's own documents
+set: the third quartile of those that the base rules keep and the guard lets count, and FENCE times the distance of the quartiles more, but
+never below MIN_DISTANCES. Quartiles are read from a histogram of STEPS steps, so they are the same however the rows are dealt. A language with fewer than MIN_DOCS
+such documents has no cut.
 
-Common words are the COMMON most frequent words of at most SHORT characters of a language, case
-folded, counted over all documents; ties go to the first by spelling.
+Here words are what stands between white space and ASCII punctuation, in lower case. Common words are the COMMON most frequent ones of at most SHORT
+characters of a language, counted over all documents; ties go to the first by spelling.
 
 Base rules come first: fewer than MIN_WORDS words, or more than half the words in repeated windows of three.
 
-Defined cases: a null text has no word and fails; a null lang is a language of its own; a
+Defined cases: a null text has no word and fails; a null lang is a language of its own, and so is an empty one; a
 language whose documents have no common word gives word distance 0; rows that repeat an id are each judged; other columns are ignored.
-More than MAX_LANGUAGES languages raise an error, as their references are literals of the plan.
+More than MAX_LANGUAGES languages raise an error, as their references are broadcast.
 """
 
 from __future__ import annotations
@@ -22,12 +25,16 @@ from pyspark.sql import functions as F
 from contractflow.llm import common
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
-SHORT, COMMON = 4, 24
-MIN_CHARS, MIN_HITS = 200, 30
-MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.29, 0.65
+SHORT, COMMON = 8, 24
+MIN_CHARS, MIN_TOKENS = 200, 100
+FENCE, STEPS, MIN_DOCS = 2.5, 1000, 20
+#: Distances of characters and of words that lists, tables and short texts may well have.
+MIN_DISTANCES = {"char": 0.29, "word": 0.35}
 MAX_LANGUAGES = 1024
+#: Bytes of a small table's files for each task; such a table often is one file that only one task can read.
+TASK_BYTES = 4 << 20
 _BREAK = r"[\x20\x09-\x0D]+"
-_CODES = "abcdefghijklmnopqrstuvwx"
+_MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 CLASSES = ("lower_space", "upper", "digit", "break", "mark", "symbol", "other")
 
 
@@ -51,25 +58,43 @@ def _words(text: Column) -> Column:
     return F.array_remove(F.split(text, _BREAK), "")
 
 
-def _short(words: Column) -> Column:
-    return F.transform(F.filter(words, lambda w: F.length(w) <= SHORT), F.lower)
+def _tokens(text: Column) -> Column:
+    """The text's lower-case words, two spaces between them and one at either end."""
+    flat = F.regexp_replace(F.lower(F.translate(text, _MARKS, " " * len(_MARKS))), _BREAK, "  ")
+    flat = F.regexp_replace(flat, "^ +| +$", "")
+    return F.when(flat == "", F.lit("")).otherwise(F.concat(F.lit(" "), flat, F.lit(" ")))
 
 
 def common_words(docs: DataFrame) -> DataFrame:
-    """lang ('' for null), words: the COMMON words of each language, most frequent first."""
-    rows = docs.select(F.coalesce("lang", F.lit("")).alias("lang"), F.explode(_short(_words(F.coalesce("text", F.lit(""))))).alias("word"))
+    """lang, reference: the COMMON most frequent words of each language, most frequent first."""
+    words = F.split(F.trim(_tokens(F.coalesce("text", F.lit("")))), "  ")
+    rows = docs.select("lang", F.explode(words).alias("word")).where((F.col("word") != "") & (F.length("word") <= SHORT))
     counts = rows.groupBy("lang", "word").count()
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("count"), "word"))
     top = counts.withColumn("place", place).where(F.col("place") <= COMMON)
-    return top.groupBy("lang").agg(F.transform(F.sort_array(F.collect_list(F.struct("place", "word"))), lambda x: x["word"]).alias("words"))
+    return top.groupBy("lang").agg(F.transform(F.sort_array(F.collect_list(F.struct("place", "word"))), lambda x: x["word"]).alias("reference"))
 
 
-def measured(docs: DataFrame, references: dict[str, list[str]]) -> DataFrame:
+def _known(languages: DataFrame) -> DataFrame:
+    """A table of one row per language, small enough to broadcast."""
+    languages = common.checkpointed(languages)
+    if languages.count() > MAX_LANGUAGES:
+        raise ValueError(f"more than {MAX_LANGUAGES} languages")
+    return F.broadcast(languages.withColumnRenamed("lang", "own_lang"))
+
+
+def _of_language(rows: DataFrame, languages: DataFrame) -> DataFrame:
+    return rows.join(_known(languages), F.col("lang").eqNullSafe(F.col("own_lang")), "left").drop("own_lang")
+
+
+def measured(docs: DataFrame) -> DataFrame:
     """Counts and both histograms of every row."""
     text = F.coalesce("text", F.lit(""))
-    rows = docs.select(
+    rows = _of_language(docs.select("doc_id", "text", "lang"), common_words(docs)).select(
         F.col("doc_id").cast("long").alias("doc_id"),
-        F.coalesce("lang", F.lit("")).alias("lang"),
+        "lang",
+        "reference",
+        _tokens(text).alias("tokens"),
         _words(text).alias("words"),
         F.length(text).alias("chars"),
         F.length(F.regexp_replace(text, _BREAK, "")).cast("long").alias("word_chars"),
@@ -92,13 +117,14 @@ def measured(docs: DataFrame, references: dict[str, list[str]]) -> DataFrame:
         F.lit(0).cast("long"),
         lambda total, i: total + F.least(F.lit(3), F.coalesce(F.get("starts", i + 1) - F.get("starts", i), F.lit(3))),
     )
-    if references:
-        reference = F.element_at(F.create_map(*(x for lang, words in references.items() for x in (F.lit(lang), F.array(*map(F.lit, words))))), F.col("lang"))
-    else:
-        reference = F.array().cast("array<string>")
-    rows = rows.withColumn("reference", F.coalesce(reference, F.array().cast("array<string>")))
-    hits = F.filter(_short(F.col("words")), lambda w: F.array_contains("reference", w))
-    rows = rows.withColumn("hits", F.array_join(F.transform(hits, lambda w: F.substring(F.lit(_CODES), F.array_position("reference", w).cast("int"), F.lit(1))), ""))
+    n_tokens = F.when(F.col("tokens") == "", F.lit(0)).otherwise((F.length("tokens") - F.length(F.replace("tokens", F.lit("  "), F.lit("")))) / 2 + 1)
+
+    def count_of(k: int) -> Column:
+        word = F.get("reference", F.lit(k))
+        spaced = F.concat(F.lit(" "), word, F.lit(" "))
+        return F.coalesce((F.length("tokens") - F.length(F.replace("tokens", spaced, F.lit("")))) / F.length(spaced), F.lit(0.0))
+
+    rows = rows.withColumn("hits", F.array(*(count_of(k) for k in range(COMMON))))
 
     def in_odd(pattern: str) -> Column:
         return F.length("odd") - F.length(F.regexp_replace("odd", pattern, ""))
@@ -114,32 +140,49 @@ def measured(docs: DataFrame, references: dict[str, list[str]]) -> DataFrame:
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.coalesce(F.when(F.col("starts").isNotNull(), covered), F.lit(0)).cast("long").alias("n_repeat_words"),
         F.array(*(c.cast("double") for c in classes)).alias("classes"),
-        F.array(*((F.length("hits") - F.length(F.replace("hits", F.lit(c), F.lit("")))).cast("double") for c in _CODES)).alias("words"),
+        F.array_append("hits", n_tokens.cast("double") - _array_sum(F.col("hits"))).alias("words"),
     )
 
 
+def _cut(distance: Column, counts: Column, floor: float, name: str, rows: DataFrame) -> DataFrame:
+    """lang, name: the distance beyond which a document is odd, from those that count."""
+    steps = rows.where(counts).groupBy("lang", F.floor(distance * STEPS).alias("step")).count()
+    by = Window.partitionBy("lang")
+    steps = steps.withColumns({"below": F.sum("count").over(by.orderBy("step")), "n": F.sum("count").over(by)})
+    low, high = (F.min(F.when(4 * F.col("below") >= q * F.col("n"), F.col("step"))) for q in (1, 3))
+    found = steps.groupBy("lang").agg(F.first("n").alias("n"), low.alias("low"), high.alias("high")).where(F.col("n") >= MIN_DOCS)
+    return found.select("lang", F.greatest((F.col("high") + FENCE * (F.col("high") - F.col("low"))) / STEPS, F.lit(floor)).alias(name))
+
+
 def quality_divergence(docs: DataFrame) -> DataFrame:
     """doc_id, lang, counts, base_failed, char_distance, word_distance, kept of every row."""
-    found = common_words(docs).limit(MAX_LANGUAGES + 1).collect()
-    if len(found) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
-    rows = common.checkpointed(measured(docs, {r["lang"]: r["words"] for r in sorted(found)}))
-    sums = [F.sum(F.get("classes", F.lit(i))).alias(f"c{i}") for i in range(len(CLASSES))] + [F.sum(F.get("words", F.lit(i))).alias(f"w{i}") for i in range(COMMON)]
-    totals = rows.groupBy("lang").agg(*sums).limit(MAX_LANGUAGES + 1).collect()
-
-    def reference(prefix: str, n: int) -> Column:
-        pairs = [x for r in sorted(totals) for x in (F.lit(r["lang"]), F.array(*(F.lit(float(r[f"{prefix}{i}"])) for i in range(n))))]
-        return F.element_at(F.create_map(*pairs), F.col("lang")) if pairs else F.array(*[F.lit(0.0)] * n)
-
-    rows = rows.withColumns({"class_reference": reference("c", len(CLASSES)), "word_reference": reference("w", COMMON)})
-    rows = rows.withColumns({"char_distance": jensen_shannon(F.col("classes"), F.col("class_reference")), "word_distance": jensen_shannon(F.col("words"), F.col("word_reference"))})
-    failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    odd_chars = (_array_sum(F.col("classes")) >= MIN_CHARS) & (F.col("char_distance") > MAX_CHAR_DISTANCE)
-    odd_words = (_array_sum(F.col("words")) >= MIN_HITS) & (F.col("word_distance") > MAX_WORD_DISTANCE)
-    return rows.select(
-        "doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), "char_distance", "word_distance", (~failed & ~odd_chars & ~odd_words).alias("kept")
+    tasks = docs.sparkSession.sparkContext.defaultParallelism
+    if 0 < common.known_bytes(docs) < tasks * TASK_BYTES:
+        docs = docs.repartition(tasks)
+    rows = common.checkpointed(measured(docs))
+    sums = rows.groupBy("lang").agg(
+        F.array(*(F.sum(F.get("classes", F.lit(i))) for i in range(len(CLASSES)))).alias("class_reference"),
+        F.array(*(F.sum(F.get("words", F.lit(i))) for i in range(COMMON + 1))).alias("word_reference"),
+    )
+    n = F.col("n_words")
+    failed = (n < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * n)
+    hits = _array_sum(F.slice("word_reference", 1, COMMON))
+    rows = _of_language(rows, sums).withColumns(
+        {
+            "base_failed": failed,
+            "char_distance": jensen_shannon(F.col("classes"), F.col("class_reference")),
+            "word_distance": F.when(hits > 0, jensen_shannon(F.col("words"), F.col("word_reference"))).otherwise(F.lit(0.0)),
+            "char_counts": _array_sum(F.col("classes")) >= MIN_CHARS,
+            "word_counts": _array_sum(F.col("words")) >= MIN_TOKENS,
+        }
     )
+    rows = common.checkpointed(rows.drop("classes", "words", "class_reference", "word_reference"))
+    for kind in ("char", "word"):
+        rows = _of_language(rows, _cut(F.col(f"{kind}_distance"), ~F.col("base_failed") & F.col(f"{kind}_counts"), MIN_DISTANCES[kind], f"{kind}_cut", rows))
+    odd = [F.col(f"{kind}_counts") & F.coalesce(F.col(f"{kind}_distance") > F.col(f"{kind}_cut"), F.lit(False)) for kind in ("char", "word")]
+    return rows.select("doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "char_distance", "word_distance", (~F.col("base_failed") & ~odd[0] & ~odd[1]).alias("kept"), "char_cut", "word_cut")
 
 
 def op3_quality_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_divergence(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("lang")
+    found = quality_divergence(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("lang", "char_cut", "word_cut")
+    return found.withColumns({c: F.round(c, 6) for c in ("char_distance", "word_distance")})

@@ -12,6 +12,7 @@ from contractflow.llm.debruijn_dedup import op8_debruijn_dedup
 from contractflow.llm.decontamination import op5_decontamination
 from contractflow.llm.jaccard_join import op1_jaccard_join
 from contractflow.llm.language_id import op2_language_id
+from contractflow.llm.oracles import OP1_SQL, OP3_SQL, OP7_SQL, OP8_SQL
 from contractflow.llm.prefix_free_dedup import op7_prefix_free_dedup
 from contractflow.llm.pseudo_likelihood import op6_pseudo_likelihood
 from contractflow.llm.quality_divergence import op3_quality_divergence
@@ -31,4 +32,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_chat_format": OP10_SQL}
+    return {"op1_jaccard_join": OP1_SQL, "op3_quality_divergence": OP3_SQL, "op7_prefix_free_dedup": OP7_SQL, "op8_debruijn_dedup": OP8_SQL, "op10_chat_format": OP10_SQL}
