@@ -148,7 +148,7 @@ def at_home(docs: DataFrame, homes: int) -> DataFrame:
 def counts_for(docs: DataFrame) -> tuple[int, int]:
     """Homes and buckets for docs, by their bytes and the session's tasks."""
     n = common.parts(docs, 4 * HOME_BYTES)
-    return max(3 * n, -(-common.known_bytes(docs) // HOME_BYTES)), n
+    return max(n, -(-common.known_bytes(docs) // HOME_BYTES)), n
 
 
 def of_kind(notes: pa.Table, kind: int) -> list[tuple[int, bytes]]:

@@ -11,7 +11,8 @@ in the buckets of their triggers (parcels.py):
    parse from there on) are each put in order, with the lengths that neighbours share. The pair of ranks is the place of a window in the order of
    the corpus: equal windows are neighbours, and all but the least are settled.
    The order needs no more of the parse than LENGTH bytes, so it is had by one sort of these bytes, not by doubling ranks.
-3. hot triggers, with more than HOT entries: their windows are dealt one by one, by their own digests of 128 bits, to all buckets.
+3. hot triggers, with more than HOT entries, or more than HOT_AT_HOME in one home: their windows are dealt one by one, by their own digests
+   of 128 bits, to all buckets. A home sends a bucket at most HOT_AT_HOME entries of one trigger.
 4. the settled windows of a document are joined into maximal runs, and these are removed.
 
 Defined cases: a null text is empty; texts under LENGTH bytes keep all; a null doc_id
@@ -36,6 +37,7 @@ LENGTH = 100
 GRAM = 32
 #: Entries of a trigger that are ordered in one task; windows of triggers with more are dealt by themselves.
 HOT = 256
+HOT_AT_HOME = 32
 CHUNK = 1 << 20
 
 _ENTRIES, _SAID, _PARSE, _SPANS, _DIFFERENT, _WINDOWS, _EARLIER, _OWN = range(8)
@@ -102,7 +104,7 @@ def document_keys(rows: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return rows.column("did").to_numpy(), np.array([int.from_bytes(d[:4], "big") for d in rows.column("dh").to_pylist()], np.uint32)
 
 
-def send_entries(length: int, gram: int, buckets: int) -> Callable[[pa.Table], pa.Table]:
+def send_entries(length: int, gram: int, buckets: int, hot_at_home: int) -> Callable[[pa.Table], pa.Table]:
     def run(texts: pa.Table) -> pa.Table:
         home = texts.column("home")[0].as_py()
         rows, _ = parcels.distinct_documents(texts)
@@ -115,11 +117,17 @@ def send_entries(length: int, gram: int, buckets: int) -> Callable[[pa.Table], p
         least, again = order[new], order[~new]
         _, low, high = parcels.merged(row[again], start[again], start[again] + count[again] + (length - 1))
         did, dh = document_keys(rows)
-        # What orders the places of a home: their documents are in order, and so are their bytes.
-        sent = parcels.to_buckets(home, _ENTRIES, buckets, trigger[least], digest[least], did[row[least]], dh[row[least]], (start - offsets[row])[least].astype(np.uint32))
+        # Of a trigger that is hot here, the first entry tells its bucket so.
+        begins = np.flatnonzero(new_of(trigger[least]))
+        size = np.diff(np.concatenate([begins, [len(least)]]))
+        hot = np.repeat(size > hot_at_home, size)
+        asks = ~hot
+        asks[begins] = True
+        some = least[asks]
+        sent = parcels.to_buckets(home, _ENTRIES, buckets, trigger[some], digest[some], did[row[some]], dh[row[some]], (start - offsets[row])[some].astype(np.uint32), hot[asks].astype(np.uint8))
         notes = [
             parcels.to_home_rows(home, _SPANS, buckets, low, high),
-            parcels.to_home_rows(home, _PARSE, buckets, parcels.cuts(trigger[least], buckets), start[least], count[least].astype(np.uint16), left[least].astype(np.uint16)),
+            parcels.to_home_rows(home, _PARSE, buckets, parcels.cuts(trigger[some], buckets), asks, hot, *(parcels.planes(x) for x in (start[least], count[least].astype(np.uint16), left[least].astype(np.uint16)))),
         ]
         return parcels.table([*sent, *notes])
 
@@ -128,12 +136,14 @@ def send_entries(length: int, gram: int, buckets: int) -> Callable[[pa.Table], p
 
 def order_entries(hot: int) -> parcels.Join:
     def join(_: np.ndarray, __: np.ndarray, columns: list[np.ndarray]) -> np.ndarray:
-        trigger, digest, did, dh, start = columns
+        trigger, digest, did, dh, start, hot_there = columns
         order = np.lexsort((start, dh, did, digest, trigger))
         t, d = trigger[order], digest[order]
         new_entry, new_trigger = new_of(t, d), new_of(t)
-        entries = np.add.reduceat(new_entry.astype(np.int64), np.flatnonzero(new_trigger))[np.cumsum(new_trigger) - 1]
-        said = np.where(~new_entry, _EARLIER_ENTRY, np.where(entries == 1, 0, np.where(entries > hot, _IS_HOT, _DIFFERS))).astype(np.uint8)
+        begins, of_trigger = np.flatnonzero(new_trigger), np.cumsum(new_trigger) - 1
+        entries = np.add.reduceat(new_entry.astype(np.int64), begins)[of_trigger]
+        is_hot = (entries > hot) | (np.maximum.reduceat(hot_there[order], begins)[of_trigger] > 0)
+        said = np.where(~new_entry, _EARLIER_ENTRY, np.where(is_hot, _IS_HOT, np.where(entries == 1, 0, _DIFFERS))).astype(np.uint8)
         out = np.empty(len(order), np.uint8)
         out[order] = said
         return out
@@ -161,9 +171,11 @@ def send_different(length: int, gram: int, buckets: int) -> Callable[[pa.Table,
         if not known or not texts.num_rows:
             return parcels.table([])
         home = texts.column("home")[0].as_py()
-        at, start, count, left = parcels.unpacked(known[0][1], "i8", "i8", "u2", "u2")
-        count, left = count.astype(np.int64), left.astype(np.int64)
-        said = parcels.answers(parcels.of_kind(notes, _SAID), at)
+        at, asks, hot, *flat = parcels.unpacked(known[0][1], "i8", "?", "?", "u1", "u1", "u1")
+        start, count, left = (parcels.from_planes(x, k).astype(np.int64) for x, k in zip(flat, ("i8", "u2", "u2"), strict=True))
+        said = np.zeros(len(asks), np.uint8)
+        said[asks] = parcels.answers(parcels.of_kind(notes, _SAID), at)
+        said[hot] = _IS_HOT
         out = [(home % buckets, home, _SPANS, home, p) for _, p in parcels.of_kind(notes, _SPANS)]
         gone = said == _EARLIER_ENTRY
         out.append(parcels.to_home_rows(home, _SPANS, buckets, start[gone], (start + count)[gone] + (length - 1)))
@@ -342,8 +354,8 @@ def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, h
     def home_step(notes: DataFrame, step: Callable[[pa.Table, pa.Table], pa.Table], schema: str = parcels.PARCEL) -> DataFrame:
         return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(step, schema)
 
-    entries = texts.groupBy("home").applyInArrow(send_entries(length, gram, n), parcels.PARCEL)
-    known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "i8", "u4", "u4"), order_entries(hot)), parcels.PARCEL)
+    entries = texts.groupBy("home").applyInArrow(send_entries(length, gram, n, min(hot, HOT_AT_HOME)), parcels.PARCEL)
+    known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "i8", "u4", "u4", "u1"), order_entries(hot)), parcels.PARCEL)
     different = parcels.dealt(home_step(known, send_different(length, gram, n)), n)
     windows = parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "i8", "u4", "u4"), first_windows)
     settled = different.mapInArrow(order_different(length), parcels.PARCEL).mapInArrow(windows, parcels.PARCEL)
