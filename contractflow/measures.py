@@ -34,41 +34,66 @@ def shuffle_phases(df: DataFrame) -> int:
     return deepest(df._jdf.queryExecution().executedPlan())
 
 
-def traffic(df: DataFrame, executors: int = 1) -> dict[str, int]:
-    """Runs df; uncompressed bytes of its shuffles and broadcasts (each broadcast counted once per executor)."""
-    df.write.format("noop").mode("overwrite").save()
-    shuffled = broadcast = 0
+def _nodes(node):
+    """All nodes of a plan that has run."""
+    name = node.nodeName()
+    if name == "AdaptiveSparkPlan":
+        yield from _nodes(node.executedPlan())
+    elif name.endswith("QueryStage"):
+        yield from _nodes(node.plan())
+    else:
+        yield node
+        inner = node.children()
+        for i in range(inner.size()):
+            yield from _nodes(inner.apply(i))
+
+
+def _has_run(df: DataFrame):
     execution = df._jdf.queryExecution()
     execution.toRdd().count()
+    return execution.executedPlan()
 
-    def visit(node) -> None:
-        nonlocal shuffled, broadcast
-        name = node.nodeName()
-        if name == "AdaptiveSparkPlan":
-            return visit(node.executedPlan())
-        if name.endswith("QueryStage"):
-            return visit(node.plan())
-        metrics = node.metrics()
-        if "Exchange" in name and not name.startswith("Reused") and metrics.contains("dataSize"):
-            value = metrics.apply("dataSize").value()
-            if name.startswith("Broadcast"):
-                broadcast += value
-            else:
-                shuffled += value
-        inner = node.children()
-        for i in range(inner.size()):
-            visit(inner.apply(i))
 
-    visit(execution.executedPlan())
+def _metric(node, name: str) -> int:
+    metrics = node.metrics()
+    return metrics.apply(name).value() if metrics.contains(name) else 0
+
+
+def traffic(df: DataFrame, executors: int = 1) -> dict[str, int]:
+    """Runs df; uncompressed bytes of its shuffles, and of its broadcast tables as they are sent (each counted once per executor)."""
+    jvm = df.sparkSession._jvm
+    serializer = jvm.org.apache.spark.SparkEnv.get().serializer().newInstance()
+    anything = getattr(getattr(jvm.scala.reflect, "ClassTag$"), "MODULE$").Any()
+    shuffled = broadcast = 0
+    for node in _nodes(_has_run(df)):
+        name = node.nodeName()
+        if name.startswith("Broadcast") and "Exchange" in name:
+            broadcast += serializer.serialize(node.relationFuture().get().value(), anything).limit()
+        elif "Exchange" in name and not name.startswith("Reused"):
+            shuffled += _metric(node, "dataSize")
     return {"shuffle_bytes": int(shuffled), "broadcast_bytes": int(broadcast), "traffic_bytes": int(shuffled + executors * broadcast)}
 
 
-def hot_seconds(make: Callable[[], DataFrame], warm_ups: int = 1, runs: int = 3) -> float:
-    """Median seconds to run a plan into nothing, after warm-ups."""
-    took = []
-    for i in range(warm_ups + runs):
-        began = time.perf_counter()
-        make().write.format("noop").mode("overwrite").save()
-        if i >= warm_ups:
-            took.append(time.perf_counter() - began)
-    return statistics.median(took)
+def work(df: DataFrame) -> dict[str, int]:
+    """Runs df; sorted_bytes: memory and disk that its sorts took. function_rows: records that its joins, groups and generators gave."""
+    sorted_bytes = rows = 0
+    for node in _nodes(_has_run(df)):
+        name = node.nodeName()
+        if name == "Sort":
+            sorted_bytes += _metric(node, "peakMemory") + _metric(node, "spillSize")
+        if re.search("Join|Aggregate|Generate|Cartesian|Arrow|Pandas", name):
+            rows += _metric(node, "numOutputRows")
+    return {"sorted_bytes": int(sorted_bytes), "function_rows": int(rows)}
+
+
+def timed(make: Callable[[], DataFrame]) -> float:
+    """Seconds to plan and run into nothing."""
+    began = time.perf_counter()
+    make().write.format("noop").mode("overwrite").save()
+    return time.perf_counter() - began
+
+
+def cold_and_hot(make: Callable[[], DataFrame], warm_ups: int = 2, runs: int = 5) -> tuple[float, float]:
+    """Seconds of the first run, which reads the files and compiles the plan, and the median of those after the warm-ups."""
+    took = [timed(make) for _ in range(warm_ups + runs)]
+    return took[0], statistics.median(took[warm_ups:])

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from contractflow.functions import vectors
 from contractflow.operators.tasks import centred, money
+from contractflow.sources.io import copied
 
 
 def _tagged(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
@@ -24,7 +25,7 @@ def mr_join_tagged(left: DataFrame, right: DataFrame, left_key: str, right_key:
 
 def mr_join_mapside(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
     """The right side is copied to every task; it must be small."""
-    return left.join(F.broadcast(right), left[left_key] == right[right_key])
+    return left.join(copied(right), left[left_key] == right[right_key])
 
 
 def mr_outer_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
@@ -38,7 +39,7 @@ def mr_anti_join(left: DataFrame, right: DataFrame, left_key: str, right_key: st
 
 
 def mr_theta_mapside(left: DataFrame, right: DataFrame, condition: Column) -> DataFrame:
-    return left.join(F.broadcast(right), condition)
+    return left.join(copied(right), condition)
 
 
 def mr_theta_grid(left: DataFrame, right: DataFrame, condition: Column, rows: int, columns: int) -> DataFrame:
@@ -51,6 +52,7 @@ def mr_theta_grid(left: DataFrame, right: DataFrame, condition: Column, rows: in
 
 def mr_correlation(df: DataFrame, key: str, vector: str) -> DataFrame:
     """The first step's whole result is cached everywhere; the second maps a list of row numbers to rows of the matrix."""
+    copied(df)  # raises an error where the whole matrix is too large for every task
     rows = centred(df, key, vector)
     cache = rows.agg(F.sort_array(F.collect_list(F.struct(F.col(key).alias("id"), "v", "n"))).alias("all"))
     numbers = df.sparkSession.range(df.count()).withColumnRenamed("id", "i")
@@ -65,7 +67,8 @@ def mr_kmeans_step(points: DataFrame, centres: DataFrame, vector: str, width: in
     near = F.array_min(F.transform(cached, lambda c: F.struct(vectors.squared_distance(pos, c["cpos"]).alias("d"), c["cid"].alias("cid"))))["cid"]
     mapped = points.select(near.alias("cid"), pos.alias("pos"))
     sums = mapped.groupBy("cid").agg(F.count(F.lit(1)).alias("n"), *(F.sum(F.get("pos", F.lit(i))).alias(f"s{i}") for i in range(width)))
-    return sums.select("cid", F.array(*(F.col(f"s{i}") / F.col("n") for i in range(width))).alias("cpos"))
+    moved = sums.select("cid", F.array(*(F.col(f"s{i}") / F.col("n") for i in range(width))).alias("moved"))
+    return centres.join(moved, "cid", "left").select("cid", F.coalesce("moved", "cpos").alias("cpos"))  # a centre without points stays
 
 
 def mr_w1(lines: DataFrame, orders: DataFrame, staging: str | None = None) -> DataFrame:

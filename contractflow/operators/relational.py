@@ -11,7 +11,7 @@ from contractflow.functions import vectors
 from contractflow.functions.times import micros
 from contractflow.operators import extensions as ext
 from contractflow.operators.tasks import money
-from contractflow.sources.io import csv_round_trip, table
+from contractflow.sources.io import csv_round_trip, shared_folder, table
 
 QUERIES: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
 
@@ -37,8 +37,7 @@ _add("scan_lineitem_pruned", lambda s, d: t(s, d, "lineitem").where("l_quantity
 
 @query("scan_csv_roundtrip", "SELECT l_orderkey, l_linenumber, l_quantity, l_returnflag FROM lineitem")
 def _csv(s, d):
-    base = s.conf.get("spark.checkpoint.dir", None) or "/tmp/contractflow-staging"
-    return csv_round_trip(t(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity", "l_returnflag"), f"{base}/csv-{s.sparkContext.applicationId}")
+    return csv_round_trip(t(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity", "l_returnflag"), shared_folder(s, "csv"))
 
 
 _add("proj_expr", lambda s, d: t(s, d, "lineitem").select("l_orderkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4).alias("net")), "SELECT l_orderkey, round(l_extendedprice * (1 - l_discount), 4) AS net FROM lineitem")
@@ -48,7 +47,7 @@ _add("filter_in_list", lambda s, d: t(s, d, "part").where(F.col("p_size").isin(1
 _add("filter_like", lambda s, d: t(s, d, "part").where(F.col("p_name").like("%a%")).select("p_partkey"), "SELECT p_partkey FROM part WHERE p_name LIKE '%a%'")
 _add("filter_between", lambda s, d: t(s, d, "part").where(F.col("p_size").between(5, 9) | (F.col("p_size") == 40)).select("p_partkey"), "SELECT p_partkey FROM part WHERE p_size BETWEEN 5 AND 9 OR p_size = 40")
 _add("case_when", lambda s, d: t(s, d, "customer").select("c_custkey", F.when(F.col("c_acctbal") < 0, "debt").when(F.col("c_acctbal") < 5000, "low").otherwise("high").alias("band")), "SELECT c_custkey, CASE WHEN c_acctbal < 0 THEN 'debt' WHEN c_acctbal < 5000 THEN 'low' ELSE 'high' END AS band FROM customer")
-_add("sample_hash_key", lambda s, d: t(s, d, "orders").where(F.pmod(F.xxhash64("o_orderkey"), F.lit(10)) < 1).select("o_orderkey"), None)
+_add("sample_hash_key", lambda s, d: t(s, d, "orders").where(F.conv(F.substring(F.md5(F.col("o_orderkey").cast("string")), 1, 8), 16, 10).cast("long") % 10 < 1).select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE ('0x' || substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 8))::BIGINT % 10 < 1")
 
 # Joins
 _ol = "SELECT l_orderkey, l_linenumber, o_custkey FROM lineitem {} orders ON l_orderkey = o_orderkey"

@@ -5,16 +5,18 @@ from __future__ import annotations
 from collections.abc import Callable, Sequence
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from contractflow.functions import vectors
 from contractflow.functions.times import micros
 from contractflow.operators import tasks
+from contractflow.operators.extensions import near_match, overlap_range
 from contractflow.plans import cost
 from contractflow.plans.lowering import grid_pairs, run
 from contractflow.plans.registry import Strategy, apply_contract, register_contract
 from contractflow.program import Flow, Node
-from contractflow.sources.io import bucketed, sink, source_bytes, table
+from contractflow.sources.io import bucketed, own_name, shared_folder, sink, sized, table
 
 QUERIES: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
 
@@ -30,12 +32,6 @@ def query(name: str, sql: str | None = None):
     return add
 
 
-def shared_folder(spark: SparkSession, name: str) -> str:
-    """A folder that all executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/contractflow-staging"
-    return f"{base}/{name}-{spark.sparkContext.applicationId}"
-
-
 # Sources and sinks
 
 _LINES = ("l_orderkey", "l_linenumber", "l_quantity", "l_returnflag")
@@ -64,8 +60,9 @@ def _range(s, d):
 
 @query("scan_table", "SELECT s_suppkey, s_name FROM supplier")
 def _table(s, d):
-    table(s, d, "supplier").select("s_suppkey", "s_name").write.mode("overwrite").saveAsTable("cf_suppliers")
-    return s.table("cf_suppliers")
+    name = own_name(s, "cf_suppliers")
+    table(s, d, "supplier").select("s_suppkey", "s_name").write.mode("overwrite").saveAsTable(name)
+    return s.table(name)
 
 
 @query("scan_bucketed_join", "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
@@ -82,6 +79,27 @@ def _partitioned(s, d):
     return round_trip(table(s, d, "orders").select("o_orderkey", "o_orderstatus"), shared_folder(s, "by-status"), "parquet", ("o_orderstatus",)).where("o_orderstatus = 'F'")
 
 
+@query("sink_table", "SELECT n_name, n_regionkey FROM nation")
+def _sink_table(s, d):
+    """A managed table, appended to twice by halves."""
+    name = own_name(s, "cf_sink_nations")
+    nations = table(s, d, "nation").select("n_name", "n_regionkey")
+    s.sql(f"DROP TABLE IF EXISTS {name}")
+    nations.where("n_regionkey < 2").write.saveAsTable(name)
+    nations.where("n_regionkey >= 2").write.mode("append").saveAsTable(name)
+    return s.table(name)
+
+
+@query("sink_noop", "SELECT count(*) AS n FROM orders")
+def _sink_noop(s, d):
+    """A sink that takes all rows and keeps none, as for timing; the count is observed on the way."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    table(s, d, "orders").select("o_orderkey").observe(seen, F.count(F.lit(1)).alias("n")).write.format("noop").mode("overwrite").save()
+    return s.createDataFrame([(seen.get["n"],)], "n long")
+
+
 # Maps
 
 
@@ -186,13 +204,75 @@ register_contract(
     ),
 )
 
+# Near keys and overlapping ranges as contracts that the planner weighs
+
+
+def _near_copies(node: Node, inputs: list[DataFrame]) -> DataFrame:
+    (key,), (vector,) = node.key
+    v = inputs[0].select(F.col(key), F.col(vector).cast("array<double>").alias("v"))
+    left, right = v.toDF("id1", "v1"), v.toDF("id2", "v2")
+    near = vectors.squared_distance(F.col("v1"), F.col("v2")) <= node.options["eps"] ** 2
+    return left.join(F.broadcast(right), (F.col("id1") < F.col("id2")) & near).select("id1", "id2")
+
+
+register_contract(
+    "near_keys",
+    (
+        # Each record visits some of the pivots' blocks; how many is not known beforehand, so half of them count.
+        Strategy("pivots", lambda node, inputs: near_match(inputs[0], node.key[0][0], node.key[1][0], node.options["eps"], node.options["pivots"]), lambda sizes, cluster: sizes[0] * 5, exchanges=2),
+        Strategy("copies", _near_copies, lambda sizes, cluster: cost.broadcast_cost(sizes[0], cluster.executors, cluster.sent), needs_sizes=lambda sizes, cluster: cluster.may_broadcast(sizes[0])),
+    ),
+)
+
+
+def _range_frame(node: Node, inputs: list[DataFrame]) -> DataFrame:
+    """One window per key: cheapest to ship, but a key's records lie in one task."""
+    (key,), (order,) = node.key
+    frame = Window.partitionBy(key).orderBy(F.col(order).cast("double")).rangeBetween(-int(node.options["back"]), 0)
+    return inputs[0].select("*", *(c.over(frame).alias(n) for n, c in node.options["aggregates"].items()))
+
+
+def _range_halo(node: Node, inputs: list[DataFrame]) -> DataFrame:
+    (key,), (order,) = node.key
+    o = node.options
+    return overlap_range(inputs[0], key, F.col(order), o["back"], o["back"], o["aggregates"])
+
+
+register_contract(
+    "overlapping_ranges",
+    (
+        Strategy("halo", _range_halo, lambda sizes, cluster: sizes[0] * 3, exchanges=2),
+        Strategy("frame", _range_frame, lambda sizes, cluster: sizes[0], needs_sizes=lambda sizes, cluster: sizes[0] < 64e6),
+    ),
+)
+
+_NEAR_SQL = """SELECT a.vec_id AS id1, b.vec_id AS id2 FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id
+WHERE list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) <= 1.1"""
+_RANGE_SQL = "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS n FROM events"
+
+
+def _near(s, d, strategy):
+    df = table(s, d, "embeddings").select("vec_id", "embedding")
+    return run(apply_contract("near_keys", (Flow.source(df, "vec_id", sized(df)),), ("vec_id", "embedding"), strategy=strategy, eps=1.1, pivots=8))
+
+
+def _ranges(s, d, strategy):
+    df = table(s, d, "events").select("event_id", "user_id", (micros("ts") / 1_000_000).alias("at"))
+    return run(apply_contract("overlapping_ranges", (Flow.source(df, "user_id", sized(df)),), ("user_id", "at"), strategy=strategy, back=86400.0, aggregates={"n": F.count(F.lit(1))})).select("event_id", "n")
+
+
+for _strategy in ("pivots", "copies"):
+    query(f"ic_near_keys_{_strategy}", _NEAR_SQL)(lambda s, d, x=_strategy: _near(s, d, x))
+for _strategy in ("halo", "frame"):
+    query(f"ic_overlapping_ranges_{_strategy}", _RANGE_SQL)(lambda s, d, x=_strategy: _ranges(s, d, x))
+
 _REACH_SQL = "SELECT p_partkey, s_suppkey FROM part JOIN supplier ON abs(p_retailprice - s_acctbal) <= 50"
 
 
 def _reach(s, d, strategy):
     parts, suppliers = table(s, d, "part"), table(s, d, "supplier")
-    a = Flow.source(parts.select("p_partkey", "p_retailprice"), "p_retailprice", source_bytes(parts))
-    b = Flow.source(suppliers.select("s_suppkey", "s_acctbal"), "s_acctbal", source_bytes(suppliers))
+    a = Flow.source(parts.select("p_partkey", "p_retailprice"), "p_retailprice", sized(parts))
+    b = Flow.source(suppliers.select("s_suppkey", "s_acctbal"), "s_acctbal", sized(suppliers))
     return run(apply_contract("within_reach", (a, b), ("p_retailprice", "s_acctbal"), lambda df: df.select("p_partkey", "s_suppkey"), strategy=strategy, width=50))
 
 

@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import math
+from collections.abc import Callable, Sequence
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,7 +15,7 @@ from contractflow.functions import vectors
 from contractflow.plans.cost import Cluster
 from contractflow.plans.lowering import run
 from contractflow.program import Flow, SameKey, SizeHints, SuperKey, UniqueKey, keys
-from contractflow.sources.io import source, source_bytes
+from contractflow.sources.io import decoded_bytes, sized, source
 
 
 def money(column: str) -> Column:
@@ -35,17 +39,22 @@ def inner_join(left: DataFrame, right: DataFrame, left_key, right_key, via: str
     return paired.select(*[c for c in paired.columns if c != "_r"], "_r.*")
 
 
-def outer_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str, how: str) -> DataFrame:
-    """A cogroup that pads the empty side; its known pattern is lowered to the join that never gathers a group."""
-    return left.join(right, left[left_key] == right[right_key], how)
+def padded(left: DataFrame, right: DataFrame, left_key, right_key, pad: str, strategy: str | None = None, cluster: Cluster = Cluster()) -> DataFrame:
+    """A cogroup that pads or tests the empty side; the planner lowers it to the join that never gathers a group."""
+    a, b = Flow.source(left, left_key, sized(left)), Flow.source(right, right_key, sized(right))
+    return run(a.padded(b, left_key, right_key, pad, strategy=strategy), cluster)
 
 
-def anti_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
-    return left.join(right.select(right_key), left[left_key] == right[right_key], "left_anti")
+def outer_join(left: DataFrame, right: DataFrame, left_key, right_key, how: str, strategy: str | None = None) -> DataFrame:
+    return padded(left, right, left_key, right_key, how, strategy)
 
 
-def semi_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
-    return left.join(right.select(right_key), left[left_key] == right[right_key], "left_semi")
+def anti_join(left: DataFrame, right: DataFrame, left_key, right_key, strategy: str | None = None) -> DataFrame:
+    return padded(left, right, left_key, right_key, "anti", strategy)
+
+
+def semi_join(left: DataFrame, right: DataFrame, left_key, right_key, strategy: str | None = None) -> DataFrame:
+    return padded(left, right, left_key, right_key, "semi", strategy)
 
 
 def anti_by_cogroup(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
@@ -55,7 +64,7 @@ def anti_by_cogroup(left: DataFrame, right: DataFrame, left_key: str, right_key:
     return both.where("left_records > 0 AND right_records = 0").select(left_key, "left_records")
 
 
-def theta_join(left: DataFrame, right: DataFrame, condition: Column, strategy: str | None = None, grid: tuple[int, int] | None = None, sizes: tuple[float | None, float | None] = (None, None), cluster: Cluster = Cluster()) -> DataFrame:
+def theta_join(left: DataFrame, right: DataFrame, condition: Column, strategy: str | None = None, grid: tuple[int, int] | None = None, sizes: tuple = (None, None), cluster: Cluster = Cluster()) -> DataFrame:
     a, b = Flow.source(left, size=sizes[0]), Flow.source(right, size=sizes[1])
     return run(a.cross(b, condition=condition, strategy=strategy, grid=grid), cluster)
 
@@ -68,13 +77,51 @@ def centred(df: DataFrame, key: str, vector: str) -> DataFrame:
     return c.select(key, "v", vectors.norm(F.col("v")).alias("n"))
 
 
+#: Variables of a block whose products one task makes at once.
+CORRELATED = 512
+_RHO = "id1 long, id2 long, rho double"
+
+
+def _block_products(triangular: bool) -> Callable[[pa.Table], pa.Table]:
+    """All pairs of a cell's two blocks, as one product of matrices; a variable without variance has no rho."""
+
+    def run_cell(table: pa.Table) -> pa.Table:
+        ids, side = table.column("id").to_numpy(), table.column("side").to_numpy()
+        flat = pc.list_flatten(table.column("v")).to_numpy().reshape(len(ids), -1) if len(ids) else np.zeros((0, 1))
+        a, b = side == 0, side == 1
+        if not a.any() or not b.any():
+            return pa.schema([("id1", pa.int64()), ("id2", pa.int64()), ("rho", pa.float64())]).empty_table()
+        rho = flat[a] @ flat[b].T
+        one, two = (x.ravel() for x in np.meshgrid(ids[a], ids[b], indexing="ij"))
+        rho = rho.ravel()
+        if triangular:
+            keep = one < two
+            one, two, rho = one[keep], two[keep], rho[keep]
+        return pa.table([pa.array(one), pa.array(two), pa.array(rho, mask=np.isnan(rho))], names=["id1", "id2", "rho"])
+
+    return run_cell
+
+
+def blocked_correlation(df: DataFrame, key: str, vector: str, triangular: bool = False) -> DataFrame:
+    """The cross as a grid of blocks of about CORRELATED variables; of a triangle, a cell gets each block once and both halves of its pairs are looked at."""
+    blocks = max(1, math.ceil(df.count() / CORRELATED))
+    unit = centred(df, key, vector).select(F.col(key).cast("long").alias("id"), F.transform("v", lambda x: x / F.col("n")).alias("v"), F.pmod(F.xxhash64(key), F.lit(blocks)).alias("block"))
+    unit = unit.repartition(blocks, "block") if blocks > 1 else unit
+    every = F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))
+    left = unit.select("id", "v", F.lit(0).alias("side"), F.col("block").alias("i"), F.explode(every).alias("j"))
+    right = unit.select("id", "v", F.lit(1).alias("side"), F.explode(every).alias("i"), F.col("block").alias("j"))
+    return left.unionByName(right).groupBy("i", "j").applyInArrow(_block_products(triangular), _RHO)
+
+
 def pairwise_correlation(df: DataFrame, key: str, vector: str, triangular: bool = False, strategy: str | None = None, size: float | None = None, cluster: Cluster = Cluster()) -> DataFrame:
     """id1, id2, rho of all pairs; triangular: id1 < id2 only.
 
-    Without a strategy, one side is broadcast where its size (bytes; by default of its files, grown as floats become doubles) allows it, else both meet in a grid.
+    Without a strategy the grid multiplies blocks of variables; with one, the cross hands each pair to a native function: one side
+    broadcast, or both meeting in a grid.
     """
-    size = source_bytes(df) * 4 if size is None else size
-    strategy = strategy or ("broadcast_right" if cluster.may_broadcast(size) else "grid")
+    if strategy is None:
+        return blocked_correlation(df, key, vector, triangular)
+    size = decoded_bytes(df) * 2 if size is None else size
     left = centred(df, key, vector).toDF("id1", "v1", "n1")
     right = centred(df, key, vector).toDF("id2", "v2", "n2")
     rho = (vectors.dot(F.col("v1"), F.col("v2")) / (F.col("n1") * F.col("n2"))).alias("rho")
@@ -92,21 +139,22 @@ def _by(key: str):
     return Window.orderBy(key)
 
 
-def kmeans_assign(points: DataFrame, centres: DataFrame, key: str, vector: str, use_guarantees: bool = True) -> DataFrame:
+def kmeans_assign(points: DataFrame, centres: DataFrame, key: str, vector: str, use_guarantees: bool = True, centre_bytes: float | None = None) -> DataFrame:
     """Nearest centre of each point (ties: the least id): key, pos, cid, dist.
 
     With guarantees, points have unique keys and the cross keeps them, so the reduce over the centres of a
     point needs no shuffle and runs within the point's row.
     """
     pts = points.select(F.col(key), F.col(vector).cast("array<double>").alias("pos"))
-    a = Flow.source(pts, key, 1e6, UniqueKey((key,)) if use_guarantees else None, name="points")
-    b = Flow.source(centres, "cid", 1e3, name="centres")
+    a = Flow.source(pts, key, sized(pts), UniqueKey((key,)) if use_guarantees else None, name="points")
+    b = Flow.source(centres, "cid", sized(centres) if centre_bytes is None else centre_bytes, name="centres")
     dist = vectors.squared_distance(F.col("pos"), F.col("cpos"))
     near = F.min(F.struct(dist.alias("dist"), F.col("cid"), F.col("pos")))
 
     def fold(others: Column) -> dict[str, Column]:
-        each = F.transform(others, lambda o: F.struct(vectors.squared_distance(F.col("pos"), o["cpos"]).alias("dist"), o["cid"].alias("cid"), F.col("pos").alias("pos")))
-        return {"near": F.array_min(F.transform(each, lambda e: F.struct(e["dist"], e["cid"]))), "pos": F.col("pos")}
+        nothing = F.struct(F.lit(float("inf")).alias("dist"), F.lit(None).cast("long").alias("cid"))
+        closest = F.aggregate(others, nothing, lambda best, o: F.least(best, F.struct(vectors.squared_distance(F.col("pos"), o["cpos"]).alias("dist"), o["cid"].alias("cid"))))
+        return {"near": closest, "pos": F.col("pos")}
 
     crossed = a.cross(b, emits=SameKey("left"), strategy="broadcast_right", name="distances")
     if use_guarantees:
@@ -129,8 +177,8 @@ def kmeans(points: DataFrame, key: str, vector: str, k: int, passes: int, width:
     centres = first_points(points, key, vector, k)
     schema = "cid long, cpos array<double>"
     for _ in range(passes):
-        centres = spark.createDataFrame(centres.collect(), schema)
-        centres = new_centres(kmeans_assign(points, centres, key, vector, use_guarantees), centres, width)
+        centres = spark.createDataFrame(centres.collect(), schema).coalesce(1)
+        centres = new_centres(kmeans_assign(points, centres, key, vector, use_guarantees, k * (32.0 + 8 * width)), centres, width)
     return centres
 
 
@@ -139,28 +187,32 @@ W1_PLANS = {"auto": None, "broadcast": "broadcast_right", "partition": "partitio
 
 def w1_flow(spark: SparkSession, sf_dir: str, plan: str = "auto", after: str = "1998-01-01", residue: int = 3) -> Flow:
     """Orders of some customers after a date, with their lines; price summed by order and priority."""
-    orders = source(spark, sf_dir, "orders", "o_orderkey", UniqueKey(("o_orderkey",)), share=0.3).map(
+    orders = source(spark, sf_dir, "orders", "o_orderkey", UniqueKey(("o_orderkey",)), ("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority")).map(
         lambda d: d.where((F.col("o_custkey") % 10 == residue) & (F.col("o_orderdate") > F.lit(after).cast("timestamp_ntz"))).select("o_orderkey", "o_orderpriority"),
         SameKey(),
-        SizeHints(0.06),
+        SizeHints(0.04),
         name="orders_selected",
     )
-    lines = source(spark, sf_dir, "lineitem", "l_orderkey", share=0.2).map(lambda d: d.select("l_orderkey", "l_extendedprice"), SameKey(), name="lines_projected")
+    lines = source(spark, sf_dir, "lineitem", "l_orderkey", columns=("l_orderkey", "l_extendedprice")).map(lambda d: d.select("l_orderkey", "l_extendedprice"), SameKey(), name="lines_projected")
     group = ("l_orderkey", "o_orderpriority")
-    pairs = lines.match(orders, "l_orderkey", "o_orderkey", emits=SuperKey(group), hints=SizeHints(0.06), strategy=W1_PLANS[plan], name="pairs")
-    return pairs.reduce(group, {"revenue": money("l_extendedprice")}, hints=SizeHints(key_ratio=0.25), name="sums")
+    pairs = lines.match(orders, "l_orderkey", "o_orderkey", emits=SuperKey(group), hints=SizeHints(0.09), strategy=W1_PLANS[plan], name="pairs")
+    return pairs.reduce(group, {"revenue": money("l_extendedprice")}, hints=SizeHints(key_ratio=0.25, width_ratio=1.6), name="sums")
 
 
 W2_PLANS = {"auto": (None, None), "broadcast": ("broadcast_right", "broadcast_right"), "partition": ("partition_merge", "partition_merge"), "mixed": ("partition_merge", "broadcast_right")}
 
 
+W2_LINES = ("l_suppkey", "l_orderkey", "l_partkey", "l_quantity")
+
+
 def w2_flow(spark: SparkSession, sf_dir: str, plan: str = "auto", nation: int = 9) -> Flow:
     """Lines of urgent orders of one year from suppliers of one nation: a fact between two filtered dimensions."""
     first, last = (F.lit(f"{y}-01-01").cast("timestamp_ntz") for y in (1995, 1996))
-    orders = source(spark, sf_dir, "orders", "o_orderkey", UniqueKey(("o_orderkey",)), share=0.3).map(
-        lambda d: d.where((F.col("o_orderdate") >= first) & (F.col("o_orderdate") < last) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH")).select("o_orderkey", "o_orderdate", "o_orderpriority"), SameKey(), SizeHints(0.06), name="orders_selected"
+    orders = source(spark, sf_dir, "orders", "o_orderkey", UniqueKey(("o_orderkey",)), ("o_orderkey", "o_orderdate", "o_orderpriority")).map(
+        lambda d: d.where((F.col("o_orderdate") >= first) & (F.col("o_orderdate") < last) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH")).select("o_orderkey", "o_orderpriority"), SameKey(), SizeHints(0.05), name="orders_selected"
     )
-    suppliers = source(spark, sf_dir, "supplier", "s_suppkey", UniqueKey(("s_suppkey",))).map(lambda d: d.where(F.col("s_nationkey") == nation).select("s_suppkey", "s_name"), SameKey(), SizeHints(0.04), name="suppliers_selected")
-    lines = source(spark, sf_dir, "lineitem", "l_orderkey", share=0.4).map(lambda d: d.select("l_orderkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice"), SameKey(), name="lines_projected")
+    suppliers = source(spark, sf_dir, "supplier", "s_suppkey", UniqueKey(("s_suppkey",))).map(lambda d: d.where(F.col("s_nationkey") == nation).select("s_suppkey", "s_name", "s_acctbal"), SameKey(), SizeHints(0.04), name="suppliers_selected")
+    lines = source(spark, sf_dir, "lineitem", "l_orderkey", columns=W2_LINES).map(lambda d: d.select(*W2_LINES), SameKey(), name="lines_projected")
     one, two = W2_PLANS[plan]
-    return lines.match(suppliers, "l_suppkey", "s_suppkey", emits=None, hints=SizeHints(0.04), strategy=two, name="with_supplier").match(orders, "l_orderkey", "o_orderkey", hints=SizeHints(0.06), strategy=one, name="with_order")
+    pairs = lines.match(suppliers, "l_suppkey", "s_suppkey", emits=None, hints=SizeHints(0.06), strategy=two, name="with_supplier").match(orders, "l_orderkey", "o_orderkey", hints=SizeHints(0.06), strategy=one, name="with_order")
+    return pairs.map(lambda d: d.select(*W2_LINES, "o_orderpriority", "s_name", "s_acctbal"), name="projected")

@@ -7,12 +7,13 @@ from dataclasses import dataclass
 
 @dataclass(frozen=True)
 class Cluster:
-    """executors: copies of a broadcast. memory: bytes of one. growth: bytes of a hash table by bytes of its rows."""
+    """executors: copies of a broadcast. memory: bytes of one. growth: bytes of a hash table in memory by bytes of its rows. sent: bytes of it on the wire by the same."""
 
     executors: int = 12
     memory: float = 16e9
     tasks: int = 96
     growth: float = 5.0
+    sent: float = 1.8
 
     def may_broadcast(self, size: float | None) -> bool:
         return size is not None and size * self.growth <= min(0.2 * self.memory, 8e9)
@@ -22,8 +23,9 @@ def partition_cost(left: float, right: float, reuse_left: bool = False, reuse_ri
     return (0 if reuse_left else left) + (0 if reuse_right else right)
 
 
-def broadcast_cost(small: float, executors: int) -> float:
-    return small * executors
+def broadcast_cost(small: float, executors: int, sent: float = 1.0) -> float:
+    """sent: what a hash table of the rows adds to them on the wire, places of keys mostly."""
+    return small * executors * sent
 
 
 def break_even(left: float, right: float, small: float) -> float:

@@ -11,13 +11,22 @@ from pyspark.sql import functions as F
 from contractflow.plans.cost import Cluster, best_grid
 from contractflow.plans.planner import Plan, plan
 from contractflow.plans.registry import CONTRACTS, strategy_named
-from contractflow.program import Flow, Node, UniqueKey, _ids, walk
+from contractflow.program import ContractError, Flow, Node, UniqueKey, _ids, walk
+
+def apart(node: Node, left: DataFrame, right: DataFrame, right_key: tuple[str, ...] = ()) -> None:
+    """Raises an error where a column of both sides would have one name in the pairs."""
+    both = (set(left.columns) & set(right.columns)) - set(right_key)
+    inner = {c for c in (*left.columns, *right.columns) if c.startswith("_cf_")}
+    if both or inner:
+        raise ContractError(f"{node.name}: columns of one name on both sides: {sorted(both)}" if both else f"{node.name}: names that begin with _cf_ are taken: {sorted(inner)}")
+
 
 _HINT = {"partition_merge": "merge", "partition_hash": "shuffle_hash"}
 
 
 def _match(node: Node, left: DataFrame, right: DataFrame, strategy: str) -> DataFrame:
     lkey, rkey = node.key
+    apart(node, left, right, rkey)
     on = fold_left(lambda a, b: a & b, [left[a] == right[b] for a, b in zip(lkey, rkey, strict=True)])
     if strategy == "broadcast_right":
         right = F.broadcast(right)
@@ -31,15 +40,16 @@ def _match(node: Node, left: DataFrame, right: DataFrame, strategy: str) -> Data
 
 def grid_pairs(left: DataFrame, right: DataFrame, rows: int, columns: int, condition: Column | None) -> DataFrame:
     """Fragment and replicate: left records to every column of a row, right records to every row of a column; each pair meets in one cell."""
-    a = left.withColumn("_row", F.pmod(F.xxhash64(*left.columns), F.lit(rows)).cast("int")).withColumn("_col", F.explode(F.sequence(F.lit(0), F.lit(columns - 1))))
-    b = right.withColumn("_c", F.pmod(F.xxhash64(*right.columns), F.lit(columns)).cast("int")).withColumn("_r", F.explode(F.sequence(F.lit(0), F.lit(rows - 1))))
-    on = (F.col("_row") == F.col("_r")) & (F.col("_col") == F.col("_c"))
+    a = left.withColumn("_cf_row", F.pmod(F.xxhash64(*left.columns), F.lit(rows)).cast("int")).withColumn("_cf_col", F.explode(F.sequence(F.lit(0), F.lit(columns - 1))))
+    b = right.withColumn("_cf_c", F.pmod(F.xxhash64(*right.columns), F.lit(columns)).cast("int")).withColumn("_cf_r", F.explode(F.sequence(F.lit(0), F.lit(rows - 1))))
+    on = (F.col("_cf_row") == F.col("_cf_r")) & (F.col("_cf_col") == F.col("_cf_c"))
     pairs = a.join(b.hint("shuffle_hash"), on if condition is None else on & condition)
-    return pairs.drop("_row", "_col", "_r", "_c")
+    return pairs.drop("_cf_row", "_cf_col", "_cf_r", "_cf_c")
 
 
 def _cross(node: Node, left: DataFrame, right: DataFrame, strategy: str, cluster: Cluster, sizes: list[float | None]) -> DataFrame:
     condition = node.options.get("condition")
+    apart(node, left, right)
     if strategy == "grid":
         rows, columns = node.options.get("grid") or best_grid(sizes[0] or 1, sizes[1] or 1, cluster.executors)
         out = grid_pairs(left, right, rows, columns, condition)
@@ -54,8 +64,60 @@ def _cross(node: Node, left: DataFrame, right: DataFrame, strategy: str, cluster
     return node.function(out) if node.function else out
 
 
-def _cogroup(node: Node, inputs: list[DataFrame]) -> DataFrame:
+_JOIN = {"left": "left", "right": "right", "full": "full", "anti": "left_anti", "semi": "left_semi"}
+
+
+def _padded(node: Node, left: DataFrame, right: DataFrame, strategy: str) -> DataFrame:
+    pad, (lkey, rkey) = node.options["pad"], node.key
+    if pad in ("anti", "semi"):
+        right = right.select(*rkey)
+    else:
+        apart(node, left, right)
+    on = fold_left(lambda a, b: a & b, [left[a] == right[b] for a, b in zip(lkey, rkey, strict=True)])
+    if strategy == "broadcast_right":
+        right = F.broadcast(right)
+    elif strategy == "broadcast_left":
+        left = F.broadcast(left)
+    else:
+        right = right.hint(_HINT[strategy])
+    return left.join(right, on, _JOIN[pad])
+
+
+def held_to(most: int, function, *, per_record: bool = False):
+    """An opaque function whose calls are counted: more records than announced are an error."""
+    if most < 0 or function is None:
+        return function
+    if per_record:  # of a map, part by part
+
+        def of_parts(parts):
+            def read():
+                nonlocal seen
+                for p in parts:
+                    seen += len(p)
+                    yield p
+
+            seen = made = 0
+            for out in function(read()):
+                made += len(out)
+                if made > most * seen:
+                    raise ContractError(f"{made} records from {seen} calls of at most {most}")
+                yield out
+
+        return of_parts
+
+    def of_group(group):
+        out = function(group)
+        if len(out) > most:
+            raise ContractError(f"{len(out)} records from a call of at most {most}")
+        return out
+
+    return of_group
+
+
+def _cogroup(node: Node, inputs: list[DataFrame], strategy: str) -> DataFrame:
     key, options = node.key, node.options
+    if options.get("pad"):
+        return _padded(node, *inputs, strategy)
     if options["schema"]:
         a, b = inputs
         return a.groupBy(*key[0]).cogroup(b.groupBy(*key[1])).applyInPandas(node.function, options["schema"])
@@ -63,23 +125,23 @@ def _cogroup(node: Node, inputs: list[DataFrame]) -> DataFrame:
     tagged = []
     for tag, (df, own, aggregates) in enumerate(zip(inputs, key, node.function, strict=True)):
         names = [F.col(o).alias(n) for o, n in zip(own, key[0], strict=True)]
-        record = F.struct(*(c for c in df.columns)).alias(f"_r{tag}")
-        tagged.append(df.select(*names, F.lit(tag).alias("_tag"), record))
+        record = F.struct(*(c for c in df.columns)).alias(f"_cf_r{tag}")
+        tagged.append(df.select(*names, F.lit(tag).alias("_cf_tag"), record))
     union = fold_left(lambda a, b: a.unionByName(b, allowMissingColumns=True), tagged)
-    null_side = F.when(fold_left(lambda a, b: a | b, [F.col(k).isNull() for k in key[0]]), F.col("_tag")).alias("_null_side")
-    flat = union.select(*key[0], "_tag", null_side, *(F.col(f"_r{t}.{c}").alias(f"_{t}_{c}") for t, df in enumerate(inputs) for c in df.columns))
+    null_side = F.when(fold_left(lambda a, b: a | b, [F.col(k).isNull() for k in key[0]]), F.col("_cf_tag")).alias("_cf_null_side")
+    flat = union.select(*key[0], "_cf_tag", null_side, *(F.col(f"_cf_r{t}.{c}").alias(f"_cf_{t}_{c}") for t, df in enumerate(inputs) for c in df.columns))
     made = [_on_side(expression, t).alias(name) for t, aggregates in enumerate(node.function) for name, expression in aggregates.items()]
-    sides = [F.count_if(F.col("_tag") == t).alias(f"_n{t}") for t in range(len(inputs))]
-    out = flat.groupBy(*key[0], "_null_side").agg(*made, *sides).drop("_null_side")
+    sides = [F.count_if(F.col("_cf_tag") == t).alias(f"_cf_n{t}") for t in range(len(inputs))]
+    out = flat.groupBy(*key[0], "_cf_null_side").agg(*made, *sides).drop("_cf_null_side")
     if options["require"] == "both":
-        out = out.where(fold_left(lambda a, b: a & b, [F.col(f"_n{t}") > 0 for t in range(len(inputs))]))
-    out = out.drop(*(f"_n{t}" for t in range(len(inputs))))
+        out = out.where(fold_left(lambda a, b: a & b, [F.col(f"_cf_n{t}") > 0 for t in range(len(inputs))]))
+    out = out.drop(*(f"_cf_n{t}" for t in range(len(inputs))))
     return options["function"](out) if options["function"] else out
 
 
 def _on_side(aggregate, tag: int) -> Column:
     """An aggregate of one side: a function of a column getter and of the condition that a record is of this side."""
-    return aggregate(lambda c: F.col(f"_{tag}_{c}"), F.col("_tag") == tag)
+    return aggregate(lambda c: F.col(f"_cf_{tag}_{c}"), F.col("_cf_tag") == tag)
 
 
 def _reduce(node: Node, df: DataFrame, strategy: str, inputs: list[DataFrame], crossed: str = "broadcast_right") -> DataFrame:
@@ -87,12 +149,15 @@ def _reduce(node: Node, df: DataFrame, strategy: str, inputs: list[DataFrame], c
     key, options = node.key[0], node.options
     if strategy == "local_fold":  # the pairs of a record of the side that stays are made and reduced in its own row
         stays, copied = inputs if crossed == "broadcast_right" else reversed(inputs)
-        gathered = copied.agg(F.collect_list(F.struct(*copied.columns)).alias("_others"))
-        return stays.crossJoin(F.broadcast(gathered)).select(*key, *(c.alias(n) for n, c in options["fold"](F.col("_others")).items()))
+        gathered = copied.agg(F.collect_list(F.struct(*copied.columns)).alias("_cf_others"))
+        return stays.crossJoin(F.broadcast(gathered)).select(*key, *(c.alias(n) for n, c in options["fold"](F.col("_cf_others")).items()))
     if options["schema"]:
         if options["combine"]:
             df = df.mapInPandas(lambda parts: (options["combine"](p) for p in parts), df.schema)
-        return df.groupBy(*key).applyInPandas(node.function, options["schema"])
+        if options.get("sort_by"):
+            df = df.repartition(*key) if strategy == "shuffle" else df
+            df = df.sortWithinPartitions(*key, *options["sort_by"])
+        return df.groupBy(*key).applyInPandas(held_to(node.hints.max_per_call, node.function), options["schema"])
     return df.groupBy(*key).agg(*(c.alias(n) for n, c in node.function.items()))
 
 
@@ -103,25 +168,38 @@ def lower(node: Node, chosen: Plan | None = None, cluster: Cluster = Cluster())
     for n in walk(node):
         strategy = chosen.choice.choices[n] if chosen else n.strategy or default.get(n.contract) or CONTRACTS[n.contract][0].name
         inputs = [made[i] for i in n.inputs]
+        if n.options.get("partitions") and strategy in ("shuffle", "partition_merge", "partition_hash", "tagged_union"):
+            inputs = [df.repartition(n.options["partitions"], *k) for df, k in zip(inputs, n.key, strict=True)]
         if n.contract == "source":
             made[n] = n.function
         elif n.contract == "map":
-            made[n] = inputs[0].mapInPandas(n.function, n.options["schema"]) if n.options.get("schema") else n.function(inputs[0])
+            made[n] = inputs[0].mapInPandas(held_to(n.hints.max_per_call, n.function, per_record=True), n.options["schema"]) if n.options.get("schema") else n.function(inputs[0])
         elif n.contract == "match":
             made[n] = _match(n, *inputs, strategy)
         elif n.contract == "cross":
             made[n] = _cross(n, *inputs, strategy, cluster, [chosen.sizes[i] if chosen else None for i in n.inputs])
         elif n.contract == "cogroup":
-            made[n] = _cogroup(n, inputs)
+            made[n] = _cogroup(n, inputs, strategy if not n.options.get("pad") or strategy in ("broadcast_right", "broadcast_left") else "partition_merge")
         elif n.contract in CONTRACTS:
             made[n] = strategy_named(n, strategy).lower(n, inputs)
         else:
             below = n.inputs[0]
             crossed = chosen.choice.choices[below] if chosen else "broadcast_right"
             made[n] = _reduce(n, inputs[0], strategy, [made[i] for i in below.inputs], crossed)
+        if n.options.get("channel") == "file":
+            made[n] = written(made[n], f"channel-{n.uid}")
     return made[node]
 
 
+def written(df: DataFrame, name: str) -> DataFrame:
+    """df written to the shared folder and read back: an edge that a failed consumer need not compute anew."""
+    from contractflow.sources.io import shared_folder
+
+    path = shared_folder(df.sparkSession, name)
+    df.write.mode("overwrite").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def run(flow: Flow, cluster: Cluster = Cluster()) -> DataFrame:
     """Plan a program and give its DataFrame."""
     return lower(flow.node, plan(flow, cluster), cluster)
@@ -133,24 +211,24 @@ def explain(flow: Flow, cluster: Cluster = Cluster()) -> list[tuple[str, str, fl
 
 
 def run_staged(flow: Flow, place: str, cluster: Cluster = Cluster()) -> DataFrame:
-    """Plan behind materialised edges: the maps over each source are written to a shared folder, and the rest is planned with their exact sizes."""
-    from contractflow.sources.io import source_bytes
+    """Plan behind materialised edges: the maps over each source, and every node of two inputs but the last, are written to a shared folder; each next step is planned with their exact sizes."""
+    from contractflow.sources.io import sized
 
     done: dict[Node, Node] = {}
 
     def staged(n: Node) -> Node:
         if n in done:
             return done[n]
-        if n.contract == "map" and all(m.contract in ("map", "source") for m in walk(n)):
+        below = replace(n, inputs=tuple(staged(i) for i in n.inputs), uid=next(_ids)) if n.inputs else n
+        over_source = n.contract == "map" and all(m.contract in ("map", "source") for m in walk(n))
+        if n is not flow.node and (over_source or len(n.inputs) > 1):
+            chosen = plan(Flow(below), cluster)
             path = f"{place}/edge-{n.uid}"
-            lower(n).write.mode("overwrite").parquet(path)
-            before = plan(Flow(n), cluster).choice.props
-            df = lower(n).sparkSession.read.parquet(path)
-            promise = (UniqueKey(tuple(before.unique)),) if before.unique else ()
-            out = Node("source", (), n.inputs[0].key, df, promise, options={"size": source_bytes(df)}, name=n.name)
-        else:
-            out = replace(n, inputs=tuple(staged(i) for i in n.inputs), uid=next(_ids)) if n.inputs else n
-        done[n] = out
-        return out
+            lower(below, chosen, cluster).write.mode("overwrite").parquet(path)
+            df = lower(below, chosen, cluster).sparkSession.read.parquet(path)
+            unique = chosen.choice.props.unique
+            below = Node("source", (), n.inputs[0].key, df, (UniqueKey(tuple(unique)),) if unique else (), options={"size": sized(df)(True)}, name=n.name)
+        done[n] = below
+        return below
 
     return run(Flow(staged(flow.node)), cluster)

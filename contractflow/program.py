@@ -21,11 +21,12 @@ _ids = itertools.count()
 
 @dataclass(frozen=True)
 class SizeHints:
-    """output_ratio: bytes out by bytes of the larger input. key_ratio: distinct keys out by records in. max_per_call: records of one call, -1 unbounded."""
+    """output_ratio: bytes out by bytes of the larger input. key_ratio: distinct keys out by records in. width_ratio: bytes of a record out by those of one in. max_per_call: records of one call, -1 unbounded; the planner uses it, and opaque functions are held to it."""
 
     output_ratio: float = 1.0
     key_ratio: float | None = None
     max_per_call: int = -1
+    width_ratio: float = 1.0
 
 
 @dataclass(frozen=True)
@@ -97,8 +98,8 @@ class Flow:
     node: Node
 
     @staticmethod
-    def source(df: DataFrame, key: str | Sequence[str] = (), size: float | None = None, emits=None, name: str = "source") -> Flow:
-        """size: bytes, or None where unknown."""
+    def source(df: DataFrame, key: str | Sequence[str] = (), size: float | Callable[[bool], float] | None = None, emits=None, name: str = "source") -> Flow:
+        """size: bytes, or None where unknown; or a function that gives them (exact or not) when a planner needs them."""
         return Flow(Node("source", (), (keys(key),), df, _tuple(emits), options={"size": size}, name=name))
 
     def map(self, function: Callable[[DataFrame], DataFrame], emits=None, hints: SizeHints = SizeHints(), opaque_schema: str | None = None, name: str = "map") -> Flow:
@@ -107,16 +108,17 @@ class Flow:
             emits = [e for e in _tuple(emits) if isinstance(e, UniqueKey)]  # the partitioning of an opaque function's output is lost to Catalyst
         return Flow(Node("map", (self.node,), (), function, _tuple(emits), hints, options={"schema": opaque_schema}, name=name))
 
-    def reduce(self, key: str | Sequence[str], aggregates: dict[str, Column] | Callable, emits=None, hints: SizeHints = SizeHints(), strategy: str | None = None, opaque_schema: str | None = None, combine: Callable | None = None, fold: Callable[[Column], dict[str, Column]] | None = None, name: str = "reduce") -> Flow:
+    def reduce(self, key: str | Sequence[str], aggregates: dict[str, Column] | Callable, emits=None, hints: SizeHints = SizeHints(), strategy: str | None = None, opaque_schema: str | None = None, combine: Callable | None = None, fold: Callable[[Column], dict[str, Column]] | None = None, sort_by: Sequence[str] = (), name: str = "reduce") -> Flow:
         """All records of a key together.
 
         aggregates: named Column aggregates, which Spark combines before shipping; or, with opaque_schema, a
         pandas function of a group, before which combine (pandas, on part of a group) may run.
         fold: the same result as columns of an array of the other side's records, used where the input is a Cross that keeps a unique key.
+        sort_by: an opaque function gets each group in this order; the sort that brings a group together does this too.
         """
         if combine is not None and not opaque_schema:
             raise ContractError("a combiner stands in front of an opaque reduce; native aggregates combine by themselves")
-        return Flow(Node("reduce", (self.node,), (keys(key),), aggregates, _tuple(emits) or (SameKey(),), hints, strategy, {"schema": opaque_schema, "combine": combine, "fold": fold}, name))
+        return Flow(Node("reduce", (self.node,), (keys(key),), aggregates, _tuple(emits) or (SameKey(),), hints, strategy, {"schema": opaque_schema, "combine": combine, "fold": fold, "sort_by": tuple(sort_by)}, name))
 
     def match(self, other: Flow, left_key: str | Sequence[str], right_key: str | Sequence[str], function: Callable[[DataFrame], DataFrame] | None = None, emits=None, hints: SizeHints = SizeHints(), strategy: str | None = None, name: str = "match") -> Flow:
         """Every pair with equal keys; null keys meet nothing. The pair keeps the left key's columns and all others."""
@@ -143,6 +145,18 @@ class Flow:
             raise ContractError("a cogroup needs one key for each input")
         return Flow(Node("cogroup", (self.node, *(o.node for o in others)), tuple(keys(k) for k in key), aggregates, _tuple(emits) or (SameKey(),), hints, strategy, {"require": require, "schema": opaque_schema, "function": function}, name))
 
+    def padded(self, other: Flow, left_key: str | Sequence[str], right_key: str | Sequence[str], pad: str, emits=None, hints: SizeHints = SizeHints(), strategy: str | None = None, name: str = "cogroup") -> Flow:
+        """A cogroup with a known function: pairs of a key's records, where the side that is empty gives nulls (pad: left, right, full), or the left records whose right side is empty or not (anti, semi)."""
+        if pad not in ("left", "right", "full", "anti", "semi"):
+            raise ContractError(f"no way to pad is called {pad}")
+        return Flow(Node("cogroup", (self.node, other.node), (keys(left_key), keys(right_key)), None, _tuple(emits), hints, strategy, {"pad": pad, "schema": None, "require": "any", "function": None}, name))
+
+    def on(self, partitions: int | None = None, channel: str | None = None) -> Flow:
+        """The same node with a degree of parallelism of its own (tasks that its keys are dealt to), or with its output written to a shared folder (channel: file) instead of kept in the pipeline."""
+        if channel not in (None, "pipeline", "file"):
+            raise ContractError(f"no channel is called {channel}")
+        return Flow(replace(self.node, uid=next(_ids), options=self.node.options | {"partitions": partitions, "channel": channel}))
+
     def assign(self, units: Column, aggregates: dict[str, Column], unit: str = "unit", name: str = "assign") -> Flow:
         """The general contract of one input: units gives each record the ids of all units it belongs to."""
         spread = self.map(lambda df: df.withColumn(unit, F.explode(units)), name=f"{name}_units")
@@ -181,11 +195,15 @@ def walk(node: Node) -> list[Node]:
 
 
 def associate(flows: Sequence[Flow], units: Sequence[Column], condition: Column, function: Callable[[DataFrame], DataFrame] | None = None, keyed: bool = True) -> Flow:
-    """The general contract of two inputs: candidates share a unit id (keyed) or are all pairs; condition associates them."""
-    left, right = flows
-    if not keyed:
-        return left.cross(right, function, condition)
-    a = left.map(lambda df: df.withColumn("unit", F.explode(units[0])))
-    b = right.map(lambda df: df.withColumn("other_unit", F.explode(units[1])))
-    joined = a.match(b, "unit", "other_unit", lambda df: df.where(condition))
+    """The general contract of several inputs: candidates share a unit id (keyed) or are all combinations; condition associates them."""
+    if len(flows) < 2 or keyed and len(units) != len(flows):
+        raise ContractError("an association needs two inputs at least, and the units of each")
+
+    def in_units(k: int) -> Flow:
+        return flows[k].map(lambda df: df.withColumn("unit" if k == 0 else f"unit_{k}", F.explode(units[k])), name=f"units_{k}")
+
+    joined = in_units(0) if keyed else flows[0]
+    for k in range(1, len(flows)):
+        joined = joined.match(in_units(k), "unit", f"unit_{k}", name=f"with_{k}") if keyed else joined.cross(flows[k], name=f"with_{k}")
+    joined = joined.map(lambda df: df.where(condition), name="associated")
     return joined if function is None else joined.map(function)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from contractflow.functions.times import instant
-from contractflow.sources.io import table
+from contractflow.sources.io import shared_folder, table
 
 QUERIES: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
 
@@ -32,14 +32,20 @@ def stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
 def finished(df: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over all there is and read what it wrote."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/contractflow-streams"
-    place = f"{base}/stream-{uuid.uuid4().hex}"
+    place = shared_folder(spark, f"stream-{uuid.uuid4().hex}")
     if mode == "append":
         df.writeStream.format("parquet").option("path", f"{place}/out").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start().awaitTermination()
         return spark.read.schema(df.schema).parquet(f"{place}/out")
-    name = f"cf_{uuid.uuid4().hex}"
-    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+
+    def keep(batch: DataFrame, number: int) -> None:
+        """Each batch holds the whole result so far, or the rows that changed, written as files of its own."""
+        batch.write.mode("overwrite").parquet(f"{place}/out/batch={number}")
+
+    df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start().awaitTermination()
+    written = spark.read.schema(df.schema.add("batch", "long")).parquet(f"{place}/out")
+    if mode == "complete":
+        written = written.where(F.col("batch") == written.agg(F.max("batch")).first()[0])
+    return written.drop("batch")
 
 
 query("stream_map", "SELECT event_id, user_id FROM events WHERE event_type = 'click'")(lambda s, d: finished(stream(s, d).where("event_type = 'click'").select("event_id", "user_id")))
@@ -62,16 +68,17 @@ def _static(s, d):
     return finished(stream(s, d).join(table(s, d, "customer").select("c_custkey", "c_mktsegment"), F.col("user_id") == F.col("c_custkey")).select("event_id", "c_mktsegment"))
 
 
-@query("stream_dedup", "SELECT DISTINCT user_id, event_type FROM events")
+@query("stream_dedup", "SELECT DISTINCT user_id, event_type, CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS day FROM events")
 def _dedup(s, d):
-    return finished(stream(s, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]))
+    """Once a day: the day is a key with a watermark, so what is remembered of days gone by is let go."""
+    days = stream(s, d).select("user_id", "event_type", F.date_trunc("day", "ts").alias("day")).withWatermark("day", "2 days")
+    return finished(days.dropDuplicates(["user_id", "event_type", "day"]).withColumn("day", F.col("day").cast("long")))
 
 
 @query("stream_foreach_batch", """SELECT l_orderkey, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_custkey % 10 = 3 GROUP BY 1""")
 def _foreach(s, d):
     """Partial sums of each batch are kept; their sum is the answer so far."""
-    base = s.conf.get("spark.checkpoint.dir", None) or "/tmp/contractflow-streams"
-    place = f"{base}/stream-{uuid.uuid4().hex}"
+    place = shared_folder(s, f"stream-{uuid.uuid4().hex}")
     orders = table(s, d, "orders").where("o_custkey % 10 = 3").select("o_orderkey")
 
     def keep(batch: DataFrame, number: int) -> None:
@@ -99,7 +106,23 @@ def _stream_stream(s, d):
     return finished(c.join(p, F.expr("u = user_id AND t2 >= t1 AND t2 <= t1 + INTERVAL 1 HOUR")).select("click", "purchase"))
 
 
-@query("stream_watermark_late")
+@query("stream_left_outer", """SELECT c.event_id AS click, p.event_id AS purchase FROM events c LEFT JOIN events p ON c.user_id = p.user_id AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR
+WHERE c.event_type = 'click' AND (p.event_id IS NOT NULL OR c.ts + INTERVAL 25 HOUR < (SELECT least(max(ts) FILTER (event_type = 'click'), max(ts) FILTER (event_type = 'purchase')) FROM events))""")
+def _left_outer(s, d):
+    """A click without a purchase is given once the watermark of both sides has passed its hour."""
+    c = stream(s, d).where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("ts").alias("t1")).withWatermark("t1", "1 day")
+    p = stream(s, d).where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", F.col("ts").alias("t2")).withWatermark("t2", "1 day")
+    return finished(c.join(p, F.expr("u = user_id AND t2 >= t1 AND t2 <= t1 + INTERVAL 1 HOUR"), "left_outer").select("click", "purchase"))
+
+
+@query("sink_stream", "SELECT event_id, event_type FROM events WHERE value > 50")
+def _sink(s, d):
+    """An append-only stream into a folder of files, read back as a table."""
+    return finished(stream(s, d).where("value > 50").select("event_id", "event_type"))
+
+
+@query("stream_watermark_late", """SELECT day, event_type, n FROM (SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2)
+WHERE day + 86400 <= (SELECT max(epoch(ts)) FROM events) - 3600""")
 def _late(s, d):
     """Windows that the watermark has closed; the last day stays open."""
     w = stream(s, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))

@@ -145,7 +145,7 @@ def _w1(left=46e9, right=0.44e9):
 def test_more_executors_turn_the_choice():
     assert plan(_w1(), Cluster(executors=12)).strategy("pairs") == "broadcast_right"
     many = plan(_w1(), Cluster(executors=120))
-    assert many.strategy("pairs") == "partition_merge" and many.strategy("sums") == "reuse"
+    assert many.strategy("pairs") == "partition_merge" and many.strategy("sums") == "reuse_order"
 
 
 def test_unknown_sizes_get_the_robust_way():

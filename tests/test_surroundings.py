@@ -3,6 +3,7 @@
 import json
 from collections import Counter
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -13,7 +14,7 @@ from contractflow.plans.lowering import run
 from contractflow.plans.planner import plan
 from contractflow.plans.registry import Strategy, apply_contract, register_contract
 from contractflow.plans.spanning import edges
-from contractflow.program import ContractError, Flow, PartitionedBy, SameKey, SuperKey, UniqueKey
+from contractflow.program import ContractError, Flow, PartitionedBy, SameKey, SizeHints, SuperKey, UniqueKey, associate
 
 
 def test_a_registered_contract_is_planned_by_its_bytes(spark):
@@ -47,7 +48,7 @@ def test_edges_name_what_travels():
     pairs = a.match(b, "k", "j", emits=SuperKey(("k", "p")), name="pairs")
     found = {(p, c): (pattern, post, pre) for p, c, pattern, post, pre, _ in edges(pairs.reduce(("k", "p"), {}, name="sums"))}
     assert found[("lines", "pairs")][0] == "point-wise" and found[("orders", "pairs")][:2] == ("bipartite", "hash the key")
-    assert found[("pairs", "sums")] == ("point-wise", "none", "group where it lies")
+    assert found[("pairs", "sums")] == ("point-wise", "none", "group as it is sorted")
     small = a.match(Flow.source(None, "j", 1e6, name="few"), "k", "j", name="pairs")
     assert {p: pattern for p, _, pattern, _, _, _ in edges(small)}["few"] in ("replicated", "bipartite")
     crossed = a.cross(b, strategy="grid", name="all")
@@ -95,9 +96,73 @@ def test_long_lists_become_joins(spark):
 
 def test_correlation_broadcasts_only_what_fits(spark, small):
     df = spark.read.parquet(f"{small}/embeddings.parquet").where("vec_id < 20")
-    near = tasks.pairwise_correlation(df, "vec_id", "embedding", True, size=1e3)
-    far = tasks.pairwise_correlation(df, "vec_id", "embedding", True, size=1e12)
+    blocks = tasks.pairwise_correlation(df, "vec_id", "embedding", True)
+    near = tasks.pairwise_correlation(df, "vec_id", "embedding", True, "broadcast_right", size=1e3)
+    assert "Broadcast" not in blocks._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastNestedLoopJoin" in near._jdf.queryExecution().executedPlan().toString()
-    assert "BroadcastNestedLoopJoin" not in far._jdf.queryExecution().executedPlan().toString()
-    rows = [{(r.id1, r.id2): r.rho for r in x.collect()} for x in (near, far)]
-    assert len(rows[0]) == 190 and rows[0].keys() == rows[1].keys() and all(abs(rows[0][k] - rows[1][k]) < 1e-12 for k in rows[0])
+    rounded = lambda d: {(r["id1"], r["id2"]): round(r["rho"], 9) for r in d.collect()}
+    assert rounded(near) == rounded(blocks) and blocks.count() == 190
+    with pytest.raises(ValueError, match="cannot run here"):
+        tasks.pairwise_correlation(df, "vec_id", "embedding", True, "broadcast_right", size=1e12)
+
+
+@pytest.mark.parametrize("executors", [1, 12, 120])
+def test_the_planner_picks_what_ships_least(spark, executors):
+    """Estimates are within twice what is measured, and the choice is the least of what is measured."""
+    from contractflow.measures import traffic
+
+    d, cluster = "/root/testdata/sf0.1", Cluster(executors=executors, tasks=8)
+    moved, guessed = {}, {}
+    for name in ("broadcast", "partition"):
+        flow = tasks.w1_flow(spark, d, "auto")
+        forced = {"broadcast": "broadcast_right", "partition": "partition_merge"}[name]
+        guessed[name] = min(total for n, s, _, total, _, _ in plan(flow, cluster).considered if n == "pairs" and s == forced)
+        moved[name] = traffic(run(tasks.w1_flow(spark, d, name)), executors)["traffic_bytes"]
+        assert 0.5 < guessed[name] / moved[name] < 2, (name, guessed, moved)
+    picked = plan(tasks.w1_flow(spark, d, "auto"), cluster).strategy("pairs")
+    assert picked == {"broadcast": "broadcast_right", "partition": "partition_merge"}[min(moved, key=moved.get)]
+
+
+def test_calls_are_held_to_what_was_announced(spark):
+    df = spark.range(6).selectExpr("id % 2 AS k", "id AS v")
+    twice = lambda parts: (pd.concat([p, p]) for p in parts)
+    flow = lambda n: Flow.source(df, "k").map(twice, hints=SizeHints(max_per_call=n), opaque_schema="k long, v long")
+    assert run(flow(2)).count() == 12
+    with pytest.raises(Exception, match="of at most 1"):
+        run(flow(1)).count()
+    group = lambda n: Flow.source(df, "k").reduce("k", lambda p: p, opaque_schema="k long, v long", hints=SizeHints(max_per_call=n))
+    assert run(group(3)).count() == 6
+    with pytest.raises(Exception, match="of at most 2"):
+        run(group(2)).count()
+
+
+def test_groups_come_sorted_in_one_sort(spark):
+    df = spark.createDataFrame([(i % 3, (7 * i) % 20) for i in range(20)], "k long, v long").repartition(3)
+    first = lambda p: p.head(1)
+    made = run(Flow.source(df, "k").reduce("k", first, opaque_schema="k long, v long", sort_by=("v",)))
+    least = {}
+    for i in range(20):
+        least[i % 3] = min(least.get(i % 3, 99), (7 * i) % 20)
+    assert made._jdf.queryExecution().sparkPlan().toString().count("Sort [") == 1 and made._jdf.queryExecution().executedPlan().toString().count("Sort [") == 1
+    assert {r["k"]: r["v"] for r in made.collect()} == least
+
+
+def test_sides_that_share_a_name_are_refused(spark):
+    a, b = (Flow.source(spark.range(3).selectExpr(f"id AS {k}", "id AS same"), k) for k in ("x", "y"))
+    for flow in (a.match(b, "x", "y"), a.cross(b, strategy="grid"), a.padded(b, "x", "y", "left")):
+        with pytest.raises(ContractError, match="same"):
+            run(flow)
+
+
+def test_three_inputs_are_associated(spark):
+    flows = [Flow.source(spark.range(6).withColumnRenamed("id", c)) for c in "abc"]
+    units = [F.array(F.col(c) % 2) for c in "abc"]
+    made = run(associate(flows, units, F.expr("a < b AND b < c"), lambda d: d.select("a", "b", "c"))).collect()
+    assert {tuple(r) for r in made} == {(a, b, c) for a in range(6) for b in range(6) for c in range(6) if a < b < c and a % 2 == b % 2 == c % 2}
+
+
+def test_edges_have_a_channel_and_a_degree_of_their_own(spark, small):
+    from contractflow.queries import QUERIES
+
+    assert "hashpartitioning(l_orderkey" in QUERIES["w1_partitions"](spark, small)._jdf.queryExecution().executedPlan().toString()
+    assert "channel-" in str(QUERIES["w1_file_channel"](spark, small).inputFiles())
