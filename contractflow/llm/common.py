@@ -78,17 +78,6 @@ def identified(docs: DataFrame, *more: str) -> DataFrame:
     )
 
 
-#: Tasks that the rows of one key are spread over at most.
-SALTS = 64
-
-
-def attach(rows: DataFrame, key: str, values: DataFrame, how: str = "inner") -> DataFrame:
-    """rows joined with values, which has one row per key. However many rows share a key, they are spread over SALTS tasks, and the value travels to each of them once."""
-    salted = rows.withColumn("_salt", F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)))
-    asked = salted.select(key, "_salt").where(F.col(key).isNotNull()).distinct()
-    return salted.join(asked.join(values, key), [key, "_salt"], how).drop("_salt")
-
-
 def splitmix(x: np.ndarray) -> np.ndarray:
     """Finaliser that spreads every input bit over a 64-bit word; works in place on uint64."""
     x ^= x >> np.uint64(30)

@@ -8,7 +8,7 @@ and what is left is verified on the whole sets. Bands miss a pair at
 similarity 0.8 with probability 5e-6, less above.
 
 Buckets of a band are never expanded into pairs of rows. Every task first finds how its own
-members hang together and links them as a tree of degree three, so a bucket gets one row per task; the
+members hang together and links them as a tree of bounded degree, so a bucket gets one row per task; the
 components of these links are what one task compares, or, above BLOCK classes, what a
 grid of tasks compares block by block, each returning one row per class: its number of links and
 a class that it hangs together with. In a component of over GIANT classes, which texts of one template may form though few of them are
@@ -38,6 +38,8 @@ WORDS = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 40, 6
 STEP = 24
+#: Neighbours of a class in the trees that stand for what hangs together, so that no class has a join to itself.
+ARITY = 64
 TOLERANCE = 1e-7
 #: Classes that one task compares with as many others.
 BLOCK = 512
@@ -94,17 +96,17 @@ def _packed(rows: np.ndarray, bucket: np.ndarray, kind: int) -> Iterator[pa.Reco
 
 
 def tree(label: np.ndarray) -> np.ndarray:
-    """The rows of each label as a binary tree in their order: the row above each, itself for the first. No row has many neighbours."""
+    """The rows of each label as a tree in their order: the row above each, itself for the first. No row has over ARITY below it."""
     order = np.argsort(label, kind="stable")
     begins = np.flatnonzero(np.concatenate([[True], np.diff(label[order]) != 0])) if len(order) else order
     place = np.arange(len(order)) - np.repeat(begins, np.diff(np.concatenate([begins, [len(order)]])))
     above = np.empty(len(order), np.int64)
-    above[order] = order[np.arange(len(order)) - place + np.maximum(place - 1, 0) // 2]
+    above[order] = order[np.arange(len(order)) - place + np.maximum(place - 1, 0) // ARITY]
     return above
 
 
 def _forest(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of rows (key, class): the classes that hang together as a binary tree under the least, and one row per key with that least class."""
+    """Of rows (key, class): the classes that hang together as a tree under the least, and one row per key with that least class."""
     if not len(rows):
         return np.zeros(0, _LINK), rows
     rows = rows[np.argsort(rows["key"], kind="stable")]
@@ -207,11 +209,11 @@ def components(links: DataFrame) -> DataFrame:
     both = common.checkpointed(both)
     labels = common.checkpointed(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("root")))
     while True:
-        near = both.join(labels.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("near"))
-        step = labels.join(near, "node", "left").select("node", F.col("root").alias("old"), F.least("root", F.coalesce("near", "root")).alias("root"))
-        roots = labels.select(F.col("node").alias("root"), F.col("root").alias("far"))
-        new = common.attach(step, "root", roots, "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root"))
-        new = common.checkpointed(new)
+        nothing = F.lit(None).cast("long").alias("old")
+        own = labels.select("node", F.col("root").alias("old"), "root")
+        near = both.join(labels.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), nothing, "root")
+        far = labels.join(labels.select(F.col("node").alias("root"), F.col("root").alias("far")), "root").select("node", nothing, F.col("far").alias("root"))
+        new = common.checkpointed(own.union(near).union(far).groupBy("node").agg(F.max("old").alias("old"), F.min("root").alias("root")))
         if new.where("old <> root").isEmpty():
             return new.select("node", "root")
         labels = new.select("node", "root")
@@ -389,7 +391,7 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int
 
     near = components(links)
     sizes = near.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
-    sized = common.attach(near, "root", sizes)
+    sized = near.join(sizes, "root")
     asked = sized.join(classes, sized["node"] == classes["cls"]).select("first.did", "first.dh", "cls", "copies", F.col("root").alias("comp"), "size")
 
     def sets_of(some: DataFrame) -> DataFrame:
@@ -401,7 +403,7 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int
         sets = common.checkpointed(sets_of(asked.where(F.col("size") > GIANT)))
         buckets = sets.select("cls", "grams").mapInArrow(_bands, "cls long, band int, key long").select("cls", "band", F.xxhash64("band", "key").alias("comp"))
         shared = buckets.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-        cells = cells.unionByName(_cells(common.attach(buckets, "comp", shared)).join(sets.select("cls", "copies", "grams"), "cls"))
+        cells = cells.unionByName(_cells(buckets.join(shared, "comp")).join(sets.select("cls", "copies", "grams"), "cls"))
     group = F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("comp"), F.lit(16 * n))).otherwise(F.xxhash64("comp", "low", "high"))
     found = common.checkpointed(cells.withColumn("group", group).drop("blocks").groupBy("group").applyInArrow(verify(threshold, tolerance), "cls long, links long, above long"))
 
@@ -410,8 +412,8 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, n_words: int
     by_class = classes.join(linked, "cls", "left").join(final.withColumnRenamed("node", "cls"), "cls", "left")
     by_class = by_class.select("cls", "least", F.coalesce("root", "cls").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     heads = by_class.groupBy("root").agg(F.min("least").alias("class_id"))
-    by_class = common.attach(by_class, "root", heads).select("cls", "root", "class_id", "n_links")
-    return common.attach(ids, "cls", by_class, "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), "root", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
+    by_class = by_class.join(heads, "root").select("cls", "root", "class_id", "n_links")
+    return ids.join(by_class, "cls", "left").select("doc_id", "did", "dh", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), "root", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("n").alias("n_shingles"))
 
 
 def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ from contractflow.llm import common
 PARCEL = "place long, home long, kind int, sender long, payload binary"
 SCHEMA = pa.schema([("place", pa.int64()), ("home", pa.int64()), ("kind", pa.int32()), ("sender", pa.int64()), ("payload", pa.binary())])
 #: Bytes of a table's files whose texts share a home.
-HOME_BYTES = 8 << 20
+HOME_BYTES = 3 << 20
 #: Keys that a bucket joins at a time.
 KEYS = 2_000_000
 
@@ -147,7 +147,7 @@ def at_home(docs: DataFrame, homes: int) -> DataFrame:
 
 def counts_for(docs: DataFrame) -> tuple[int, int]:
     """Homes and buckets for docs, by their bytes and the session's tasks."""
-    n = common.parts(docs, 4 * HOME_BYTES)
+    n = common.parts(docs)
     return max(n, -(-common.known_bytes(docs) // HOME_BYTES)), n
 
 

@@ -38,7 +38,7 @@ GRAM = 32
 #: Entries of a trigger that are ordered in one task; windows of triggers with more are dealt by themselves.
 HOT = 256
 HOT_AT_HOME = 32
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 
 _ENTRIES, _SAID, _PARSE, _SPANS, _DIFFERENT, _WINDOWS, _EARLIER, _OWN = range(8)
 _EARLIER_ENTRY, _DIFFERS, _IS_HOT = 1, 2, 4
@@ -357,8 +357,12 @@ def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, h
     entries = texts.groupBy("home").applyInArrow(send_entries(length, gram, n, min(hot, HOT_AT_HOME)), parcels.PARCEL)
     known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "i8", "u4", "u4", "u1"), order_entries(hot)), parcels.PARCEL)
     different = parcels.dealt(home_step(known, send_different(length, gram, n)), n)
-    windows = parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "i8", "u4", "u4"), first_windows)
-    settled = different.mapInArrow(order_different(length), parcels.PARCEL).mapInArrow(windows, parcels.PARCEL)
+    entries_in_order, windows = order_different(length), parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "i8", "u4", "u4"), first_windows)
+
+    def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from windows(entries_in_order(batches))  # in one Python worker
+
+    settled = different.mapInArrow(settle, parcels.PARCEL)
     return home_step(settled, remove(length), OUTPUT)
 
 
