@@ -1,8 +1,8 @@
 """Operator 6: document scores by masked pseudo-likelihood.
 
-A window network predicts every token from SIDE tokens on each side: the embeddings
-of the neighbours, one table per place, are summed, passed through tanh and held against an
-output table. A document's score is the sum of the log-probabilities of all its tokens.
+A window network predicts every token from SIDE tokens on each side. Its input is the one-hot code of each neighbour's place; its output has two
+levels, the token's class and the token within the class, each a softmax over a bias and the sum of the neighbours' weights, times the
+level's gate. A document's score is the sum of the log-probabilities of all its tokens.
 
 Every word of the corpus, of any length, is counted by its hash, and the table of counts stays in Spark, so it
 grows with the corpus. The network's tokens are the FREQUENT most frequent words and, for all other words, SHARED tokens that
@@ -10,9 +10,11 @@ their hashes deal them to. A word's probability is that of its token, times its
 of the words that have the token: each word is scored by its own count. Words above HOT_RATE are looked
 up where the document is; for the others a chunk's words travel to their bucket of the table, and their sums back.
 
-Training is a pass over all documents: each task runs stochastic gradient steps over its own texts
-from a common start, and the tables, weighted by tokens, are averaged block by block in Spark; ROUNDS such passes follow each
-other. Only the average and the words above HOT_RATE reach the driver, so its memory does not depend on the corpus.
+Training reads all documents. The weights of a place are the logarithms of how much more often a class (or a token of its class) stands beside a
+neighbour than elsewhere, smoothed by SMOOTH counts: the likeliest ones where the place is the only input. Together they count too
+much, as neighbours depend on each other; so the two gates are trained by Newton's method on the likelihood of all tokens of the corpus, ROUNDS
+steps. Counts and derivatives are sums over tasks, so the result does not depend on how the rows are dealt. Only these
+sums and the words above HOT_RATE reach the driver, so its memory does not depend on the corpus.
 
 Defined cases: a null or wordless text has no token, score 0 and a null mean; rows that repeat an id are scored each; a
 corpus without words scores nothing; other columns are ignored.
@@ -21,7 +23,7 @@ corpus without words scores nothing; other columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -32,17 +34,19 @@ from pyspark.sql import functions as F
 from contractflow.llm import common
 
 SIDE = 2
-WIDTH = 16
-FREQUENT, SHARED = 96, 32
+#: Classes, and tokens of each.
+CLASSES, MEMBERS = 32, 32
+SHARED = 64
+FREQUENT = CLASSES * MEMBERS - SHARED
+TOKENS = FREQUENT + SHARED  # the border of a text is one more, of a class of its own
 #: Words of at least this share of all words, so at most its inverse, are known to every task; the counts of all others are asked from their buckets.
 HOT_RATE = 1e-5
-BATCH = 2048
-RATE = 0.5
+SMOOTH = 20.0
 ROUNDS = 1
-SEED = 7
-#: Rows of all tables that travel together when they are averaged.
+START, MOST = 0.5, 1.5
+#: Counts of all tables that travel together when they are added up.
 BLOCK = 4096
-#: Tokens of one step of the scoring pass.
+#: Tokens of one step.
 STEP = 16384
 
 
@@ -120,10 +124,11 @@ def _unpacked(keep: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> Callable[
 
 
 def frequent_words(counts: DataFrame) -> np.ndarray:
+    """The FREQUENT most frequent words, most frequent first."""
     # The most frequent of all are among each bucket's most frequent.
     made = counts.mapInArrow(_unpacked(lambda words, n: np.lexsort((words, -n))[:FREQUENT]), "word long, n long")
     rows = made.orderBy(F.desc("n"), "word").limit(FREQUENT).toArrow()
-    return np.sort(rows.column("word").to_numpy().view(np.uint64))
+    return rows.column("word").to_numpy().view(np.uint64)
 
 
 def vocabulary(docs: DataFrame) -> np.ndarray:
@@ -160,25 +165,36 @@ class Shares:
         return Shares(words[order], n[order], shared)
 
 
+_PLACES = (*range(-SIDE, 0), *range(1, SIDE + 1))
+
+
 @dataclass
 class Network:
     words: np.ndarray  # sorted hashes of the frequent words
-    inputs: np.ndarray  # places x tokens x WIDTH
-    outputs: np.ndarray  # tokens x WIDTH
-    bias: np.ndarray
+    token: np.ndarray  # their tokens: ranks by frequency
+    class_weights: np.ndarray  # places x (tokens and border) x classes
+    member_weights: np.ndarray  # places x (classes and border) x classes x members
+    class_bias: np.ndarray
+    member_bias: np.ndarray  # classes x members
+    gates: tuple[float, float] = (START, START)
 
     @staticmethod
-    def start(words: np.ndarray, seed: int) -> Network:
-        rng, size = np.random.default_rng(seed), FREQUENT + SHARED + 1  # the last token is the border of a text
-        return Network(words, rng.normal(0, 0.1, (2 * SIDE, size, WIDTH)).astype(np.float32), rng.normal(0, 0.1, (size, WIDTH)).astype(np.float32), np.zeros(size, np.float32))
-
-    def flat(self) -> np.ndarray:
-        return np.concatenate([self.inputs.ravel(), self.outputs.ravel(), self.bias])
+    def of(words: np.ndarray, beside: np.ndarray, near: np.ndarray) -> Network:
+        """From the frequent words and counts: beside (places x tokens and border x classes), near (places x classes and border x tokens)."""
+        order = np.argsort(words)
+        seen = near[0].sum(axis=0).reshape(CLASSES, MEMBERS)
+        of_class = seen.sum(axis=1) + 1.0
+        of_class /= of_class.sum()
+        of_member = (seen + 1.0) / (seen + 1.0).sum(axis=1, keepdims=True)
+        near = near.reshape(len(_PLACES), CLASSES + 1, CLASSES, MEMBERS)
+        class_weights = np.log((beside + SMOOTH * of_class) / (beside.sum(axis=2, keepdims=True) + SMOOTH)) - np.log(of_class)
+        member_weights = np.log((near + SMOOTH * of_member) / (near.sum(axis=3, keepdims=True) + SMOOTH)) - np.log(of_member)
+        small = [x.astype(np.float32) for x in (class_weights, member_weights, np.log(of_class), np.log(of_member))]
+        return Network(words[order], order, *small)
 
-    def with_flat(self, flat: np.ndarray) -> Network:
-        a, b = self.inputs.size, self.outputs.size
-        flat = flat.astype(np.float32)
-        return Network(self.words, flat[:a].reshape(self.inputs.shape).copy(), flat[a : a + b].reshape(self.outputs.shape).copy(), flat[a + b :].copy())
+    @staticmethod
+    def untrained(words: np.ndarray) -> Network:
+        return Network.of(words, np.zeros((len(_PLACES), TOKENS + 1, CLASSES)), np.zeros((len(_PLACES), CLASSES + 1, TOKENS)))
 
     def tokens(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Tokens with SIDE borders around each document, places of the words among them, offsets by document."""
@@ -190,91 +206,106 @@ class Network:
         token = (FREQUENT + (digest % np.uint64(SHARED))).astype(np.int64)
         if len(self.words):
             at = np.minimum(np.searchsorted(self.words, digest), len(self.words) - 1)
-            token = np.where(self.words[at] == digest, at, token)
+            token = np.where(self.words[at] == digest, self.token[at], token)
         row = np.repeat(np.arange(len(woffsets) - 1), np.diff(woffsets))
         place = np.arange(len(token)) + (row + 1) * SIDE
-        padded = np.full(len(token) + len(woffsets) * SIDE, FREQUENT + SHARED, np.int64)
+        padded = np.full(len(token) + len(woffsets) * SIDE, TOKENS, np.int64)
         padded[place] = token
         return padded, place
 
-    def hidden(self, padded: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
-        around = [padded[place + d] for d in (*range(-SIDE, 0), *range(1, SIDE + 1))]
-        h = self.inputs[0][around[0]]
-        for k in range(1, 2 * SIDE):
-            h += self.inputs[k][around[k]]
-        return np.tanh(h), around
+    def levels(self, padded: np.ndarray, place: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Of class and member: bias, sum of the neighbours' weights, and the true one's place."""
+        own_class, member = np.divmod(padded[place], MEMBERS)
+        by_class, by_member = np.zeros((len(place), CLASSES), np.float32), np.zeros((len(place), MEMBERS), np.float32)
+        for k, d in enumerate(_PLACES):
+            beside = padded[place + d]
+            by_class += self.class_weights[k][beside]
+            by_member += self.member_weights[k][beside // MEMBERS, own_class]
+        return [(self.class_bias, by_class, own_class), (self.member_bias[own_class], by_member, member)]
 
     def log_probabilities(self, padded: np.ndarray, place: np.ndarray) -> np.ndarray:
-        out = np.empty(len(place), np.float64)
+        out = np.zeros(len(place), np.float64)
+        for i in range(0, len(place), STEP):
+            rows = np.arange(min(STEP, len(place) - i))
+            for gate, (bias, weights, own) in zip(self.gates, self.levels(padded, place[i : i + STEP]), strict=True):
+                z = bias + np.float32(gate) * weights
+                out[i : i + STEP] += z[rows, own] - np.log(np.exp(z).sum(axis=1))
+        return out
+
+    def derivatives(self, padded: np.ndarray, place: np.ndarray) -> np.ndarray:
+        """First and (negative) second derivative of the log-likelihood by each gate, summed over the tokens."""
+        out = np.zeros((2, 2))
         for i in range(0, len(place), STEP):
-            p = place[i : i + STEP]
-            z = self.hidden(padded, p)[0] @ self.outputs.T + self.bias
-            z -= z.max(axis=1, keepdims=True)
-            own = z[np.arange(len(p)), padded[p]]
-            out[i : i + STEP] = own - np.log(np.exp(z).sum(axis=1))
+            rows = np.arange(min(STEP, len(place) - i))
+            for level, (gate, (bias, weights, own)) in enumerate(zip(self.gates, self.levels(padded, place[i : i + STEP]), strict=True)):
+                p = np.exp(bias + np.float32(gate) * weights)
+                p /= p.sum(axis=1, keepdims=True)
+                mean = np.einsum("ij,ij->i", p, weights)
+                spread = np.einsum("ij,ij,ij->i", p, weights, weights) - mean * mean
+                out[level] += (weights[rows, own] - mean).sum(dtype=np.float64), spread.sum(dtype=np.float64)
         return out
 
-    def step(self, padded: np.ndarray, place: np.ndarray, rate: float) -> None:
-        h, around = self.hidden(padded, place)
-        z = h @ self.outputs.T + self.bias
-        z -= z.max(axis=1, keepdims=True)
-        np.exp(z, out=z)
-        z /= z.sum(axis=1, keepdims=True)
-        z[np.arange(len(place)), padded[place]] -= 1  # gradient of the logits
-        z *= rate / len(place)
-        back = (z @ self.outputs) * (1 - h * h)
-        self.outputs -= z.T @ h
-        self.bias -= z.sum(axis=0)
-        size = len(self.bias)
-        for k, a in enumerate(around):
-            hot = np.zeros((len(a), size), np.float32)
-            hot[np.arange(len(a)), a] = 1
-            self.inputs[k] -= hot.T @ back
-
-
-def train_task(network: Network) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Steps over all texts of a task; its tables, weighted by its tokens, in blocks."""
+
+def count_neighbours(network: Network) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A task's counts of classes beside tokens and of tokens beside classes, in blocks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, seen = network.with_flat(network.flat()), 0
+        beside, near = np.zeros((len(_PLACES), (TOKENS + 1) * CLASSES)), np.zeros((len(_PLACES), (CLASSES + 1) * TOKENS))
         for batch in batches:
             for _, _, part, at in common.chunks(*common.utf8(batch.column("text"))):
-                padded, place, _ = own.tokens(part, at)
-                for i in range(0, len(place), BATCH):
-                    p = place[i : i + BATCH]
-                    own.step(padded, p, RATE * min(1, len(p) / BATCH))
-                seen += len(place)
-        if seen:
-            flat = own.flat().astype(np.float64) * seen
-            for k in range(0, len(flat), BLOCK):
-                yield pa.record_batch([pa.array([k // BLOCK], pa.int64()), pa.array([seen], pa.int64()), pa.array([flat[k : k + BLOCK].tobytes()], pa.binary())], names=["block", "weight", "sums"])
+                padded, place, _ = network.tokens(part, at)
+                own = padded[place]
+                for k, d in enumerate(_PLACES):
+                    other = padded[place + d]
+                    beside[k] += np.bincount(other * CLASSES + own // MEMBERS, minlength=beside.shape[1])
+                    near[k] += np.bincount(other // MEMBERS * TOKENS + own, minlength=near.shape[1])
+        flat = np.concatenate([beside.ravel(), near.ravel()])
+        for k in range(0, len(flat), BLOCK):
+            if flat[k : k + BLOCK].any():
+                yield pa.record_batch([pa.array([k // BLOCK], pa.int64()), pa.array([flat[k : k + BLOCK].tobytes()], pa.binary())], names=["block", "sums"])
 
     return run
 
 
 def _add_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     sums: dict[int, np.ndarray] = {}
-    weights: dict[int, int] = {}
     for batch in batches:
-        for b, w, s in zip(*(batch.column(c).to_pylist() for c in ("block", "weight", "sums")), strict=True):
+        for b, s in zip(*(batch.column(c).to_pylist() for c in ("block", "sums")), strict=True):
             sums[b] = sums.get(b, 0) + np.frombuffer(s, np.float64)
-            weights[b] = weights.get(b, 0) + w
     for b, s in sums.items():
-        yield pa.record_batch([pa.array([b], pa.int64()), pa.array([weights[b]], pa.int64()), pa.array([s.tobytes()], pa.binary())], names=["block", "weight", "sums"])
+        yield pa.record_batch([pa.array([b], pa.int64()), pa.array([s.tobytes()], pa.binary())], names=["block", "sums"])
+
+
+def derive(network: Network) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros((2, 2))
+        for batch in batches:
+            for _, _, part, at in common.chunks(*common.utf8(batch.column("text"))):
+                padded, place, _ = network.tokens(part, at)
+                total += network.derivatives(padded, place)
+        yield pa.record_batch([pa.array([0, 1]), pa.array(total[:, 0]), pa.array(total[:, 1])], names=["level", "first", "second"])
+
+    return run
 
 
-def train(docs: DataFrame, rounds: int = ROUNDS, seed: int = SEED, counts: DataFrame | None = None) -> Network:
-    network = Network.start(vocabulary(docs) if counts is None else frequent_words(counts), seed)
-    kinds = "block long, weight long, sums binary"
+def train(docs: DataFrame, rounds: int = ROUNDS, counts: DataFrame | None = None) -> Network:
+    words = vocabulary(docs) if counts is None else frequent_words(counts)
     n = common.shuffle_partitions(docs.sparkSession)
+    made = docs.select("text").mapInArrow(count_neighbours(Network.untrained(words)), "block long, sums binary")
+    # Two levels, so that no task adds up the blocks of more than about n tasks' worth at once.
+    some = made.repartition(n, "block", F.pmod(F.xxhash64("sums"), F.lit(max(1, n // 8)))).mapInArrow(_add_blocks, "block long, sums binary")
+    beside = len(_PLACES) * (TOKENS + 1) * CLASSES
+    flat = np.zeros(beside + len(_PLACES) * (CLASSES + 1) * TOKENS)
+    for r in some.repartition(n, "block").mapInArrow(_add_blocks, "block long, sums binary").toArrow().to_pylist():
+        flat[r["block"] * BLOCK : (r["block"] + 1) * BLOCK] = np.frombuffer(r["sums"], np.float64)
+    network = Network.of(words, flat[:beside].reshape(len(_PLACES), TOKENS + 1, CLASSES), flat[beside:].reshape(len(_PLACES), CLASSES + 1, TOKENS))
     for _ in range(rounds):
-        made = docs.select("text").mapInArrow(train_task(network), kinds)
-        # Two levels, so that no task adds up the blocks of more than about n tasks' worth at once.
-        some = made.repartition(n, "block", F.pmod(F.xxhash64("sums"), F.lit(max(1, n // 8)))).mapInArrow(_add_blocks, kinds)
-        rows = some.repartition(n, "block").mapInArrow(_add_blocks, kinds).toArrow().to_pylist()
-        if rows:
-            rows.sort(key=lambda r: r["block"])
-            network = network.with_flat(np.concatenate([np.frombuffer(r["sums"], np.float64) / r["weight"] for r in rows]))
+        sums = docs.select("text").mapInArrow(derive(network), "level long, first double, second double").groupBy("level").agg(F.sum("first").alias("first"), F.sum("second").alias("second"))
+        gates = list(network.gates)
+        for r in sums.collect():
+            if r["second"] > 0:  # the sums' last digits depend on the order of tasks, the gates' do not
+                gates[r["level"]] = round(min(MOST, max(0.0, gates[r["level"]] + r["first"] / r["second"])), 6)
+        network = replace(network, gates=tuple(gates))
     return network
 
 

@@ -244,7 +244,7 @@ def train(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     vocabulary = np.union1d(*telling)
     columns = tuple(np.searchsorted(vocabulary, t) for t in (telling[0], *[telling[1]] * (KINDS + 1)))
     packed = rows.mapInArrow(_bits(vocabulary), "doc_id long, dh binary, bits binary").toArrow().sort_by([("doc_id", "ascending"), ("dh", "ascending")])
-    bits = np.frombuffer(b"".join(packed.column("bits").to_pylist()), np.uint8).reshape(len(toxic), -1)
+    bits = np.frombuffer(b"".join(packed.column("bits").to_pylist()), np.uint8).reshape(len(toxic), -(-len(vocabulary) // 8))
     present = np.unpackbits(bits, axis=1, count=len(vocabulary)).astype(float) if len(vocabulary) else np.zeros((len(toxic), 0))
     part = np.full(len(toxic), -1)
     if toxic.any():

@@ -326,32 +326,61 @@ def test_languages_are_told_apart(spark, small, empty):
     assert learn(empty) is None and identify(rows, None).where("lang_pred <> 'und'").count() == 0
 
 
-def test_pseudo_likelihood_learns(docs, empty):
-    rows = docs.select("doc_id", "text")
-    from contractflow.llm.pseudo_likelihood import Network, vocabulary
-
-    before = pseudo_likelihood(rows, Network.start(vocabulary(rows), 7)).agg(F.sum("log_likelihood")).first()[0]
-    after = pseudo_likelihood(rows, train_network(rows, 4)).collect()
-    assert sum(r["log_likelihood"] for r in after) > before
-    assert all((r["n_tokens"] == 0) == (r["mean_log_likelihood"] is None) for r in after) and len(after) == docs.count()
+def test_pseudo_likelihood_learns_the_same_however_rows_are_dealt(spark, small, empty):
+    """Well above the unigram model on documents that it has not read, whatever the partitions."""
+    from contractflow.llm import pseudo_likelihood as op6
+
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text")
+    known, held_out = docs.where("doc_id % 5 <> 0"), docs.where("doc_id % 5 = 0")
+    found = []
+    for n in (1, 7, 64):
+        net = train_network(known.repartition(n))
+        rows = pseudo_likelihood(held_out.repartition(3), net, op6.word_counts(known)).collect()
+        found.append(sum(r["log_likelihood"] for r in rows) / sum(r["n_tokens"] for r in rows))
+    alone = pseudo_likelihood(held_out, op6.replace(net, gates=(0.0, 0.0)), op6.word_counts(known)).collect()
+    unigram = sum(r["log_likelihood"] for r in alone) / sum(r["n_tokens"] for r in alone)
+    assert max(found) - min(found) < 1e-4 and found[0] > unigram + 0.05
+    assert all((r["n_tokens"] == 0) == (r["mean_log_likelihood"] is None) for r in rows)
     assert pseudo_likelihood(empty, train_network(empty)).count() == 0
 
 
+def _own_network(rng):
+    from contractflow.llm import pseudo_likelihood as op6
+
+    return op6.Network.of(np.sort(rng.integers(0, 2**63, 5).astype(np.uint64)), rng.integers(0, 9, (4, op6.TOKENS + 1, op6.CLASSES)) * 1.0, rng.integers(0, 9, (4, op6.CLASSES + 1, op6.TOKENS)) * 1.0)
+
+
 def test_pseudo_likelihood_is_the_networks_own():
-    from contractflow.llm.pseudo_likelihood import FREQUENT, SHARED, Network
+    from contractflow.llm import pseudo_likelihood as op6
 
-    net = Network.start(np.zeros(0, np.uint64), 3)
+    net = _own_network(np.random.default_rng(3))
     data = np.frombuffer(b"one two three onetwo", np.uint8)
     padded, place, woffsets = net.tokens(data, np.array([0, 13, 20]))
     got = net.log_probabilities(padded, place)
-    border = FREQUENT + SHARED
     row = padded[place].tolist()
-    for docs_row in (row[:3], row[3:]):
-        line = [border] * 2 + docs_row + [border] * 2
-        for i in range(len(docs_row)):
-            h = np.tanh(sum(net.inputs[k][line[i + 2 + d]] for k, d in enumerate((-2, -1, 1, 2))))
-            z = net.outputs @ h + net.bias
-            assert abs(got[row.index(docs_row[i]) if row.count(docs_row[i]) == 1 else i] - (z[docs_row[i]] - np.log(np.exp(z).sum()))) < 1e-4
+    for first, own in ((0, row[:3]), (3, row[3:])):
+        line = [op6.TOKENS] * 2 + own + [op6.TOKENS] * 2
+        for i, t in enumerate(own):
+            around = [line[i + 2 + d] for d in (-2, -1, 1, 2)]
+            c, m = divmod(t, op6.MEMBERS)
+            z = net.class_bias + 0.5 * sum(net.class_weights[k][a] for k, a in enumerate(around))
+            y = net.member_bias[c] + 0.5 * sum(net.member_weights[k][a // op6.MEMBERS, c] for k, a in enumerate(around))
+            assert abs(got[first + i] - (z[c] - np.log(np.exp(z).sum()) + y[m] - np.log(np.exp(y).sum()))) < 1e-4
+
+
+def test_the_gates_derivatives_are_those_of_the_likelihood():
+    from dataclasses import replace
+
+    rng = np.random.default_rng(8)
+    net = _own_network(rng)
+    data = np.frombuffer(" ".join(f"w{i}" for i in rng.integers(0, 50, 400)).encode(), np.uint8)
+    padded, place, _ = net.tokens(data, np.array([0, len(data)]))
+    made = net.derivatives(padded, place)
+    for level in range(2):
+        up, down = (replace(net, gates=tuple(0.5 + (e if k == level else 0) for k in range(2))).log_probabilities(padded, place).sum() for e in (0.01, -0.01))
+        middle = net.log_probabilities(padded, place).sum()
+        assert abs((up - down) / 0.02 - made[level, 0]) < 0.01 * abs(made[level, 0]) + 0.05
+        assert abs((2 * middle - up - down) / 1e-4 - made[level, 1]) < 0.05 * made[level, 1]
 
 
 @pytest.mark.parametrize("rate", [1e-5, 1.0])
@@ -361,9 +390,9 @@ def test_rare_words_are_scored_by_their_own_counts(spark, rate, monkeypatch):
     monkeypatch.setattr(op6, "HOT_RATE", rate)  # 1.0: every count is asked from its bucket
     common_words = [f"common{i}" for i in range(op6.FREQUENT)]
     rare = [f"предложение{i}" for i in range(400)]
-    texts = [" ".join(common_words)] * 60 + [f"{w} {w}" if i % 3 else w for i, w in enumerate(rare)] + [None, ""]
+    texts = [" ".join(common_words)] * 20 + [f"{w} {w}" if i % 3 else w for i, w in enumerate(rare)] + [None, ""]
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
-    net = op6.Network.start(op6.vocabulary(rows), 7)
+    net = op6.Network.untrained(op6.vocabulary(rows))
     got = {r["doc_id"]: r for r in pseudo_likelihood(rows, net).collect()}
     count = Counter(w for t in texts if t for w in t.split())
     data = np.frombuffer(" ".join(count).encode(), np.uint8)
@@ -390,15 +419,40 @@ def test_toxic_documents_are_told(spark, small, empty):
         if i % 5 == 0:
             for w in rng.choice(["idiot", "scum", "moron", "worthless"], 3, replace=False):
                 text.insert(rng.integers(0, 80), w.capitalize() + ".")
+        if i % 3 == 0:
+            text += ["click", "here", "now"]
         rows.append((i, " ".join(text)))
-    docs = spark.createDataFrame(rows + [(-1, None), (-2, "")], "doc_id long, text string")
-    labels = spark.createDataFrame([(i, 1 if i % 5 == 0 else 0) for i in range(0, 400)][:300] + [(900, 1), (7, None)], "doc_id long, toxic int")
+    docs = spark.createDataFrame(rows + [(-1, None), (-2, "")], "doc_id long, text string").withColumn("p_toxic", F.lit("taken"))
+    labels = spark.createDataFrame([(i, 1 if i % 5 == 0 else 0, 0 if i % 3 == 0 else 1) for i in range(0, 400)][:300] + [(900, 1, 1), (7, None, None)], "doc_id long, toxic int, quality int")
     chain = train_chain(docs, labels)
-    got = {r["doc_id"]: r["p_toxic"] >= chain.cut for r in toxicity_chain(docs, chain).collect()}
-    assert all(got[i] == (i % 5 == 0) for i in range(300, 400)) and not got[-1] and not got[-2]
+    got = {r["doc_id"]: r for r in toxicity_chain(docs, chain).collect()}
+    assert all((got[i]["p_toxic"] >= chain.cut) == (i % 5 == 0) for i in range(300, 400)) and not any(got[i]["p_toxic"] >= chain.cut for i in (-1, -2))
+    assert np.mean([(got[i]["p_low_quality"] >= 0.5) == (i % 3 == 0) for i in range(300, 400)]) > 0.95
+    assert all(max(got[i]["p_kind_1"], got[i]["p_kind_2"]) < 0.5 for i in range(300, 400) if i % 5)
     none = train_chain(docs, labels.where("false"))
     assert toxicity_chain(docs, none).where("p_toxic > 0.01").count() == 0
     assert toxicity_chain(empty.select("doc_id", "text"), chain).count() == 0
+    only_toxic = train_chain(docs, labels.drop("quality"))
+    assert {r["doc_id"] for r in toxicity_chain(docs, only_toxic).where(F.col("p_toxic") >= only_toxic.cut).collect()} == {i for i in range(400) if i % 5 == 0}
+
+
+def test_the_chain_is_the_brute_force_one():
+    """Each link is fitted on earlier links' probabilities, out of fold."""
+    from contractflow.llm import toxicity_chain as op9
+
+    rng = np.random.default_rng(2)
+    present = rng.integers(0, 2, (120, 6)).astype(float)
+    truth = [(present[:, 0] + rng.random(120) > 1).astype(float), (present[:, 1] * present[:, 2]).astype(float)]
+    columns = (np.arange(3), np.arange(6))
+    chain = op9.fit_chain(np.arange(120), truth, [np.ones(120, bool)] * 2, present, columns, np.arange(6).astype(np.uint64))
+    fold = (common.splitmix(np.arange(120, dtype=np.uint64)) % np.uint64(op9.FOLDS)).astype(int)
+    outside = np.zeros(120)
+    for k in range(op9.FOLDS):
+        w = op9.fit_logistic(op9.design(present[fold != k][:, :3], np.zeros((int((fold != k).sum()), 0))), truth[0][fold != k])
+        outside[fold == k] = op9.sigmoid(np.c_[np.ones((fold == k).sum()), present[fold == k][:, :3]] @ w)
+    want = op9.fit_logistic(np.c_[np.ones(120), present, outside], truth[1])
+    assert np.allclose(chain.weights[1], want)
+    assert list(op9.without_near_copies([np.arange(16, dtype=np.uint64).tobytes(), np.r_[np.arange(12), 90:94].astype(np.uint64).tobytes(), np.r_[np.arange(11), 80:85].astype(np.uint64).tobytes(), b"", b""])) == [0, 2, 3, 4]
 
 
 def test_chats_read_back(spark, small):
