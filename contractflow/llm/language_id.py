@@ -174,7 +174,8 @@ def learn(docs: DataFrame) -> Filters | None:
 
 
 def identify(docs: DataFrame, filters: Filters | None) -> DataFrame:
-    """Columns of docs, lang_pred and score; only text is read."""
+    """Columns of docs, lang_pred and score (columns of these names are replaced); only text is read."""
+    docs = docs.drop("lang_pred", "score")
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
     shared = docs.sparkSession.sparkContext.broadcast(filters)  # bounded: see the module's text
 

@@ -326,6 +326,65 @@ def test_languages_are_told_apart(spark, small, empty):
     assert learn(empty) is None and identify(rows, None).where("lang_pred <> 'und'").count() == 0
 
 
+def test_languages_are_those_of_exact_sets(spark, small):
+    """The bit-sliced filters against sets of n-grams without false positives."""
+    from contractflow.llm import language_id as op2
+
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text", "lang").withColumn("score", F.lit("taken"))
+    rows = docs.collect()
+
+    def grams_of(text):
+        b = bytes(c if 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90 else 32 for c in (text or "").encode())
+        b = re.sub(rb"\xc3[\x80-\x96\x98-\x9e]", lambda m: bytes([0xC3, m[0][1] + 32]), b)
+        return [b[i : i + 4] for i in range(len(b) - 3) if b"  " not in b[i : i + 4]]
+
+    counts = {}
+    for r in rows:
+        if r["lang"] is not None:
+            counts.setdefault(r["lang"], Counter()).update(grams_of(r["text"]))
+    rates = {x: {g: n / sum(c.values()) for g, n in c.items()} for x, c in counts.items()}
+    best = {}
+    for c in rates.values():
+        for g, v in c.items():
+            best[g] = max(best.get(g, 0), v)
+    sets = {x: {g for g, v in c.items() if v >= op2.MIN_RATE and v >= op2.MIN_SHARE * best[g]} for x, c in rates.items()}
+    got = {r["doc_id"]: r for r in identify(docs, learn(docs)).collect()}
+    clear = 0
+    for r in rows:
+        found = grams_of(r["text"])
+        hits = sorted(((sum(g in s for g in found), x) for x, s in sets.items()), reverse=True)
+        if found and hits[0][0] > 1.1 * hits[1][0] + 3:
+            clear += 1
+            assert got[r["doc_id"]]["lang_pred"] == hits[0][1]
+            assert abs(got[r["doc_id"]]["score"] - hits[0][0] / sum(h for h, _ in hits)) < 0.02
+    assert clear > 0.8 * len(rows)
+
+
+def test_literal_contamination_is_the_brute_force_one(spark):
+    rng = np.random.default_rng(21)
+    words = ["".join(rng.choice(list("bdfghkmnprtvz"), 6)) for _ in range(3000)]
+    items = {k: rng.choice(words, n, replace=False).tolist() for k, n in enumerate([1, 2, 5, 7, 8, 9, 12, 13, 14, 20, 40, 40])}
+    texts = {}
+    for i in range(150):
+        line = rng.choice(words, 40).tolist()
+        own = items[int(rng.integers(0, len(items)))]
+        n = min(len(own), int(rng.integers(1, 20)))
+        at, place = int(rng.integers(0, len(own) - n + 1)), int(rng.integers(0, 40))
+        texts[i] = line[:place] + own[at : at + n] + line[place:]
+
+    def run_of(a, b):
+        best, row = 0, [0] * (len(b) + 1)
+        for x in a:
+            row = [0] + [row[j] + 1 if x == y else 0 for j, y in enumerate(b)]
+            best = max(best, *row)
+        return best
+
+    want = {(i, k) for i, t in texts.items() for k, w in items.items() if run_of(t, w) >= min(13, len(w))}
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in texts.items()], "doc_id long, text string")
+    made = decontamination(docs, spark.createDataFrame([(k, " ".join(w)) for k, w in items.items()], "item_id long, text string"))
+    assert {(r["doc_id"], r["item_id"]) for r in made.collect()} == want and len(want) > 30
+
+
 def test_pseudo_likelihood_learns_the_same_however_rows_are_dealt(spark, small, empty):
     """Well above the unigram model on documents that it has not read, whatever the partitions."""
     from contractflow.llm import pseudo_likelihood as op6
@@ -482,7 +541,7 @@ def test_pipeline_keeps_clean_documents(spark, small):
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{small}/documents.parquet")
-    first = {r["doc_id"]: r["text"] for r in docs.collect()}
+    given = {r["doc_id"]: r["text"] for r in docs.collect()}
     for name, stage in corpus_pipeline.STAGES:
         before = {r["doc_id"]: r["text"] for r in docs.collect()} if "text" in docs.columns else {}
         docs = common.checkpointed(stage(spark, docs, small))
@@ -490,19 +549,33 @@ def test_pipeline_keeps_clean_documents(spark, small):
             assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"]
             kept = {r["doc_id"]: r["text"] for r in docs.collect()}
             assert set(kept) <= set(before) and len(kept) == docs.count()
-            if name == "near_copies":
-                sets = {i: frozenset(zip(*(WORD.findall(t)[k:] for k in range(5)), strict=False)) for i, t in before.items()}
-                for i in set(before) - set(kept):  # what went has a link to another of its class
-                    assert any(5 * len(sets[i] & s) >= 4 * len(sets[i] | s) for j, s in sets.items() if j != i)
+            if name == "near_copies":  # the least id of each connected component
+                sets = {i: frozenset(zip(*(WORD.findall(t)[k:] for k in range(5)), strict=False)) or frozenset([tuple(WORD.findall(t))]) for i, t in before.items()}
+                first = {}
+                for i in sorted(sets):
+                    stack = [i]
+                    while stack:
+                        k = stack.pop()
+                        if k not in first:
+                            first[k] = i
+                            stack += [j for j, s in sets.items() if 5 * len(sets[k] & s) >= 4 * len(sets[k] | s)]
+                assert set(kept) == {i for i in before if first[i] == i or not WORD.search(before[i])}
             if name == "repeated_spans":
                 words = {i: WORD.findall(t) for i, t in before.items()}
                 count = Counter(tuple(w[p : p + 35]) for w in words.values() for p in range(len(w) - 34))
                 for i, w in words.items():
-                    if not any(count[tuple(w[p : p + 35])] > 1 for p in range(len(w) - 34)):
-                        assert kept[i] == before[i]
-                    else:
-                        assert len(WORD.findall(kept[i])) < len(w)
-    assert len(kept) > 0.6 * len(first) and {r["doc_id"] for r in docs.collect()} == set(kept)
+                    gone = [False] * len(w)
+                    for p in range(len(w) - 34):
+                        if count[tuple(w[p : p + 35])] > 1:
+                            gone[p : p + 35] = [True] * 35
+                    assert kept[i] == (" ".join(x for x, g in zip(w, gone, strict=True) if not g) if any(gone) else before[i])
+            if name == "decontamination":
+                items = {r["item_id"]: r["text"] for r in spark.read.parquet(f"{small}/benchmark.parquet").collect()}
+                plain = {k: re.findall(r"[^\W_]+", t.lower()) for k, t in items.items()}
+                for i, t in kept.items():  # no item stands in what stays, letter by letter
+                    line = " " + " ".join(re.findall(r"[^\W_]+", t.lower())) + " "
+                    assert not any(" " + " ".join(w) + " " in line for w in plain.values() if w), i
+    assert len(kept) > 0.6 * len(given) and {r["doc_id"] for r in docs.collect()} == set(kept)
 
 
 def test_texts_without_ids_are_told_apart(spark, tmp_path):
