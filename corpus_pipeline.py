@@ -19,7 +19,11 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose last link of the chain stays under its cut."""
+    """Documents whose last link of the chain stays under its cut.
+
+    A null or empty text has no toxic word and stays; rows given twice are judged alike; without documents or without labels
+    of both kinds all stay; other columns than COLUMNS are left out.
+    """
     docs = docs.select(*COLUMNS)
     chain = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return toxicity_chain(docs, chain).where(F.col("p_toxic") < chain.cut).select(*COLUMNS)
@@ -56,6 +60,10 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all documents: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
+
+    A null or empty text has its end id alone; rows given twice are packed twice; no documents give no pieces.
+    """
     return bin_packing(docs, with_ids=False).drop("ids")
 
 
