@@ -49,7 +49,7 @@ base AS (SELECT doc_id, lang, t, coalesce(n_words, 0)::BIGINT AS n_words, length
   length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')) AS n_symbols, (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words
   FROM docs JOIN lines USING (doc_id) LEFT JOIN counts USING (doc_id)),
 tokens AS (SELECT doc_id, lang, unnest(regexp_extract_all(lower(t), '[^\x20\x09-\x0D!-/:-@\[-`{-~]+')) AS token FROM docs),
-common AS (SELECT lang, token, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, token) AS k FROM tokens WHERE length(token) <= 8 GROUP BY lang, token QUALIFY k <= 24),
+common AS (SELECT lang, token, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, token) AS k FROM tokens WHERE length(token) <= 5 GROUP BY lang, token QUALIFY k <= 24),
 bins AS (SELECT doc_id, 'word' AS kind, k, x FROM (SELECT doc_id, coalesce(c.k, 25) AS k, count(*)::DOUBLE AS x FROM tokens LEFT JOIN common c ON c.lang IS NOT DISTINCT FROM tokens.lang AND c.token = tokens.token GROUP BY ALL)
   UNION ALL SELECT doc_id, 'char', k, x::DOUBLE FROM (SELECT doc_id, unnest(range(7)) AS k, unnest([low, up, dig, gap, mark, sym, n - low - up - dig - gap - mark - sym]) AS x FROM (SELECT doc_id, length(t) AS n,
     n - length(regexp_replace(t, '[a-z ]', '', 'g')) AS low, n - length(regexp_replace(t, '[A-Z]', '', 'g')) AS up, n - length(regexp_replace(t, '[0-9]', '', 'g')) AS dig, n - length(regexp_replace(t, '[\x09-\x0D]', '', 'g')) AS gap,

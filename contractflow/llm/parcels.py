@@ -21,7 +21,7 @@ SCHEMA = pa.schema([("place", pa.int64()), ("home", pa.int64()), ("kind", pa.int
 #: Bytes of a table's files whose texts share a home.
 HOME_BYTES = 3 << 20
 #: Keys that a bucket joins at a time.
-KEYS = 2_000_000
+KEYS = 200_000
 
 
 def packed(*arrays: np.ndarray) -> bytes:
@@ -58,8 +58,9 @@ def decoded(flat: np.ndarray) -> np.ndarray:
 
 
 def table(rows: Sequence[tuple[int, int, int, int, bytes]]) -> pa.Table:
-    columns = zip(*rows, strict=True) if rows else ([] for _ in SCHEMA)
-    return pa.table([pa.array(c, f.type) for c, f in zip(columns, SCHEMA, strict=True)], schema=SCHEMA)
+    """Parcels as a table of small batches."""
+    made = [pa.record_batch([pa.array(c, f.type) for c, f in zip(zip(*rows[low : low + 64], strict=True), SCHEMA, strict=True)], schema=SCHEMA) for low in range(0, len(rows), 64)]
+    return pa.Table.from_batches(made, SCHEMA)
 
 
 def cuts(keys: np.ndarray, buckets: int) -> np.ndarray:
@@ -96,10 +97,14 @@ def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Ca
         held: dict[int, list[tuple[int, list[np.ndarray]]]] = {}
         for batch in batches:
             own = batch.column("kind").to_numpy() == asked
-            yield batch.filter(pa.array(~own))
-            for r in batch.filter(pa.array(own)).to_pylist():
-                keys, *columns = unpacked(r["payload"], *["u1"] * (len(kinds) + 1))
-                held.setdefault(r["place"], []).append((r["home"], [decoded(keys), *(from_planes(c, k) for c, k in zip(columns, kinds, strict=True))]))
+            place, home, payload = batch.column("place").to_numpy(), batch.column("home").to_numpy(), batch.column("payload")
+            others = np.flatnonzero(~own)
+            for low in range(0, len(others), 64):  # in small batches, as a large one costs both sides its size again
+                yield batch.take(pa.array(others[low : low + 64]))
+            for i in np.flatnonzero(own).tolist():
+                keys, *columns = unpacked(payload[i].as_buffer(), *["u1"] * (len(kinds) + 1))
+                held.setdefault(int(place[i]), []).append((int(home[i]), [decoded(keys), *(from_planes(c, k) for c, k in zip(columns, kinds, strict=True))]))
+            del batch, payload
         for place, parcels in held.items():
             parcels.sort(key=lambda p: p[0])
             replies = [np.zeros(len(p[0]), np.uint8) for _, p in parcels]
@@ -121,8 +126,8 @@ def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Ca
                 ends = np.cumsum([s.stop - s.start for _, s in parts])
                 for (i, s), a in zip(parts, np.split(said, ends[:-1]), strict=True):
                     replies[i][s] = a
-            for low_row in range(0, len(parcels), 1000):
-                some = [(h, h, told, place, packed(r)) for (h, _), r in zip(parcels[low_row : low_row + 1000], replies[low_row : low_row + 1000], strict=True) if r.any()]
+            for low_row in range(0, len(parcels), 200):
+                some = [(h, h, told, place, packed(r)) for (h, _), r in zip(parcels[low_row : low_row + 200], replies[low_row : low_row + 200], strict=True) if r.any()]
                 if some:
                     yield from table(some).to_batches()
 

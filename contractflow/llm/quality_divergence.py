@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from contractflow.llm import common
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
-SHORT, COMMON = 8, 24
+SHORT, COMMON = 5, 24
 MIN_CHARS, MIN_TOKENS = 200, 100
 FENCE, STEPS, MIN_DOCS = 2.5, 1000, 20
 #: Distances of characters and of words that lists, tables and short texts may well have.
@@ -34,7 +34,10 @@ MAX_LANGUAGES = 1024
 #: Bytes of a small table's files for each task; such a table often is one file that only one task can read.
 TASK_BYTES = 4 << 20
 _BREAK = r"[\x20\x09-\x0D]+"
-_MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+#: White space and ASCII punctuation.
+_BETWEEN = r"\x20\x09-\x0D!-/:-@\[-`{-~"
+#: One letter for each common word.
+_CODES = "abcdefghijklmnopqrstuvwx"
 CLASSES = ("lower_space", "upper", "digit", "break", "mark", "symbol", "other")
 
 
@@ -59,16 +62,16 @@ def _words(text: Column) -> Column:
 
 
 def _tokens(text: Column) -> Column:
-    """The text's lower-case words, two spaces between them and one at either end."""
-    flat = F.regexp_replace(F.lower(F.translate(text, _MARKS, " " * len(_MARKS))), _BREAK, "  ")
-    flat = F.regexp_replace(flat, "^ +| +$", "")
-    return F.when(flat == "", F.lit("")).otherwise(F.concat(F.lit(" "), flat, F.lit(" ")))
+    """The text's lower-case words without punctuation, a space before and after each."""
+    return F.concat(F.lit(" "), F.trim(F.regexp_replace(F.lower(text), f"[{_BETWEEN}]+", " ")), F.lit(" "))
 
 
 def common_words(docs: DataFrame) -> DataFrame:
     """lang, reference: the COMMON most frequent words of each language, most frequent first."""
-    words = F.split(F.trim(_tokens(F.coalesce("text", F.lit("")))), "  ")
-    rows = docs.select("lang", F.explode(words).alias("word")).where((F.col("word") != "") & (F.length("word") <= SHORT))
+    # Longer words go first, so fewer are counted.
+    short = F.regexp_replace(F.lower(F.coalesce("text", F.lit(""))), f"[^{_BETWEEN}]{{{SHORT + 1},}}", " ")
+    short = F.trim(F.regexp_replace(short, f"[{_BETWEEN}]+", " "))
+    rows = docs.select("lang", F.explode(F.split(short, " ")).alias("word")).where(F.col("word") != "")
     counts = rows.groupBy("lang", "word").count()
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("count"), "word"))
     top = counts.withColumn("place", place).where(F.col("place") <= COMMON)
@@ -76,11 +79,11 @@ def common_words(docs: DataFrame) -> DataFrame:
 
 
 def _known(languages: DataFrame) -> DataFrame:
-    """A table of one row per language, small enough to broadcast."""
-    languages = common.checkpointed(languages)
-    if languages.count() > MAX_LANGUAGES:
+    """A table of one row per language, small enough to pass through the driver and to broadcast."""
+    rows = languages.limit(MAX_LANGUAGES + 1).collect()
+    if len(rows) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
-    return F.broadcast(languages.withColumnRenamed("lang", "own_lang"))
+    return F.broadcast(languages.sparkSession.createDataFrame(rows, languages.schema).coalesce(1).withColumnRenamed("lang", "own_lang"))
 
 
 def _of_language(rows: DataFrame, languages: DataFrame) -> DataFrame:
@@ -117,14 +120,16 @@ def measured(docs: DataFrame) -> DataFrame:
         F.lit(0).cast("long"),
         lambda total, i: total + F.least(F.lit(3), F.coalesce(F.get("starts", i + 1) - F.get("starts", i), F.lit(3))),
     )
-    n_tokens = F.when(F.col("tokens") == "", F.lit(0)).otherwise((F.length("tokens") - F.length(F.replace("tokens", F.lit("  "), F.lit("")))) / 2 + 1)
+    n_tokens = F.when(F.col("tokens") == "  ", F.lit(0.0)).otherwise(F.length("tokens") - F.length(F.replace("tokens", F.lit(" "), F.lit(""))) - F.lit(1.0))
+    # The common words alone, picked by one pattern; they hold no character that means something in it.
+    picked = F.regexp_extract_all("tokens", F.concat(F.lit("(?<= )("), F.array_join("reference", "|"), F.lit(")(?= )")), F.lit(1))
+    codes = F.transform(picked, lambda w: F.substring(F.lit(_CODES), F.array_position("reference", w).cast("int"), F.lit(1)))
+    rows = rows.withColumn("picked", F.coalesce(F.array_join(codes, ""), F.lit("")))
 
     def count_of(k: int) -> Column:
-        word = F.get("reference", F.lit(k))
-        spaced = F.concat(F.lit(" "), word, F.lit(" "))
-        return F.coalesce((F.length("tokens") - F.length(F.replace("tokens", spaced, F.lit("")))) / F.length(spaced), F.lit(0.0))
+        return (F.length("picked") - F.length(F.replace("picked", F.lit(_CODES[k]), F.lit("")))).cast("double")
 
-    rows = rows.withColumn("hits", F.array(*(count_of(k) for k in range(COMMON))))
+    rows = rows.withColumns({"hits": F.array(*(count_of(k) for k in range(COMMON))), "n_tokens": n_tokens})
 
     def in_odd(pattern: str) -> Column:
         return F.length("odd") - F.length(F.regexp_replace("odd", pattern, ""))
@@ -140,18 +145,21 @@ def measured(docs: DataFrame) -> DataFrame:
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.coalesce(F.when(F.col("starts").isNotNull(), covered), F.lit(0)).cast("long").alias("n_repeat_words"),
         F.array(*(c.cast("double") for c in classes)).alias("classes"),
-        F.array_append("hits", n_tokens.cast("double") - _array_sum(F.col("hits"))).alias("words"),
+        F.array_append("hits", F.col("n_tokens") - _array_sum(F.col("hits"))).alias("words"),
     )
 
 
-def _cut(distance: Column, counts: Column, floor: float, name: str, rows: DataFrame) -> DataFrame:
-    """lang, name: the distance beyond which a document is odd, from those that count."""
-    steps = rows.where(counts).groupBy("lang", F.floor(distance * STEPS).alias("step")).count()
-    by = Window.partitionBy("lang")
-    steps = steps.withColumns({"below": F.sum("count").over(by.orderBy("step")), "n": F.sum("count").over(by)})
+def cuts(rows: DataFrame) -> DataFrame:
+    """lang, char_cut, word_cut: the distances beyond which a document is odd, from those that count."""
+    kinds = F.array(*(F.struct(F.lit(k).alias("kind"), F.col(f"{k}_distance").alias("d"), F.col(f"{k}_counts").alias("counts"), F.lit(floor).alias("floor")) for k, floor in MIN_DISTANCES.items()))
+    each = rows.where(~F.col("base_failed")).select("lang", F.explode(kinds).alias("x")).where("x.counts")
+    steps = each.groupBy("lang", "x.kind", "x.floor", F.floor(F.col("x.d") * STEPS).alias("step")).count()
+    by = Window.partitionBy("lang", "kind")
+    steps = steps.withColumns({"below": F.sum("count").over(by.orderBy("step")), "n": F.sum("count").over(by)}).where(F.col("n") >= MIN_DOCS)
     low, high = (F.min(F.when(4 * F.col("below") >= q * F.col("n"), F.col("step"))) for q in (1, 3))
-    found = steps.groupBy("lang").agg(F.first("n").alias("n"), low.alias("low"), high.alias("high")).where(F.col("n") >= MIN_DOCS)
-    return found.select("lang", F.greatest((F.col("high") + FENCE * (F.col("high") - F.col("low"))) / STEPS, F.lit(floor)).alias(name))
+    found = steps.groupBy("lang", "kind", "floor").agg(low.alias("low"), high.alias("high"))
+    found = found.withColumn("cut", F.greatest((F.col("high") + FENCE * (F.col("high") - F.col("low"))) / STEPS, F.col("floor")))
+    return found.groupBy("lang").agg(*(F.max(F.when(F.col("kind") == k, F.col("cut"))).alias(f"{k}_cut") for k in MIN_DISTANCES))
 
 
 def quality_divergence(docs: DataFrame) -> DataFrame:
@@ -176,9 +184,7 @@ def quality_divergence(docs: DataFrame) -> DataFrame:
             "word_counts": _array_sum(F.col("words")) >= MIN_TOKENS,
         }
     )
-    rows = common.checkpointed(rows.drop("classes", "words", "class_reference", "word_reference"))
-    for kind in ("char", "word"):
-        rows = _of_language(rows, _cut(F.col(f"{kind}_distance"), ~F.col("base_failed") & F.col(f"{kind}_counts"), MIN_DISTANCES[kind], f"{kind}_cut", rows))
+    rows = _of_language(rows, cuts(rows))
     odd = [F.col(f"{kind}_counts") & F.coalesce(F.col(f"{kind}_distance") > F.col(f"{kind}_cut"), F.lit(False)) for kind in ("char", "word")]
     return rows.select("doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "char_distance", "word_distance", (~F.col("base_failed") & ~odd[0] & ~odd[1]).alias("kept"), "char_cut", "word_cut")
 
