@@ -103,6 +103,26 @@ def test_repeated_word_windows_go(docs, empty):
     assert debruijn_dedup(empty).count() == 0
 
 
+def test_a_long_text_is_parsed_in_parts(monkeypatch):
+    """Each window has the same trigger, in whatever parts a text is read."""
+    from contractflow.llm import prefix_free_dedup as op7
+
+    rng = np.random.default_rng(6)
+    data = rng.integers(97, 103, 9000).astype(np.uint8)
+    data[4000:5500] = data[500:2000]
+    offsets = np.array([0, 50, 50, 7000, 7120, 9000])
+
+    def triggers(chunk):
+        monkeypatch.setattr(op7, "CHUNK", chunk)
+        row, start, count, left, _, digest = op7.parse(data, offsets, 100, 32)
+        assert (np.diff(row) >= 0).all() and len(digest) == len(row)
+        return {(r, w): s + d for r, s, n, d in zip(row.tolist(), start.tolist(), count.tolist(), left.tolist(), strict=True) for w in range(s, s + n)}
+
+    whole = triggers(1 << 18)
+    assert set(whole) == {(r, w) for r, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)) for w in range(a, b - 99)}
+    assert triggers(300) == whole
+
+
 @pytest.mark.parametrize(("block", "giant"), [(512, 20480), (3, 20480), (3, 1)])
 def test_jaccard_classes_and_links(docs, empty, block, giant, monkeypatch):
     monkeypatch.setattr(jaccard_join, "BLOCK", block)
