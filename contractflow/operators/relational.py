@@ -98,7 +98,11 @@ def _lateral(s, d):
 _add("agg_sum_count_avg_min_max", lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(money("l_extendedprice").alias("total"), F.count(F.lit(1)).alias("n"), F.min("l_quantity").alias("low"), F.max("l_quantity").alias("high"), F.round(money("l_quantity") / F.count(F.lit(1)), 6).alias("mean")), "SELECT l_returnflag, l_linestatus, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS total, count(*) AS n, min(l_quantity) AS low, max(l_quantity) AS high, round(CAST(sum(CAST(l_quantity AS DECIMAL(18,2))) AS DOUBLE) / count(*), 6) AS mean FROM lineitem GROUP BY 1, 2")
 _add("agg_global", lambda s, d: t(s, d, "lineitem").agg(money("l_quantity").alias("q"), F.count(F.lit(1)).alias("n")), "SELECT CAST(sum(CAST(l_quantity AS DECIMAL(18,2))) AS DOUBLE) AS q, count(*) AS n FROM lineitem")
 _add("agg_multi_distinct", lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_suppkey").alias("s"), F.count_distinct("l_partkey").alias("p")), "SELECT l_returnflag, count(DISTINCT l_suppkey) AS s, count(DISTINCT l_partkey) AS p FROM lineitem GROUP BY 1")
-_add("agg_approx_distinct", lambda s, d: t(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("p")), None)
+_add(
+    "agg_approx_distinct",  # the sketch beside the exact count: within three standard errors
+    lambda s, d: t(s, d, "lineitem").agg(F.count_distinct("l_partkey").alias("n"), F.approx_count_distinct("l_partkey", 0.02).alias("p")).select("n", (F.abs(F.col("p") - F.col("n")) <= 0.06 * F.col("n")).alias("near")),
+    "SELECT count(DISTINCT l_partkey) AS n, TRUE AS near FROM lineitem",
+)
 _add("agg_cube", lambda s, d: t(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().cast("int").alias("g")), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(grouping_id(l_returnflag, l_linestatus) AS INT) AS g FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
 _add("agg_rollup", lambda s, d: t(s, d, "orders").rollup("o_orderpriority", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")), "SELECT o_orderpriority, o_orderstatus, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderpriority, o_orderstatus)")
 _add("agg_grouping_sets", lambda s, d: t(s, d, "orders").groupingSets([["o_orderpriority"], ["o_orderstatus"]], "o_orderpriority", "o_orderstatus").agg(F.count(F.lit(1)).alias("n")), "SELECT o_orderpriority, o_orderstatus, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderpriority), (o_orderstatus))")

@@ -117,7 +117,7 @@ query("filter_null", "SELECT doc_id FROM documents WHERE lang IS NULL")(lambda s
 query("filter_or", "SELECT o_orderkey FROM orders WHERE o_orderstatus = 'P' OR o_totalprice > 300000")(lambda s, d: table(s, d, "orders").where((F.col("o_orderstatus") == "P") | (F.col("o_totalprice") > 300000)).select("o_orderkey"))
 query("proj_rename", "SELECT n_nationkey AS id, n_name AS label FROM nation")(lambda s, d: table(s, d, "nation").select("n_nationkey", "n_name").withColumnsRenamed({"n_nationkey": "id", "n_name": "label"}))
 query("sample_bernoulli")(lambda s, d: table(s, d, "lineitem").select("l_orderkey", "l_linenumber").sample(0.1, 42))
-query("fn_hash")(lambda s, d: table(s, d, "part").select("p_partkey", F.xxhash64("p_name").alias("long_hash"), F.crc32("p_name").alias("checksum")))
+query("fn_hash", "SELECT p_partkey, md5(p_name) AS digest, sha256(p_name) AS long_digest FROM part")(lambda s, d: table(s, d, "part").select("p_partkey", F.md5("p_name").alias("digest"), F.sha2("p_name", 256).alias("long_digest")))
 query("sort_within_partitions", "SELECT l_orderkey, l_linenumber FROM lineitem")(lambda s, d: table(s, d, "lineitem").select("l_orderkey", "l_linenumber").repartition("l_orderkey").sortWithinPartitions("l_orderkey", "l_linenumber"))
 
 # Crosses
