@@ -284,9 +284,9 @@ def debruijn_dedup(docs: DataFrame, length: int = LENGTH) -> DataFrame:
         return parcels.dealt(df, n).mapInArrow(parcels.joined_on_key(ask, tell, kinds, join), parcels.PARCEL)
 
     def home_step(notes: DataFrame, step: Callable[[pa.Table, pa.Table], pa.Table], schema: str = parcels.PARCEL) -> DataFrame:
-        return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(step, schema)
+        return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(parcels.beside(step), schema)
 
-    edges = texts.groupBy("home").applyInArrow(send_edges(length, n), parcels.PARCEL)
+    edges = texts.groupBy("home").applyInArrow(parcels.alone(send_edges(length, n)), parcels.PARCEL)
     repeated = asked(edges, _EDGES, _MANY, ("u1",), stand_twice)
     branches = asked(home_step(repeated, send_neighbours(length, n)), _NEXT, _SINGLE, ("u4", "u1", "u4", "u1"), do_not_branch)
     paths = asked(home_step(branches, send_paths(length, n)), _PATHS, _AGREED, ("u8", "u8", "u1"), agree)

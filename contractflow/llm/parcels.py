@@ -6,6 +6,8 @@ answer for each key back, in the order in which they came. So neither side ships
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
@@ -83,6 +85,35 @@ def answers(rows: Sequence[tuple[int, bytes]], at: np.ndarray) -> np.ndarray:
     return out
 
 
+def trim() -> None:
+    """Gives what this worker holds but does not use back to the system: it may idle beside others."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def alone(step: Callable[[pa.Table], pa.Table]) -> Callable[[pa.Table], pa.Table]:
+    """A step of a home that gives its memory back when it is done."""
+
+    def run(texts: pa.Table) -> pa.Table:
+        made = step(texts)
+        trim()
+        return made
+
+    return run
+
+
+def beside(step: Callable[[pa.Table, pa.Table], pa.Table]) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """The same for a step that reads notes too."""
+
+    def run(texts: pa.Table, notes: pa.Table) -> pa.Table:
+        made = step(texts, notes)
+        trim()
+        return made
+
+    return run
+
+
 Join = Callable[[np.ndarray, np.ndarray, list[np.ndarray]], np.ndarray]
 
 
@@ -130,6 +161,8 @@ def joined_on_key(asked: int, told: int, kinds: Sequence[str], join: Join) -> Ca
                 some = [(h, h, told, place, packed(r)) for (h, _), r in zip(parcels[low_row : low_row + 200], replies[low_row : low_row + 200], strict=True) if r.any()]
                 if some:
                     yield from table(some).to_batches()
+        held.clear()
+        trim()
 
     return run
 

@@ -352,9 +352,9 @@ def prefix_free_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, h
     texts = parcels.at_home(docs, homes)
 
     def home_step(notes: DataFrame, step: Callable[[pa.Table, pa.Table], pa.Table], schema: str = parcels.PARCEL) -> DataFrame:
-        return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(step, schema)
+        return texts.groupBy("home").cogroup(notes.groupBy("home")).applyInArrow(parcels.beside(step), schema)
 
-    entries = texts.groupBy("home").applyInArrow(send_entries(length, gram, n, min(hot, HOT_AT_HOME)), parcels.PARCEL)
+    entries = texts.groupBy("home").applyInArrow(parcels.alone(send_entries(length, gram, n, min(hot, HOT_AT_HOME))), parcels.PARCEL)
     known = parcels.dealt(entries, n).mapInArrow(parcels.joined_on_key(_ENTRIES, _SAID, ("u8", "i8", "u4", "u4", "u1"), order_entries(hot)), parcels.PARCEL)
     different = parcels.dealt(home_step(known, send_different(length, gram, n)), n)
     entries_in_order, windows = order_different(length), parcels.joined_on_key(_WINDOWS, _EARLIER, ("u8", "i8", "u4", "u4"), first_windows)
