@@ -61,17 +61,16 @@ def _words(text: Column) -> Column:
     return F.array_remove(F.split(text, _BREAK), "")
 
 
-def _tokens(text: Column) -> Column:
-    """The text's lower-case words without punctuation, a space before and after each."""
-    return F.concat(F.lit(" "), F.trim(F.regexp_replace(F.lower(text), f"[{_BETWEEN}]+", " ")), F.lit(" "))
+def _alone(pattern: str | Column) -> Column:
+    """A pattern of whole words: nothing but white space, punctuation or an end of the text beside them."""
+    pattern = F.lit(pattern) if isinstance(pattern, str) else pattern
+    return F.concat(F.lit(f"(?<![^{_BETWEEN}])("), pattern, F.lit(f")(?![^{_BETWEEN}])"))
 
 
 def common_words(docs: DataFrame) -> DataFrame:
     """lang, reference: the COMMON most frequent words of each language, most frequent first."""
-    # Longer words go first, so fewer are counted.
-    short = F.regexp_replace(F.lower(F.coalesce("text", F.lit(""))), f"[^{_BETWEEN}]{{{SHORT + 1},}}", " ")
-    short = F.trim(F.regexp_replace(short, f"[{_BETWEEN}]+", " "))
-    rows = docs.select("lang", F.explode(F.split(short, " ")).alias("word")).where(F.col("word") != "")
+    short = F.regexp_extract_all(F.lower(F.coalesce("text", F.lit(""))), _alone(f"[^{_BETWEEN}]{{1,{SHORT}}}+"), F.lit(1))
+    rows = docs.select("lang", F.explode(short).alias("word"))
     counts = rows.groupBy("lang", "word").count()
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("count"), "word"))
     top = counts.withColumn("place", place).where(F.col("place") <= COMMON)
@@ -97,7 +96,7 @@ def measured(docs: DataFrame) -> DataFrame:
         F.col("doc_id").cast("long").alias("doc_id"),
         "lang",
         "reference",
-        _tokens(text).alias("tokens"),
+        F.lower(text).alias("lowered"),
         _words(text).alias("words"),
         F.length(text).alias("chars"),
         F.length(F.regexp_replace(text, _BREAK, "")).cast("long").alias("word_chars"),
@@ -120,9 +119,9 @@ def measured(docs: DataFrame) -> DataFrame:
         F.lit(0).cast("long"),
         lambda total, i: total + F.least(F.lit(3), F.coalesce(F.get("starts", i + 1) - F.get("starts", i), F.lit(3))),
     )
-    n_tokens = F.when(F.col("tokens") == "  ", F.lit(0.0)).otherwise(F.length("tokens") - F.length(F.replace("tokens", F.lit(" "), F.lit(""))) - F.lit(1.0))
+    n_tokens = F.regexp_count("lowered", F.lit(f"[^{_BETWEEN}]++")).cast("double")
     # The common words alone, picked by one pattern; they hold no character that means something in it.
-    picked = F.regexp_extract_all("tokens", F.concat(F.lit("(?<= )("), F.array_join("reference", "|"), F.lit(")(?= )")), F.lit(1))
+    picked = F.regexp_extract_all("lowered", _alone(F.array_join("reference", "|")), F.lit(1))
     codes = F.transform(picked, lambda w: F.substring(F.lit(_CODES), F.array_position("reference", w).cast("int"), F.lit(1)))
     rows = rows.withColumn("picked", F.coalesce(F.array_join(codes, ""), F.lit("")))
 
