@@ -33,9 +33,10 @@ MIN_DISTANCES = {"char": 0.29, "word": 0.35}
 MAX_LANGUAGES = 1024
 #: Bytes of a small table's files for each task; such a table often is one file that only one task can read.
 TASK_BYTES = 4 << 20
-_BREAK = r"[\x20\x09-\x0D]+"
+#: Classes of characters are listed one by one: Java then looks each up in a table of bits, and goes through ranges one after the other.
+_BREAK, _WORD = r"[\x20\x09\x0A\x0B\x0C\x0D]+", r"[^\x20\x09\x0A\x0B\x0C\x0D]"
 #: White space and ASCII punctuation.
-_BETWEEN = r"\x20\x09-\x0D!-/:-@\[-`{-~"
+_BETWEEN = "".join(f"\\x{c:02X}" for low, high in ("\x20\x20", "\t\r", "!/", ":@", "[`", "{~") for c in range(ord(low), ord(high) + 1))
 #: One letter for each common word.
 _CODES = "abcdefghijklmnopqrstuvwx"
 CLASSES = ("lower_space", "upper", "digit", "break", "mark", "symbol", "other")
@@ -48,29 +49,31 @@ def _array_sum(a: Column) -> Column:
 def jensen_shannon(p: Column, q: Column) -> Column:
     """Distance of two histograms of one length (arrays of doubles); 0 where one is empty."""
 
-    def part(x: Column, total: Column, y: Column, other: Column) -> Column:
-        share, mean = x / total, (x / total + y / other) / 2
-        return F.when(x > 0, share * F.log2(share / mean)).otherwise(F.lit(0.0))
+    def part(x: Column, y: Column) -> Column:
+        return F.when(x > 0, x * F.log2(x / ((x + y) / 2))).otherwise(F.lit(0.0))
 
-    n, m = _array_sum(p), _array_sum(q)
-    terms = F.zip_with(p, q, lambda x, y: (part(x, n, y, m) + part(y, m, x, n)) / 2)
-    return F.when((n > 0) & (m > 0), F.sqrt(F.greatest(_array_sum(terms), F.lit(0.0)))).otherwise(F.lit(0.0))
+    def distance(total: Column) -> Column:
+        shares = F.zip_with(p, q, lambda x, y: F.struct((x / total["n"]).alias("p"), (y / total["m"]).alias("q")))
+        terms = F.transform(shares, lambda s: (part(s["p"], s["q"]) + part(s["q"], s["p"])) / 2)
+        return F.when((total["n"] > 0) & (total["m"] > 0), F.sqrt(F.greatest(_array_sum(terms), F.lit(0.0)))).otherwise(F.lit(0.0))
+
+    # The totals are bound once by an array of one element; named in the inner function they would be summed again for each bin.
+    return F.transform(F.array(F.struct(_array_sum(p).alias("n"), _array_sum(q).alias("m"))), distance)[0]
 
 
 def _words(text: Column) -> Column:
     return F.array_remove(F.split(text, _BREAK), "")
 
 
-def _alone(pattern: str | Column) -> Column:
+def _alone(pattern: Column) -> Column:
     """A pattern of whole words: nothing but white space, punctuation or an end of the text beside them."""
-    pattern = F.lit(pattern) if isinstance(pattern, str) else pattern
     return F.concat(F.lit(f"(?<![^{_BETWEEN}])("), pattern, F.lit(f")(?![^{_BETWEEN}])"))
 
 
 def common_words(docs: DataFrame) -> DataFrame:
     """lang, reference: the COMMON most frequent words of each language, most frequent first."""
-    short = F.regexp_extract_all(F.lower(F.coalesce("text", F.lit(""))), _alone(f"[^{_BETWEEN}]{{1,{SHORT}}}+"), F.lit(1))
-    rows = docs.select("lang", F.explode(short).alias("word"))
+    words = F.split(F.lower(F.coalesce("text", F.lit(""))), f"[{_BETWEEN}]+")
+    rows = docs.select("lang", F.explode(words).alias("word")).where(F.length("word").between(1, SHORT))
     counts = rows.groupBy("lang", "word").count()
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("count"), "word"))
     top = counts.withColumn("place", place).where(F.col("place") <= COMMON)
@@ -99,9 +102,8 @@ def measured(docs: DataFrame) -> DataFrame:
         F.lower(text).alias("lowered"),
         _words(text).alias("words"),
         F.length(text).alias("chars"),
-        F.length(F.regexp_replace(text, _BREAK, "")).cast("long").alias("word_chars"),
         F.regexp_replace(text, "[a-z ]+", "").alias("odd"),
-        F.filter(F.split(text, "\n"), lambda x: F.length(F.regexp_replace(x, _BREAK, "")) > 0).alias("lines"),
+        F.filter(F.split(text, "\n"), lambda x: F.rlike(x, F.lit(_WORD))).alias("lines"),
     )
     # The windows' hashes, and only where two agree their places: each array is used more than once and so made once.
     size = F.size("words")
@@ -119,7 +121,7 @@ def measured(docs: DataFrame) -> DataFrame:
         F.lit(0).cast("long"),
         lambda total, i: total + F.least(F.lit(3), F.coalesce(F.get("starts", i + 1) - F.get("starts", i), F.lit(3))),
     )
-    n_tokens = F.regexp_count("lowered", F.lit(f"[^{_BETWEEN}]++")).cast("double")
+    n_tokens = F.size(F.array_remove(F.split("lowered", f"[{_BETWEEN}]+"), "")).cast("double")
     # The common words alone, picked by one pattern; they hold no character that means something in it.
     picked = F.regexp_extract_all("lowered", _alone(F.array_join("reference", "|")), F.lit(1))
     codes = F.transform(picked, lambda w: F.substring(F.lit(_CODES), F.array_position("reference", w).cast("int"), F.lit(1)))
@@ -139,7 +141,7 @@ def measured(docs: DataFrame) -> DataFrame:
         "doc_id",
         "lang",
         F.size("words").cast("long").alias("n_words"),
-        "word_chars",
+        F.length(F.array_join("words", "")).cast("long").alias("word_chars"),
         in_odd("[#*$%&|<>]+").cast("long").alias("n_symbols"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.coalesce(F.when(F.col("starts").isNotNull(), covered), F.lit(0)).cast("long").alias("n_repeat_words"),

@@ -2,6 +2,7 @@
 
 import random
 import re
+import time
 from collections import Counter
 from hashlib import sha256
 from zlib import crc32
@@ -21,7 +22,7 @@ from contractflow.llm.decontamination import decontamination
 from contractflow.llm.language_id import identify, learn
 from contractflow.llm.prefix_free_dedup import prefix_free_dedup
 from contractflow.llm.pseudo_likelihood import pseudo_likelihood, train as train_network
-from contractflow.llm.quality_divergence import quality_divergence
+from contractflow.llm.quality_divergence import _BETWEEN, common_words, jensen_shannon, quality_divergence
 from contractflow.llm.toxicity_chain import toxicity_chain, train as train_chain
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -334,6 +335,41 @@ def test_divergence_of_odd_documents(spark):
     assert got[99]["char_distance"] > 2 * max(got[i]["char_distance"] for i in range(30))
 
 
+def test_separators_cost_no_more_than_three_marks(spark, small):
+    """A class given as ranges took several times a listed one on the same texts."""
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("text").crossJoin(spark.range(60)).repartition(4).cache()
+    docs.count()
+
+    def seconds(inside):
+        start = time.perf_counter()
+        docs.select(F.regexp_count("text", F.lit(f"[^{inside}]++"))).write.format("noop").mode("overwrite").save()
+        return time.perf_counter() - start
+
+    own, listed = zip(*[(seconds(_BETWEEN), seconds("., ")) for _ in range(5)], strict=True)
+    assert min(own) < 2.5 * min(listed), (own, listed)
+    docs.unpersist()
+
+
+def test_every_ascii_character_separates_or_not(spark):
+    texts = [(f"{chr(c)}Ab{chr(c)}cd{chr(c)}\U0001d538bcde ab abcdef é", f"{c}") for c in range(1, 128)]
+    got = {r["lang"]: r["reference"] for r in common_words(spark.createDataFrame(texts, "text string, lang string")).collect()}
+    for text, lang in texts:
+        count = Counter(w for w in re.findall(r"[^\x20\x09-\x0D!-/:-@\[-`{-~]+", text.lower()) if len(w) <= 5)
+        assert got[lang] == sorted(count, key=lambda w: (-count[w], w.encode()))[:24], lang
+
+
+def test_divergence_of_histograms(spark):
+    rows = [([1.0, 2.0, 0.0], [3.0, 0.0, 5.0]), ([0.0, 0.0, 0.0], [1.0, 2.0, 3.0]), ([1.0, 1.0, 2.0], [2.0, 2.0, 4.0]), ([4.0, 0.0, 0.0], [0.0, 7.0, 0.0]), ([1.0, 0.0, 0.0], [0.0, 0.0, 0.0])]
+    got = spark.createDataFrame(rows, "p array<double>, q array<double>").select("p", "q", jensen_shannon(F.col("p"), F.col("q")).alias("d")).collect()
+    for r in got:
+        p, q = np.array(r["p"]), np.array(r["q"])
+        want = 0.0
+        if p.sum() and q.sum():
+            p, q = p / p.sum(), q / q.sum()
+            want = np.sqrt(max(0.0, sum(x * np.log2(2 * x / (x + y)) for a, b in ((p, q), (q, p)) for x, y in zip(a, b, strict=True) if x) / 2))
+        assert abs(r["d"] - want) < 1e-12
+
+
 def test_languages_are_told_apart(spark, small, empty):
     docs = spark.read.parquet(f"{small}/documents.parquet")
     fold = F.crc32(F.col("doc_id").cast("string")) % 3
