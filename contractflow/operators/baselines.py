@@ -42,8 +42,13 @@ def mr_theta_mapside(left: DataFrame, right: DataFrame, condition: Column) -> Da
     return left.join(copied(right), condition)
 
 
+#: Left and right records of a cell; the right ones are copied for each left one.
+CELL = (8192, 2048)
+
+
 def mr_theta_grid(left: DataFrame, right: DataFrame, condition: Column, rows: int, columns: int) -> DataFrame:
-    """Cell ids by hand: every record is written to all its cells, and each cell pairs what it got."""
+    """Cell ids by hand: every record is written to all its cells, and each cell pairs what it got. A cell of over CELL records is cut into finer ones."""
+    rows, columns = (n * max(1, -(-df.count() // (n * most))) for n, df, most in zip((rows, columns), (left, right), CELL, strict=True))
     a = left.select(F.pmod(F.xxhash64(*left.columns), F.lit(rows)).alias("i"), F.explode(F.sequence(F.lit(0), F.lit(columns - 1))).alias("j"), F.struct(*left.columns).alias("l"))
     b = right.select(F.explode(F.sequence(F.lit(0), F.lit(rows - 1))).alias("i"), F.pmod(F.xxhash64(*right.columns), F.lit(columns)).cast("int").alias("j"), F.struct(*right.columns).alias("r"))
     cells = a.unionByName(b, allowMissingColumns=True).groupBy("i", "j").agg(F.collect_list("l").alias("ls"), F.collect_list("r").alias("rs"))
