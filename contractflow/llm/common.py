@@ -38,6 +38,12 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def unestimated(df: DataFrame) -> DataFrame:
+    """A checkpointed df without Catalyst's estimate of its size: that of a join is the product of both sides', so in a loop its digits would double each round, until the driver cannot hold them."""
+    made = df.sparkSession._jsparkSession.internalCreateDataFrame(df._jdf.queryExecution().toRdd(), df._jdf.schema(), False)
+    return DataFrame(made, df.sparkSession)
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -213,7 +213,7 @@ def components(links: DataFrame) -> DataFrame:
         own = labels.select("node", F.col("root").alias("old"), "root")
         near = both.join(labels.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), nothing, "root")
         far = labels.join(labels.select(F.col("node").alias("root"), F.col("root").alias("far")), "root").select("node", nothing, F.col("far").alias("root"))
-        new = common.checkpointed(own.union(near).union(far).groupBy("node").agg(F.max("old").alias("old"), F.min("root").alias("root")))
+        new = common.unestimated(common.checkpointed(own.union(near).union(far).groupBy("node").agg(F.max("old").alias("old"), F.min("root").alias("root"))))
         if new.where("old <> root").isEmpty():
             return new.select("node", "root")
         labels = new.select("node", "root")
