@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from contractflow.functions import vectors
 from contractflow.operators.tasks import centred, money
-from contractflow.sources.io import copied
+from contractflow.sources.io import copied, dealt
 
 
 def _tagged(left: DataFrame, right: DataFrame, left_key: str, right_key: str) -> DataFrame:
@@ -39,7 +39,7 @@ def mr_anti_join(left: DataFrame, right: DataFrame, left_key: str, right_key: st
 
 
 def mr_theta_mapside(left: DataFrame, right: DataFrame, condition: Column) -> DataFrame:
-    return left.join(copied(right), condition)
+    return dealt(left).join(copied(right), condition)
 
 
 #: Left and right records of a cell; the right ones are copied for each left one.
