@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from contractflow.functions import vectors
-from contractflow.operators.tasks import centred, money
+from contractflow.operators.tasks import centred, money, pair_batches
 from contractflow.sources.io import copied, dealt
 
 
@@ -55,14 +59,42 @@ def mr_theta_grid(left: DataFrame, right: DataFrame, condition: Column, rows: in
     return cells.select(F.explode("ls").alias("l"), "rs").select("l", F.explode("rs").alias("r")).select("l.*", "r.*").where(condition)
 
 
+#: Row numbers that one call of the second map gets, and rows and columns of the matrix that it makes at once.
+NUMBERS, ROWS, COLUMNS = 2048, 128, 4096
+
+
+def row_products(v: np.ndarray, n: np.ndarray, w: np.ndarray, m: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """Rows of the matrix, some at a time: products of the centred variables over both lengths."""
+    with np.errstate(invalid="ignore", divide="ignore"):
+        for low in range(0, len(v), ROWS):
+            yield low, v[low : low + ROWS] @ w.T / np.outer(n[low : low + ROWS], m)
+
+
+def lengths(column: pa.ChunkedArray) -> np.ndarray:
+    return column.to_numpy().astype(np.float64)
+
+
+def _rows_of_numbers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The second map: a range of row numbers against the cache."""
+    for numbers in batches:
+        for at in range(len(numbers)):
+            cache = pa.Table.from_struct_array(numbers.column("all")[at].values)
+            begin = numbers.column("g")[at].as_py() * NUMBERS
+            ids, v, n = cache.column("id"), vectors.rows(cache.column("v")), lengths(cache.column("n"))
+            own, to = slice(begin, begin + NUMBERS), len(ids)
+            for low in range(0, to, COLUMNS):
+                others = slice(low, low + COLUMNS)
+                yield from pair_batches(ids[own], ids[others], row_products(v[own], n[own], v[others], n[others]))
+
+
 def mr_correlation(df: DataFrame, key: str, vector: str) -> DataFrame:
-    """The first step's whole result is cached everywhere; the second maps a list of row numbers to rows of the matrix."""
+    """The first step's whole result is cached everywhere; the second maps a list of row numbers, some of them a task, to rows of the matrix."""
     copied(df)  # raises an error where the whole matrix is too large for every task
     rows = centred(df, key, vector)
-    cache = rows.agg(F.sort_array(F.collect_list(F.struct(F.col(key).alias("id"), "v", "n"))).alias("all"))
-    numbers = df.sparkSession.range(df.count()).withColumnRenamed("id", "i")
-    row = numbers.crossJoin(F.broadcast(cache)).select(F.get("all", F.col("i").cast("int")).alias("a"), F.explode("all").alias("b"))
-    return row.select(F.col("a.id").alias("id1"), F.col("b.id").alias("id2"), (vectors.dot(F.col("a.v"), F.col("b.v")) / (F.col("a.n") * F.col("b.n"))).alias("rho"))
+    cache = rows.agg(F.sort_array(F.collect_list(F.struct(F.col(key).cast("long").alias("id"), "v", "n"))).alias("all"))
+    calls = max(1, -(-df.count() // NUMBERS))
+    numbers = df.sparkSession.range(0, calls, 1, calls).withColumnRenamed("id", "g")  # a task each, as a batch holds the cache for each of its rows
+    return numbers.crossJoin(F.broadcast(cache)).mapInArrow(_rows_of_numbers, "id1 long, id2 long, rho double")
 
 
 def mr_kmeans_step(points: DataFrame, centres: DataFrame, vector: str, width: int) -> DataFrame:
