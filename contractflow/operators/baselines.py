@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from contractflow.functions import vectors
-from contractflow.operators.tasks import centred, money, pair_batches
+from contractflow.operators.tasks import blocks_of, centred, in_cells, money, own, pair_batches, sides, unit_products, units
 from contractflow.sources.io import copied, dealt
 
 
@@ -63,11 +63,15 @@ def mr_theta_grid(left: DataFrame, right: DataFrame, condition: Column, rows: in
 NUMBERS, ROWS, COLUMNS = 2048, 128, 4096
 
 
-def row_products(v: np.ndarray, n: np.ndarray, w: np.ndarray, m: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """Rows of the matrix, some at a time: products of the centred variables over both lengths."""
+def rows_of_matrix(v: np.ndarray, n: np.ndarray, w: np.ndarray, m: np.ndarray) -> np.ndarray:
+    """Products of the centred variables over both lengths."""
     with np.errstate(invalid="ignore", divide="ignore"):
-        for low in range(0, len(v), ROWS):
-            yield low, v[low : low + ROWS] @ w.T / np.outer(n[low : low + ROWS], m)
+        return v @ w.T / np.outer(n, m)
+
+
+def row_products(v: np.ndarray, n: np.ndarray, w: np.ndarray, m: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    for low in range(0, len(v), ROWS):
+        yield low, rows_of_matrix(v[low : low + ROWS], n[low : low + ROWS], w, m)
 
 
 def lengths(column: pa.ChunkedArray) -> np.ndarray:
@@ -97,6 +101,49 @@ def mr_correlation(df: DataFrame, key: str, vector: str) -> DataFrame:
     return numbers.crossJoin(F.broadcast(cache)).mapInArrow(_rows_of_numbers, "id1 long, id2 long, rho double")
 
 
+def _errors(key: tuple, blocked: pa.Table, rows: pa.Table) -> pa.Table:
+    """The largest difference of a cell's pairs, each made both ways; 1 where a pair lacks its like or a rho."""
+    if not len(blocked) or not len(rows):
+        return pa.table({"err": [1.0]})
+    (a, b), (c, d) = sides(blocked), sides(rows)
+    worst = [0.0]
+
+    def met(x: pa.Table, y: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        """Places of records with one id; an equal id meets each of its like, a null one none."""
+        one, two = (pa.table({"id": t.column("id"), at: pa.array(np.arange(len(t)))}) for t, at in ((x, "p"), (y, "q")))
+        both = one.join(two, "id", join_type="inner")
+        p, q = both.column("p").to_numpy(), both.column("q").to_numpy()
+        if len(np.unique(p)) < len(x) or len(np.unique(q)) < len(y):
+            worst.append(1.0)
+        return p, q
+
+    def compare(p: np.ndarray, q: np.ndarray, others: np.ndarray, like: np.ndarray, turned: bool) -> None:
+        made = unit_products(u[0][p], u[1][others]) if not turned else unit_products(u[1][p], u[0][others])
+        v, n, w, m = (*r[0], *r[1]) if not turned else (*r[1], *r[0])
+        v, n, w, m = v[q], n[q], w[like], m[like]
+        for low, x in made:
+            y = rows_of_matrix(v[low : low + len(x)], n[low : low + len(x)], w, m)
+            if x.size:
+                far = np.abs(x - y)
+                worst.append(far.max() if not np.isnan(far.max()) else max(1.0, np.nanmax(far, initial=0.0)))
+
+    (p, q), (others, like) = met(a, c), met(b, d)
+    u = [units(t.column("v")) for t in (a, b)]
+    r = [(vectors.rows(t.column("v")), lengths(t.column("n"))) for t in (c, d)]
+    compare(p, q, others, like, False)
+    if not own(blocked):
+        compare(others, like, p, q, True)
+    return pa.table({"err": [float(max(worst))]})
+
+
+def correlation_error(df: DataFrame, key: str, vector: str) -> DataFrame:
+    """err: of each cell of blocks, the largest difference between the blocks' products and the rows by numbers, which meet in the cell and are not sent."""
+    named = df.select(F.col(key).cast("long").alias("id"), F.col(vector).alias("v"))
+    blocks = blocks_of(df)
+    one, two = (in_cells(x, blocks).groupBy("i", "j") for x in (named, centred(named, "id", "v")))
+    return one.cogroup(two).applyInArrow(_errors, "err double")
+
+
 def mr_kmeans_step(points: DataFrame, centres: DataFrame, vector: str, width: int) -> DataFrame:
     """Cached centres; map to the nearest; sums and counts combined, then divided."""
     cached = F.array(*(F.struct(F.lit(r["cid"]).alias("cid"), F.array(*map(F.lit, r["cpos"])).alias("cpos")) for r in centres.collect()))
